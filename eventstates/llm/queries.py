@@ -2,16 +2,20 @@
 
 from __future__ import annotations
 
-from . import quality_rules
+from . import bpe, mixing, pii, quality_rules
 
 
 def queries() -> dict:
     return {
+        "op4_word_bpe": bpe.op4_word_bpe,
         "op5_quality_rules": quality_rules.op5_quality_rules,
+        "op6_personal_data": pii.op6_personal_data,
+        "op7_source_mix": mixing.op7_source_mix,
     }
 
 
 def oracle_sql() -> dict[str, str]:
     return {
         "op5_quality_rules": quality_rules.OP5_SQL,
+        "op7_source_mix": mixing.OP7_SQL,
     }
