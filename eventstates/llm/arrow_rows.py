@@ -13,14 +13,15 @@ from pyspark.sql.pandas.types import to_arrow_schema
 FLUSH_BYTES = 8 << 20
 
 
-def map_texts(df: DataFrame, text: str, added: T.StructType, start: Callable[[], Callable[[list[str]], Iterable[tuple[tuple, int]]]], keep_text: bool = False) -> DataFrame:
+def map_texts(df: DataFrame, text: str, added: T.StructType, start: Callable[[], Callable[..., Iterable[tuple[tuple, int]]]], keep_text: bool = False, beside: str | None = None) -> DataFrame:
     """Add columns computed from the whole text of each row; null texts are handed on as empty ones.
 
     ``start`` runs once per task and gives a kernel from a list of texts to, for each, the values of the added
     columns and their size in bytes. Rows leave in batches of about FLUSH_BYTES, so one very long text or
-    many large results never pile up. The text column itself is dropped unless ``keep_text``.
+    many large results never pile up. The text column itself is dropped unless ``keep_text``. A column named
+    ``beside`` is dropped too, and its values are the kernel's second argument.
     """
-    through = [f for f in df.schema.fields if keep_text or f.name != text]
+    through = [f for f in df.schema.fields if (keep_text or f.name != text) and f.name != beside]
     clash = {f.name for f in through} & set(added.names)
     if clash:
         raise ValueError(f"columns exist already: {sorted(clash)}")
@@ -44,7 +45,8 @@ def map_texts(df: DataFrame, text: str, added: T.StructType, start: Callable[[],
                         break
                 rows: list[tuple] = []
                 size, first = 0, at
-                for values, took in kernel([x or "" for x in texts.slice(at, end - at).to_pylist()]):
+                more = [batch.column(columns.index(beside)).slice(at, end - at).to_pylist()] if beside else []
+                for values, took in kernel([x or "" for x in texts.slice(at, end - at).to_pylist()], *more):
                     rows.append(values)
                     size += took
                     if size >= FLUSH_BYTES:

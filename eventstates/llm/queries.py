@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import bpe, licenses, media_audio, mixing, ngram_join, pii, quality_rules, quality_trees, revisits
+from . import bpe, licenses, media_audio, mixing, ngram_join, pii, quality_rules, quality_trees, revisits, substring_dedup
 
 
 def queries() -> dict:
@@ -15,6 +15,7 @@ def queries() -> dict:
         "op6_personal_data": pii.op6_personal_data,
         "op7_source_mix": mixing.op7_source_mix,
         "op8_ngram_join": ngram_join.op8_ngram_join,
+        "op9_substring_dedup": substring_dedup.op9_substring_dedup,
         "op10_quality_trees": quality_trees.op10_quality_trees,
     }
 
@@ -26,4 +27,5 @@ def oracle_sql() -> dict[str, str]:
         "op5_quality_rules": quality_rules.OP5_SQL,
         "op7_source_mix": mixing.OP7_SQL,
         "op8_ngram_join": ngram_join.OP8_SQL,
+        "op9_substring_dedup": substring_dedup.OP9_SQL,
     }
