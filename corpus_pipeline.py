@@ -1,8 +1,63 @@
-"""Stages that turn raw documents into training ids."""
+"""From raw documents to training ids: quality rules, near duplicates, personal data, source mix, encoding.
 
-STAGES = []
+Each stage gets all rows that its predecessor kept, and all but the last return the columns of
+``documents``. Stages are written to the shared folder between each other, so that a lost executor
+costs one stage at most.
+"""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from eventstates.llm.bpe import encode_documents
+from eventstates.llm.common import keep, read
+from eventstates.llm.mixing import mixed_documents
+from eventstates.llm.ngram_join import one_of_each_class
+from eventstates.llm.pii import personal_data
+from eventstates.llm.quality_rules import quality_cascade
+
+
+def drop_low_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that no quality rule rejects."""
+    return quality_cascade(docs).filter(F.col("rejected_by").isNull()).select(*docs.columns)
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class of copies and near copies, the one with the least id."""
+    return one_of_each_class(docs)
+
+
+def redact_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Personal data in the texts gives way to the names of its kinds; all documents stay."""
+    found = personal_data(docs, redacted=True).withColumnRenamed("redacted", "text")
+    return found.withColumn("n_chars", F.length("text").cast("long")).select(*docs.columns)
+
+
+def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents as often as the mix of sources takes them: never, once or twice."""
+    return mixed_documents(docs)
+
+
+def encode_texts(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Packed ids of every document of the mix."""
+    return encode_documents(docs.select("doc_id", "lang", "source", "text"))
+
+
+STAGES = [
+    ("quality_rules", drop_low_quality),
+    ("near_duplicates", drop_near_duplicates),
+    ("personal_data", redact_personal_data),
+    ("source_mix", mix_sources),
+    ("encoding", encode_texts),
+]
+
+#: Disguises of personal data and byte-pair encoding are beyond SQL; tests hold the rows against a brute-force version.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        docs = keep(stage(spark, docs, sf_dir), name)
+    return STAGES[-1][1](spark, docs, sf_dir)

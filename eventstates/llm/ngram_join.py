@@ -229,7 +229,8 @@ def jaccard_join(
     df: DataFrame, key: str = "doc_id", text: str = "text", width: int = WIDTH, threshold: float = THRESHOLD, trees: int = TREES, depth: int = DEPTH, target_recall: float = TARGET_RECALL
 ) -> DataFrame:
     """One row per document: doc_id, class_id (least id of its class), n_links (other documents at or above the threshold,
-    equal texts included), n_text_links (other texts), and ``is_first`` (the document that stands for its class).
+    equal texts included), n_text_links (other texts), text_key (digest of the text), class_no (unlike class_id, distinct even
+    where ids repeat) and ``is_first`` (the document bears its class's id).
     """
     docs = df.select(F.col(key).alias("doc_id"), whole_text(text).alias("text"))
     docs = docs.withColumn("key", F.md5(F.col("text").cast("binary")))
@@ -250,14 +251,24 @@ def jaccard_join(
     wide = keep(wide.withColumn("class", F.coalesce("class", "tid")).join(counts, "tid", "left"), "classes")
     names = keep(wide.groupBy("class").agg(F.min("first_id").alias("class_id")), "class-ids")
     named = wide.join(names, "class").select(
-        "key", "class_id", (F.coalesce("n_links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("n_text_links", F.lit(0)).alias("n_text_links")
+        "key", "class_id", F.col("class").alias("class_no"), (F.coalesce("n_links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("n_text_links", F.lit(0)).alias("n_text_links")
     )
     named = keep(named, "named")
-    return signed.select("doc_id", "key").join(named, "key").select("doc_id", "class_id", "n_links", "n_text_links", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("is_first"))
+    out = signed.select("doc_id", "key").join(named, "key")
+    return out.select("doc_id", "class_id", "n_links", "n_text_links", F.col("key").alias("text_key"), "class_no", F.col("doc_id").eqNullSafe(F.col("class_id")).alias("is_first"))
+
+
+def one_of_each_class(df: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """The rows of ``df`` that stand for their class of near copies: least id, then least digest; equal rows leave one."""
+    found = jaccard_join(df, key, text, **options).filter("is_first")
+    firsts = found.groupBy("class_no").agg(F.min("text_key").alias("_text_key"), F.first("class_id").alias("_first_id"))
+    keyed = df.withColumn("_key", F.md5(whole_text(text).cast("binary")))
+    kept = keyed.join(keep(firsts, "firsts"), (F.col("_key") == F.col("_text_key")) & F.col(key).eqNullSafe(F.col("_first_id")), "left_semi")
+    return kept.dropDuplicates([key, "_key"]).drop("_key")
 
 
 def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return jaccard_join(read(spark, sf_dir, "documents").select("doc_id", "text")).drop("is_first")
+    return jaccard_join(read(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "class_id", "n_links", "n_text_links")
 
 
 OP8_SQL = r"""
