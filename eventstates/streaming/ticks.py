@@ -58,29 +58,35 @@ class OnlineDecoder:
         return out
 
 
-STATE = "score array<long>, back array<array<int>>, first long, next long"
+STATE = "score array<long>, back array<array<int>>, first long, due long, open_t array<long>, open_event array<int>"
 
 
-def decode_stream(ticks: DataFrame, machine: StateMachine, lag: int = 64) -> DataFrame:
-    """(seq_id, t, present) as a stream -> (seq_id, t, state), ``lag`` ticks behind. Ticks that are left out count as empty.
+def decode_stream(events: DataFrame, machine: StateMachine, lag: int = 64, hold: int = 1) -> DataFrame:
+    """A stream of (seq_id, t, event_idx) -> (seq_id, t, state), decoded with a frozen machine.
 
-    Ticks of a sequence may come in any order inside a batch; those at or before what was taken already are dropped.
+    A tick is taken when one at least ``hold`` later has been seen, and settled ``lag`` ticks after that. Ticks without
+    events count as empty; events of ticks that are taken already are late and dropped. Events may come in any order
+    otherwise, within and across batches.
     """
     m = machine.m
 
     def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-        score, back, first, due = state.get if state.exists else (None, [], 1, 1)
-        online = OnlineDecoder(machine, lag, score, back, first)
-        rows = pd.concat(list(frames)).drop_duplicates("t").sort_values("t")
-        out = []
-        for t, types in zip(rows["t"], rows["present"]):
-            for at in range(int(due), int(t) + 1):
-                x = np.zeros(m, np.uint8)
-                if at == t:
-                    x[[int(j) for j in types]] = 1
-                out += online.push(x)
-            due = max(int(due), int(t) + 1)
-        state.update(([int(s) for s in online.score] if online.score is not None else None, [[int(s) for s in b] for b in online.back], int(online.first), int(due)))
+        score, back, first, due, open_t, open_event = state.get if state.exists else (None, [], 1, 1, [], [])
+        online, due = OnlineDecoder(machine, lag, score, back, int(first)), int(due)
+        ticks: dict[int, set[int]] = {}
+        for t, j in [*zip(open_t, open_event), *((t, j) for f in frames for t, j in zip(f["t"], f["event_idx"]))]:
+            if t >= due:
+                ticks.setdefault(int(t), set()).add(int(j))
+        out: list[tuple[int, int]] = []
+        last = max(ticks, default=due)
+        while due <= last - hold:
+            x = np.zeros(m, np.uint8)
+            x[list(ticks.pop(due, ()))] = 1
+            out += online.push(x)
+            due += 1
+        left = [(t, j) for t in sorted(ticks) for j in sorted(ticks[t])]
+        kept = [int(s) for s in online.score] if online.score is not None else None
+        state.update((kept, [[int(s) for s in b] for b in online.back], online.first, due, [t for t, _ in left], [j for _, j in left]))
         yield pd.DataFrame({"seq_id": [key[0]] * len(out), "t": [t for t, _ in out], "state": [s for _, s in out]})
 
-    return ticks.groupBy("seq_id").applyInPandasWithState(step, "seq_id long, t long, state int", STATE, "append", GroupStateTimeout.NoTimeout)
+    return events.groupBy("seq_id").applyInPandasWithState(step, "seq_id long, t long, state int", STATE, "append", GroupStateTimeout.NoTimeout)
