@@ -183,15 +183,26 @@ def quality_cascade(df: DataFrame, rules=RULES, text: str = "text", order: list[
     """
     order = order or cascade_order(estimate_rules(df, rules, text), rules)
     wide = df.withColumns({f"{prefix}{name}": MEASURES[name](whole_text(text)) for name in measures})
-
-    def measure(name: str) -> Column:
-        return F.col(f"{prefix}{name}") if name in measures else MEASURES[name](whole_text(text))
-
-    verdict = None
-    for rule in order:
-        test = rule.rejects(measure)
-        verdict = F.when(test, F.lit(rule.name)) if verdict is None else verdict.when(test, F.lit(rule.name))
-    return wide.withColumn(f"{prefix}rejected_by", verdict if verdict is not None else F.lit(None).cast("string"))
+    have = {name: F.col(f"{prefix}{name}") for name in measures}
+    return wide.withColumn(f"{prefix}rejected_by", _verdict(order, whole_text(text), have))
+
+
+def _verdict(order: list[Rule], text: Column, have: dict[str, Column]) -> Column:
+    """The first rule that rejects. A measure is taken once, just before the first rule that needs it."""
+    if not order:
+        return F.lit(None).cast("string")
+    rule, rest = order[0], order[1:]
+    needed: dict[str, Column] = {}
+    rule.rejects(lambda name: needed.setdefault(name, F.lit(0)))
+    missing = [name for name in needed if name not in have]
+
+    def judged(known: dict[str, Column]) -> Column:
+        return F.when(rule.rejects(known.__getitem__), F.lit(rule.name)).otherwise(_verdict(rest, text, known))
+
+    if not missing:
+        return judged(have)
+    taken = F.struct(*[MEASURES[name](text).alias(name) for name in missing])
+    return bound(taken, lambda s: judged(have | {name: s[name] for name in missing}))
 
 
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
