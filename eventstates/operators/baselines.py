@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from ..functions.costs import count_bits
 from .cluster import cluster_models
 from .segment import Segments, collect_segments, heap_merge
-from .timeline import Timeline
+from .timeline import LocalLog, Timeline
 
 
 @dataclass(frozen=True)
@@ -102,7 +102,10 @@ def piecewise_summary(timeline: Timeline, segmentation: str = "greedy", grouping
     Blocks of ticks first merge on their own down to at most ``most_heap`` / blocks pieces, where any merge there lowers
     the total; the rest is one heap. ``dp`` is for timelines of up to ``most_dp`` ticks.
     """
-    ticks, blocks = timeline.ticks.agg(F.count("*"), F.countDistinct("seq_id", "block")).first()
+    if isinstance(timeline, LocalLog):
+        ticks, blocks = len(timeline.present), 1
+    else:
+        ticks, blocks = timeline.ticks.agg(F.count("*"), F.countDistinct("seq_id", "block")).first()
     cost = cost or PiecewiseCost(ticks, timeline.m)
     price = local_cost(cost, grouping)
     if segmentation == "dp":

@@ -12,7 +12,7 @@ from ..plans.machine import StateMachine
 from .decode import Stats, _rows, blocks_of, count_path
 from .fit import fit_independent, fit_tree, tree_weights, update_tree_exact
 from .segment import Segments, bottom_up_segments, default_segments
-from .timeline import Timeline
+from .timeline import LocalLog, Timeline, count_ticks
 
 
 def cluster_models(p: np.ndarray, weight: np.ndarray, k: int, divergence: str = "event_kl", seed: int = 0, rounds: int = 50) -> np.ndarray:
@@ -49,6 +49,10 @@ def cluster_models(p: np.ndarray, weight: np.ndarray, k: int, divergence: str =
 
 def segment_stats(timeline: Timeline, segments: Segments, group: np.ndarray, k: int, pairs: bool) -> Stats:
     """Counts along the path that gives each segment its group's state; one pass over the ticks."""
+    if isinstance(timeline, LocalLog):
+        states = np.repeat(group, segments.size)
+        empty = StateMachine.independent(np.zeros(k), np.zeros((k, k)), np.zeros((k, timeline.m)))
+        return count_path(timeline.present, np.arange(1, len(states) + 1), 0, states, None, empty, pairs)
     shipped = timeline.ticks.sparkSession.sparkContext.broadcast((segments.seq, segments.start, group))
     m = timeline.m
     empty = StateMachine.independent(np.zeros(k), np.zeros((k, k)), np.zeros((k, m)))
@@ -94,7 +98,7 @@ def clustered_machine(
     timeline: Timeline, k: int, n_segments: int | None = None, family: str = "independent", seed: int = 0, strategy: str = "blocked", divergence: str = "event_kl", tree: str = "global_exact"
 ) -> StateMachine:
     """Bottom-up segments, groups of their models, pooled probabilities; dynamics from the segments' ticks."""
-    n_segments = n_segments or default_segments(k, timeline.ticks.count())
+    n_segments = n_segments or default_segments(k, count_ticks(timeline))
     segments = bottom_up_segments(timeline, n_segments, strategy)
     p = segments.ones / segments.size[:, None]
     if family == "independent":

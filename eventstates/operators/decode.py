@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from ..functions.costs import count_bits
 from ..plans.machine import NEVER, StateMachine
-from .timeline import Timeline, merge_pieces
+from .timeline import LocalLog, Timeline, merge_pieces
 
 
 @dataclass
@@ -215,7 +215,9 @@ def _rows(ticks: DataFrame) -> DataFrame:
     return ticks.select("seq_id", "block", "t", "present")
 
 
-def is_long(timeline: Timeline) -> bool:
+def is_long(timeline: Timeline | LocalLog) -> bool:
+    if isinstance(timeline, LocalLog):
+        return False
     return (timeline.ticks.agg(F.max("block")).first()[0] or 0) > 0
 
 
@@ -278,8 +280,13 @@ def _decoded(decoder: Decoder, exits: dict | None, seq: int, block: int, present
     return states, (before if block else None)
 
 
-def path_stats(timeline: Timeline, machine: StateMachine, pairs: bool = False, long: bool | None = None) -> Stats:
+def path_stats(timeline: Timeline | LocalLog, machine: StateMachine, pairs: bool = False, long: bool | None = None) -> Stats:
     """Decode and count: one row of counts per partition comes back."""
+    if isinstance(timeline, LocalLog):
+        if not len(timeline.present):
+            return Stats.zero(machine.k, timeline.m)
+        states, _ = _decoded(Decoder(machine), None, 0, 0, timeline.present)
+        return count_path(timeline.present, np.arange(1, len(states) + 1), 0, states, None, machine, pairs)
     long = is_long(timeline) if long is None else long
     sc = timeline.ticks.sparkSession.sparkContext
     shipped = sc.broadcast((machine, block_exits(timeline, machine) if long else None))

@@ -17,7 +17,7 @@ import pyarrow as pa
 
 from ..functions.costs import count_bits
 from .decode import _rows, blocks_of
-from .timeline import Timeline
+from .timeline import LocalLog, Timeline, count_ticks
 
 
 @dataclass
@@ -114,6 +114,9 @@ def batch_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.
 
 def collect_segments(timeline: Timeline, reduce: Callable[[Segments], Segments] | None = None) -> Segments:
     """Run segments of all blocks, each reduced where it lies before it travels."""
+    if isinstance(timeline, LocalLog):
+        found = run_segments(0, np.arange(1, len(timeline.present) + 1), timeline.present)
+        return reduce(found) if reduce else found
     m = timeline.m
 
     def pieces(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -132,7 +135,7 @@ def collect_segments(timeline: Timeline, reduce: Callable[[Segments], Segments]
 def bottom_up_segments(timeline: Timeline, n_segments: int, strategy: str = "blocked", most_exact: int = 200_000) -> Segments:
     """``n_segments`` segments. ``exact`` refuses logs of more than ``most_exact`` runs; the others scale with the blocks."""
     if strategy == "exact":
-        if timeline.ticks.count() > most_exact:
+        if count_ticks(timeline) > most_exact:
             raise ValueError("too many ticks for one heap; use blocked")
         return heap_merge(collect_segments(timeline), n_segments)
     share = 8

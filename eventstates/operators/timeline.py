@@ -9,6 +9,7 @@ from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -52,6 +53,22 @@ class Timeline:
         self.ticks.unpersist()
 
 
+@dataclass
+class LocalLog:
+    """One short sequence as a 0/1 matrix: what a single task of a parameter sweep learns from."""
+
+    present: np.ndarray
+    alphabet: list[str]
+
+    @property
+    def m(self) -> int:
+        return self.present.shape[1]
+
+
+def count_ticks(timeline: Timeline | LocalLog) -> int:
+    return len(timeline.present) if isinstance(timeline, LocalLog) else timeline.ticks.count()
+
+
 def alphabet_of(events: DataFrame, limit: int = MAX_TYPES) -> list[str]:
     """Event types by name. The alphabet is fixed for a run and its size is checked."""
     found = [r[0] for r in events.select("event").filter(F.col("event").isNotNull()).distinct().limit(limit + 1).collect()]
