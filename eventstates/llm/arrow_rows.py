@@ -19,12 +19,10 @@ def map_texts(df: DataFrame, text: str, added: T.StructType, start: Callable[[],
     ``start`` runs once per task and gives a kernel from a list of texts to, for each, the values of the added
     columns and their size in bytes. Rows leave in batches of about FLUSH_BYTES, so one very long text or
     many large results never pile up. The text column itself is dropped unless ``keep_text``. A column named
-    ``beside`` is dropped too, and its values are the kernel's second argument.
+    ``beside`` is dropped too, and its values are the kernel's second argument. A column of the input that bears
+    the name of an added one is replaced.
     """
-    through = [f for f in df.schema.fields if (keep_text or f.name != text) and f.name != beside]
-    clash = {f.name for f in through} & set(added.names)
-    if clash:
-        raise ValueError(f"columns exist already: {sorted(clash)}")
+    through = [f for f in df.schema.fields if (keep_text or f.name != text) and f.name != beside and f.name not in added.names]
     schema = T.StructType([*through, *added.fields])
     names, arrow = [f.name for f in through], to_arrow_schema(schema)
     columns = df.columns

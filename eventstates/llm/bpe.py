@@ -7,8 +7,8 @@ word merges its lowest-ranked pair, and words without a pair leave the array. Re
 the library for ids and decoded text.
 
 Edge cases: null and empty texts have no ids and decode to the empty text; repeated rows get equal
-results; special tokens spelled out in a text become their ids; an empty table gives no rows; other
-columns pass through, and a clash with an added name raises ValueError.
+results; special tokens spelled out in a text become their ids; an empty table gives no rows; other columns pass
+through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations

@@ -6,7 +6,7 @@ same form is taken of each line, so that one-line notices inside longer document
 
 Edge cases: null and empty texts, and texts of punctuation only, have an empty canonical form that
 equals no licence; repeated rows get equal results; an empty table gives no rows; other columns pass
-through, and a clash with an added name raises ValueError.
+through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations
@@ -85,9 +85,8 @@ def scan_licenses(df: DataFrame, text: str = "text", known=KNOWN_LICENSES) -> Da
 
     The known side is a list in the program, so broadcasting it is bounded; the documents are never shuffled.
     """
-    if clash := {"license_digest", "license", "notices"} & set(df.columns):
-        raise ValueError(f"columns exist already: {sorted(clash)}")
-    table = known_digests(df.sparkSession, known)
+    df = df.drop("license_digest", "license", "notices")
+    table = known_digests(df.sparkSession, known).withColumnRenamed("digest", "__digest")
     by_line = [(r["digest"], r["license"]) for r in known_digests(df.sparkSession, [k for k in known if "\n" not in k[1]]).collect()]
     lookup = F.create_map(*[F.lit(x) for pair in sorted(by_line) for x in pair])
     words = F.array(*[F.lit(w) for w in ("licen", "public domain")])
@@ -97,7 +96,7 @@ def scan_licenses(df: DataFrame, text: str = "text", known=KNOWN_LICENSES) -> Da
     notices = F.array_sort(F.array_distinct(F.filter(F.transform(short, lambda x: F.try_element_at(lookup, digest(x))), lambda x: x.isNotNull())))
     out = df.withColumn("license_digest", digest(whole_text(text)))
     out = out.withColumn("notices", notices)
-    return out.join(F.broadcast(table), out["license_digest"] == table["digest"], "left").drop("digest")
+    return out.join(F.broadcast(table), out["license_digest"] == table["__digest"], "left").drop("__digest")
 
 
 def op1_license_digests(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,8 +6,8 @@ tensors of one fixed shape (the last one filled up with the floor value), each w
 kept as an Arrow IPC stream whose tensor column has Arrow's fixed-shape tensor type.
 
 Edge cases: null and empty texts become one block of 64 zero bytes and still give one frame; repeated
-rows get equal results; long texts are worked through in blocks; an empty table gives no rows; other
-columns pass through, and a clash with an added name raises ValueError.
+rows get equal results; long texts are worked through in blocks; an empty table gives no rows; other columns pass
+through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations

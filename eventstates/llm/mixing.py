@@ -12,7 +12,8 @@ of that range are put in order one by one.
 
 Edge cases: null texts have size 0; a null source is a source of its own, the last one; documents of
 size 0 take 0 words; repeated rows are items of their own here, and in :func:`mixed_documents` rows that are
-equal in all columns are one item, taken together; an empty table gives no rows.
+equal in all columns are one item, taken together; an empty table gives no rows; other columns pass
+through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations
@@ -68,6 +69,7 @@ def fair_queue(items: DataFrame, order_key: str, weights: Sequence[float] = WEIG
 
     ``slice_rows`` bounds the rows of one running sum; the number of slices follows the number of items.
     """
+    items = items.drop("source_size", "target", "sid", "most", "full_at", "level", "final", "copies")
     items = keep(items.withColumn("_rid", F.monotonically_increasing_id()), "mix-items")
     per_source = items.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n_items"))
     targets = keep(source_targets(per_source, weights, share), "mix-targets")
@@ -109,12 +111,12 @@ def fair_queue(items: DataFrame, order_key: str, weights: Sequence[float] = WEIG
 def mixed_documents(df: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights: Sequence[float] = WEIGHTS, share: float = 1.5) -> DataFrame:
     """The rows of ``df``, each as often as the mix takes it. Rows are told apart by 128 bits of all their columns."""
     columns = df.columns
-    keyed = df.withColumns({"_k1": F.xxhash64(*columns), "_k2": F.xxhash64(F.lit(1), *reversed(columns))})
-    items = keyed.groupBy("_k1", "_k2").agg(
+    keyed = df.withColumns({"__k1": F.xxhash64(*columns), "__k2": F.xxhash64(F.lit(1), *reversed(columns))})
+    items = keyed.groupBy("__k1", "__k2").agg(
         F.first(key).alias("_order"), F.first(source).alias("source"), F.sum(word_count(whole_text(text))).alias("size")
     )
-    taken = fair_queue(items, "_order", weights, share).filter(F.col("copies") > 0).select("_k1", "_k2", "copies")
-    return keyed.join(taken, ["_k1", "_k2"]).select(*columns, F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("_copy")).drop("_copy")
+    taken = fair_queue(items, "_order", weights, share).filter(F.col("copies") > 0).select("__k1", "__k2", F.col("copies").cast("int").alias("__copies"))
+    return keyed.join(taken, ["__k1", "__k2"]).select(*columns, F.explode(F.sequence(F.lit(1), "__copies")).alias("__copy")).drop("__copy")
 
 
 def op7_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

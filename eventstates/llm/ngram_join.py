@@ -261,10 +261,10 @@ def jaccard_join(
 def one_of_each_class(df: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
     """The rows of ``df`` that stand for their class of near copies: least id, then least digest; equal rows leave one."""
     found = jaccard_join(df, key, text, **options).filter("is_first")
-    firsts = found.groupBy("class_no").agg(F.min("text_key").alias("_text_key"), F.first("class_id").alias("_first_id"))
-    keyed = df.withColumn("_key", F.md5(whole_text(text).cast("binary")))
-    kept = keyed.join(keep(firsts, "firsts"), (F.col("_key") == F.col("_text_key")) & F.col(key).eqNullSafe(F.col("_first_id")), "left_semi")
-    return kept.dropDuplicates([key, "_key"]).drop("_key")
+    firsts = found.groupBy("class_no").agg(F.min("text_key").alias("__text_key"), F.first("class_id").alias("__first_id"))
+    keyed = df.withColumn("__near_key", F.md5(whole_text(text).cast("binary")))
+    kept = keyed.join(keep(firsts, "firsts"), (F.col("__near_key") == F.col("__text_key")) & F.col(key).eqNullSafe(F.col("__first_id")), "left_semi")
+    return kept.dropDuplicates([key, "__near_key"]).drop("__near_key")
 
 
 def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -6,7 +6,8 @@ character remembers the source characters it came from, so that what is detected
 is reported, and redacted, at its place in the source. All scans are linear in the length of the text.
 
 Edge cases: null and empty texts have no spans; repeated rows get equal results; an empty table gives no
-rows; other columns pass through, and a clash with an added name raises ValueError.
+rows; other columns pass
+through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations

@@ -6,7 +6,8 @@ cost: a text that one rule has rejected never reaches the measures of the later
 changes the work, never the verdict, which is the conjunction of all rules.
 
 Edge cases: a null text counts as empty and has no words, so the base rule rejects it; repeated
-rows are judged alike; an empty table gives no rows; extra columns pass through untouched.
+rows are judged alike; an empty table gives no rows; other columns pass
+through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations

@@ -11,8 +11,8 @@ comes back to the documents are the few of them that occur once after all; every
 sketch marked is repeated. The last pass removes the words under repeated windows.
 
 Edge cases: null and empty texts and texts shorter than a window keep all words; repeated rows remove each
-other's windows; an empty table gives no rows; other columns pass through, and a clash with an added
-name raises ValueError.
+other's windows; an empty table gives no rows; other columns pass
+through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations
@@ -189,9 +189,10 @@ def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anch
     if bits is None:
         bits = sketch_bits(docs.agg(F.sum(F.octet_length(text))).first()[0] or 0)
     sketch = spark.sparkContext.broadcast(build_sketch(docs.select(F.col(text).alias("text")), bits, window, anchor))
-    keyed = docs.withColumns({"_k": F.xxhash64(text), "_check": F.hash(text)})
-    singles = keep(single_windows(keyed.select(F.col(text).alias("text"), F.col("_k").alias("k"), F.col("_check").alias("check")), sketch, window, anchor), "singles")
-    joined = keyed.join(singles, (keyed["_k"] == singles["k"]) & (keyed["_check"] == singles["check"]), "left").drop("k", "check", "_k", "_check")
+    keyed = docs.withColumns({"__k": F.xxhash64(text), "__check": F.hash(text)})
+    singles = keep(single_windows(keyed.select(F.col(text).alias("text"), F.col("__k").alias("k"), F.col("__check").alias("check")), sketch, window, anchor), "singles")
+    singles = singles.select(F.col("k").alias("__k"), F.col("check").alias("__check"), F.col("singles").alias("__singles"))
+    joined = keyed.join(singles, ["__k", "__check"], "left").drop("__k", "__check")
 
     def start() -> Callable[..., Iterable[tuple[tuple, int]]]:
         def kernel(texts: list[str], once: list[list[int] | None]) -> Iterator[tuple[tuple, int]]:
@@ -215,7 +216,7 @@ def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anch
 
         return kernel
 
-    return map_texts(joined, text, KEPT, start, beside="singles")
+    return map_texts(joined, text, KEPT, start, beside="__singles")
 
 
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
