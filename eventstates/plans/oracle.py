@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .machine import StateMachine, micro_bits
+from .machine import NEVER, StateMachine, micro_bits
 
 HOUR, DAY, SECOND = 3_600_000_000, 86_400_000_000, 1_000_000
 EVENT_SOURCE = "SELECT 0 AS seq_id, epoch_us(ts) // {w} AS bin, event_type AS event FROM events WHERE ts IS NOT NULL AND event_type IS NOT NULL"
@@ -207,3 +207,52 @@ def observation_sql(machine: StateMachine) -> str:
   SELECT present, unnest(present) AS j FROM d
 ) SELECT array_to_string(d.present, ',') AS present, CAST(base.s AS INTEGER) AS state, CAST(any_value(base.b) + coalesce(sum(k.on_ - k.off), 0) AS BIGINT) AS micro_bits
 FROM d CROSS JOIN base LEFT JOIN x ON x.present = d.present LEFT JOIN k ON k.j = x.j AND k.s = base.s GROUP BY d.present, base.s"""
+
+
+def _micro(p: str) -> str:
+    return f"CASE WHEN coalesce({p}, 0) <= 0 THEN {NEVER} ELSE CAST(round(-log2({p}) * 1000000) AS BIGINT) END"
+
+
+def learn_sql(machine: StateMachine, rounds: int) -> str:
+    """Unrolled rounds of learning: decode, count, fit, with the machine in tables instead of numbers."""
+    states, start, step = range(machine.k), machine.start_costs(), machine.step_costs()
+    names = [f"s{i}" for i in states] + [f"a{i}{j}" for i in states for j in states]
+    first = [str(start[i]) for i in states] + [str(step[i, j]) for i in states for j in states]
+    out = f"""{ticks_cte()}, seen AS (
+  SELECT t, unnest(present) AS j FROM ticks
+), {machine_values(machine).replace('k(s', 'k0(s', 1)}, mc0({', '.join(names)}) AS (VALUES ({', '.join(first)}))"""
+    capped = lambda x: f"least({x}, {NEVER})"
+    for r in range(rounds):
+        reach = {j: [f"d{i} + a{i}{j}" for i in states] for j in states}
+        best = {j: f"least({', '.join(reach[j])})" for j in states}
+        came = {j: "CASE " + " ".join(f"WHEN {x} = {best[j]} THEN {i}" for i, x in enumerate(reach[j])) + " END" for j in states}
+        last = "CASE " + " ".join(f"WHEN d{i} = least({', '.join(f'd{x}' for x in states)}) THEN {i}" for i in states) + " END"
+        wide = ", ".join(f"max(CASE WHEN s = {i} THEN c END) AS e{i}" for i in states)
+        pick = lambda i, j, r=r: f"(SELECT max(mv.n::DOUBLE / occ.n) FROM mv{r} mv JOIN occ{r} occ ON occ.s = mv.i WHERE mv.i = {i} AND mv.j = {j})"
+        share = lambda i, r=r: f"(SELECT max(n::DOUBLE / (SELECT sum(n) FROM occ{r})) FROM occ{r} WHERE s = {i})"
+        out += f""", base{r} AS (
+  SELECT s, sum(off) AS b FROM k{r} GROUP BY s
+), extra{r} AS (
+  SELECT seen.t, k.s, sum(on_ - off) AS x FROM seen JOIN k{r} k USING (j) GROUP BY 1, 2
+), em{r} AS (
+  SELECT t, {wide} FROM (SELECT ticks.t, b.s, CAST({capped('b.b + coalesce(x.x, 0)')} AS BIGINT) AS c FROM ticks CROSS JOIN base{r} b LEFT JOIN extra{r} x ON x.t = ticks.t AND x.s = b.s) GROUP BY t
+), fwd{r} AS (
+  SELECT CAST(1 AS BIGINT) AS t, {', '.join(f"CAST({capped(f's{i} + e{i}')} AS BIGINT) AS d{i}, 0 AS p{i}" for i in states)} FROM em{r} CROSS JOIN mc{r} WHERE t = 1
+  UNION ALL
+  SELECT em.t, {', '.join(f"CAST({capped(f'{best[j]} + e{j}')} AS BIGINT), {came[j]}" for j in states)} FROM fwd{r} f JOIN em{r} em ON em.t = f.t + 1 CROSS JOIN mc{r}
+), path{r} AS (
+  SELECT t, {last} AS s FROM fwd{r} WHERE t = (SELECT max(t) FROM em{r})
+  UNION ALL
+  SELECT p.t - 1, CASE p.s {' '.join(f'WHEN {i} THEN f.p{i}' for i in states)} END FROM path{r} p JOIN fwd{r} f ON f.t = p.t WHERE p.t > 1
+), occ{r} AS (
+  SELECT s, count(*) AS n FROM path{r} GROUP BY s
+), mv{r} AS (
+  SELECT x.s AS i, y.s AS j, count(*) AS n FROM path{r} x JOIN path{r} y ON y.t = x.t + 1 GROUP BY 1, 2
+), ob{r} AS (
+  SELECT o.s, a.j, o.n, count(z.j) AS n1 FROM occ{r} o CROSS JOIN a LEFT JOIN (SELECT p.s, seen.j FROM path{r} p JOIN seen USING (t)) z ON z.s = o.s AND z.j = a.j GROUP BY 1, 2, 3
+), k{r + 1} AS (
+  SELECT s, j, {_micro('(n - n1)::DOUBLE / n')} AS off, {_micro('n1::DOUBLE / n')} AS on_ FROM ob{r}
+), mc{r + 1} AS (
+  SELECT {', '.join([f'{_micro(share(i))} AS s{i}' for i in states] + [f'{_micro(pick(i, j))} AS a{i}{j}' for i in states for j in states])}
+)"""
+    return f"WITH RECURSIVE {out} SELECT CAST(s AS INTEGER) AS state, CAST(j AS INTEGER) AS event_idx, CAST(n AS BIGINT) AS n_ticks, CAST(n1 AS BIGINT) AS n_present FROM ob{rounds - 1}"

@@ -14,7 +14,7 @@ from ..operators.metrics import state_durations
 from ..operators.timeline import Timeline, TimelineSpec, alphabet_frame, alphabet_of, build_timeline, pattern_dictionary, runs
 from ..sources import logs
 from . import oracle
-from .learn import LearnResult
+from .learn import LearnOptions, LearnResult, learn
 from .machine import StateMachine, micro_bits
 
 HOURLY = TimelineSpec(width=oracle.HOUR)
@@ -236,6 +236,19 @@ def _state_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame(rows, "state int, event_idx int, n_ticks long, n_present long")
 
 
+def start_machine(m: int) -> StateMachine:
+    """Two states that share ticks evenly at the start, so that both live on."""
+    j = np.arange(m)
+    return StateMachine.independent([0.5, 0.5], [[0.7, 0.3], [0.3, 0.7]], np.stack([0.3 + 0.6 * (j % 2), 0.9 - 0.6 * (j % 2)]))
+
+
+def learn_three_rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    line = build_timeline(logs.event_log(spark, sf_dir), HOURLY).persist()
+    found = learn(line, start_machine(line.m), LearnOptions(max_rounds=3, tol_bits=-1.0))
+    rows = [(s, j, int(found.stats.n[s]), int(found.stats.ones[s, j])) for s in range(found.n_states) for j in range(line.m)]
+    return spark.createDataFrame(rows, "state int, event_idx int, n_ticks long, n_present long")
+
+
 def profile(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _state_rows(spark, sf_dir).select("state", "event_idx", "n_ticks", F.round(F.col("n_present") / F.col("n_ticks"), 9).alias("p"))
 
@@ -335,6 +348,7 @@ def queries() -> dict:
         "cost_ledger": ledger,
         "compression_ratio": ratio,
         "cost_identity": identity,
+        "learn_independent_r3": learn_three_rounds,
         "state_profile": profile,
         "topk_events_per_state": topk,
         "rollup_bits": rollup_bits,
@@ -384,6 +398,7 @@ def oracle_sql() -> dict[str, str]:
         "cost_ledger": after(oracle.LEDGER_TAIL),
         "compression_ratio": after(oracle.RATIO_TAIL),
         "cost_identity": after(oracle.IDENTITY_TAIL),
+        "learn_independent_r3": oracle.learn_sql(start_machine(5), 3),
         "state_profile": after(oracle.PROFILE_TAIL),
         "topk_events_per_state": after(oracle.TOPK_TAIL),
         "rollup_bits": after(oracle.ROLLUP_TAIL),
