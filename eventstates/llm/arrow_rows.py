@@ -6,6 +6,7 @@ from collections.abc import Callable, Iterable, Iterator
 from typing import Any
 
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import types as T
 from pyspark.sql.pandas.types import to_arrow_schema
@@ -13,6 +14,19 @@ from pyspark.sql.pandas.types import to_arrow_schema
 FLUSH_BYTES = 8 << 20
 
 
+def text_slices(texts: pa.Array, most: int = 64) -> Iterator[tuple[int, int]]:
+    """Bounds of neighbouring rows, few enough and of about FLUSH_BYTES at most; a longer text stands alone."""
+    sizes = pc.fill_null(pc.binary_length(texts), 0).to_numpy(zero_copy_only=False)
+    at, n = 0, len(texts)
+    while at < n:
+        end, size = at, 0
+        while end < n and end - at < most and (end == at or size + sizes[end] <= FLUSH_BYTES):
+            size += int(sizes[end])
+            end += 1
+        yield at, end
+        at = end
+
+
 def map_texts(df: DataFrame, text: str, added: T.StructType, start: Callable[[], Callable[..., Iterable[tuple[tuple, int]]]], keep_text: bool = False, beside: str | None = None) -> DataFrame:
     """Add columns computed from the whole text of each row; null texts are handed on as empty ones.
 
@@ -33,14 +47,7 @@ def map_texts(df: DataFrame, text: str, added: T.StructType, start: Callable[[],
             kernel = kernel or start()
             texts = batch.column(columns.index(text))
             rest = [batch.column(columns.index(n)) for n in names]
-            at, n = 0, batch.num_rows
-            while at < n:  # slices of bounded text size
-                end, size = at, 0
-                while end < n and (end == at or size < FLUSH_BYTES):
-                    size += len(texts[end].as_py() or "") if n - at <= 64 else 0
-                    end += 1
-                    if n - at > 64 and end - at >= 64:
-                        break
+            for at, end in text_slices(texts):
                 rows: list[tuple] = []
                 size, first = 0, at
                 more = [batch.column(columns.index(beside)).slice(at, end - at).to_pylist()] if beside else []
@@ -52,7 +59,6 @@ def map_texts(df: DataFrame, text: str, added: T.StructType, start: Callable[[],
                         first, rows, size = first + len(rows), [], 0
                 if rows:
                     yield _batch(rows, rest, first, arrow, added)
-                at = end
 
     return df.mapInArrow(run, schema)
 

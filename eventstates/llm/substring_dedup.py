@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .arrow_rows import map_texts
+from .arrow_rows import map_texts, text_slices
 from .common import keep, read, whole_text
 from .text_hash import hash_words, long_windows, windows
 
@@ -108,8 +108,8 @@ def build_sketch(texts: DataFrame, bits: int, window: int = WINDOW, anchor: int
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int32(), pa.int32(), pa.binary()), strict=True)], names=["row", "shard", "part"])
 
         for batch in batches:
-            for at in range(0, batch.num_rows, 64):
-                (words,), offsets = hash_words(batch.column(0).slice(at, 64).to_pylist())
+            for at, end in text_slices(batch.column(0)):
+                (words,), offsets = hash_words(batch.column(0).slice(at, end - at).to_pylist())
                 _, value, new = minimizers(words, offsets, window, anchor)
                 values.append(value[new])
                 n += len(values[-1])
@@ -156,8 +156,8 @@ def single_windows(docs: DataFrame, sketch, window: int = WINDOW, anchor: int =
 
     def mark(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, 64):
-                part = batch.slice(at, 64)
+            for at, end in text_slices(batch.column(0)):
+                part = batch.slice(at, end - at)
                 lanes, offsets, starts = marked_windows(part.column(0).to_pylist(), sketch.value, window, anchor)
                 if not len(starts):
                     continue
