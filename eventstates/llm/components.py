@@ -13,8 +13,15 @@ from .common import drop_kept, keep
 
 
 def connected_components(links: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
-    """Links between whole numbers -> (node, root) of every node that has a link; root is the least node."""
-    pairs = links.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")).filter("u <> v")
+    """Links between whole numbers -> (node, root) of every node that has a link; root is the least node.
+
+    The first column is the one whose nodes have few links each (at most one per tree, or per chunk). Its node and all
+    it is linked to are first hung under the least of them, which leaves about one link per node.
+    """
+    given = links.select(F.col(a).cast("long").alias("u"), F.col(b).cast("long").alias("v")).filter("u <> v")
+    near = given.groupBy("u").agg(F.collect_set("v").alias("vs"))
+    hung = near.select(F.explode(F.array_union(F.array("u"), "vs")).alias("u"), F.least("u", F.array_min("vs")).alias("v"))
+    pairs = hung.filter("u <> v").distinct()
     both = pairs.unionByName(pairs.select(F.col("v").alias("u"), F.col("u").alias("v"))).distinct()
     both = keep(both, "links")
     loops = both.select("u").distinct()
