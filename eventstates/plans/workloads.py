@@ -95,11 +95,11 @@ def grid(vary: str, values, algorithms=("piecewise", *PRESETS), seeds=(0,), **fi
 
 
 def cr_by_alphabet(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("m", (10, 20, 30, 40), d=lambda c: c["m"] // 2))
+    return sweep(spark, grid("m", (10, 20, 30, 40), d=lambda c: c["m"] // 2, mean_length=100))
 
 
 def cr_by_dependence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("d", (0, 5, 10, 15), m=30))
+    return sweep(spark, grid("d", (0, 10, 20, 29), m=30, mean_length=100))
 
 
 def states_by_planted_k(spark: SparkSession, sf_dir: str) -> DataFrame:
