@@ -256,3 +256,44 @@ def learn_sql(machine: StateMachine, rounds: int) -> str:
   SELECT {', '.join([f'{_micro(share(i))} AS s{i}' for i in states] + [f'{_micro(pick(i, j))} AS a{i}{j}' for i in states for j in states])}
 )"""
     return f"WITH RECURSIVE {out} SELECT CAST(s AS INTEGER) AS state, CAST(j AS INTEGER) AS event_idx, CAST(n AS BIGINT) AS n_ticks, CAST(n1 AS BIGINT) AS n_present FROM ob{rounds - 1}"
+
+
+HALF_DAYS_TAIL = " SELECT CAST(((t - 1) % 24) // 12 AS BIGINT) AS truth, CAST(s AS INTEGER) AS state, CAST(count(*) AS BIGINT) AS n FROM path GROUP BY 1, 2"
+ASSIGN_TAIL = " SELECT CAST(day AS BIGINT) AS day, CAST(cluster AS BIGINT) AS cluster FROM near"
+POOLED_TAIL = " SELECT CAST(cluster AS BIGINT) AS cluster, CAST(j AS INTEGER) AS event_idx, round(sum(n1)::DOUBLE / sum(n), 9) AS p FROM near JOIN c USING (day) GROUP BY cluster, j"
+ROOT_GAINS = f"""WITH {PAIRS}, e AS (
+  SELECT l, j, round(0.0 - {own_bits('n11', 'nl')} - {own_bits('n01', '(n - nl)')}, 6) AS w FROM w
+), r AS (
+  SELECT j, round(0.0 - {own_bits('ones', 'n')}, 6) AS w FROM o CROSS JOIN n
+) SELECT CAST(r.j AS INTEGER) AS candidate, round(r.w + d.w - (SELECT w FROM r WHERE j = 0) - u.w, 4) + 0.0 AS gain
+FROM r JOIN e u ON u.j = r.j AND u.l = r.j - 1 JOIN e d ON d.l = r.j AND d.j = 0"""
+
+
+def assign_sql(seeds: tuple[int, ...]) -> str:
+    """CTEs up to ``near`` (day, cluster): the seed day whose model is least divergent."""
+    return f"""WITH {DAYS}, m AS (
+  SELECT day, j, {_CLAMPED.format('n1::DOUBLE / n')} AS p FROM c
+), v AS (
+  SELECT x.day, y.day AS seed, round(sum((x.p - y.p) * (log2(x.p) - log2(y.p))), 9) AS away FROM m x JOIN m y ON x.j = y.j WHERE y.day IN ({', '.join(map(str, seeds))}) GROUP BY 1, 2
+), near AS (
+  SELECT day, seed AS cluster FROM (SELECT *, row_number() OVER (PARTITION BY day ORDER BY away, seed) AS k FROM v) WHERE k = 1
+)"""
+
+
+def text_sql(words: list[str]) -> str:
+    """Ticks of text lines: numbered by document and line from the first to the last line that has a stop word."""
+    listed = ", ".join(f"('{w}', {k})" for k, w in enumerate(words))
+    return f"""WITH a(word, j) AS (VALUES {listed}), d AS (
+  SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents
+), l AS (
+  SELECT doc_id, unnest(ls) AS line, unnest(generate_series(1, len(ls))) AS k FROM d
+), n AS (
+  SELECT row_number() OVER (ORDER BY doc_id, k) AS bin, line FROM l
+), w AS (
+  SELECT DISTINCT bin, j FROM (SELECT bin, unnest(regexp_split_to_array(lower(line), '[^\\p{{L}}]+')) AS word FROM n) JOIN a USING (word)
+), g AS (
+  SELECT bin, list_sort(list(j)) AS present FROM w GROUP BY bin
+), z AS (
+  SELECT unnest(generate_series((SELECT min(bin) FROM g), (SELECT max(bin) FROM g))) AS bin
+) SELECT CAST(z.bin - (SELECT min(bin) FROM g) + 1 AS BIGINT) AS t, coalesce(array_to_string(present, ','), '') AS present, CAST(coalesce(len(present), 0) AS BIGINT) AS n_types
+FROM z LEFT JOIN g USING (bin)"""

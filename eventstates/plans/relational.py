@@ -10,7 +10,7 @@ from ..functions import costs
 from ..operators.baselines import pair_episodes
 from ..operators.decode import decode, path_stats, path_to_segments
 from ..operators.fit import fit_dynamics, fit_independent
-from ..operators.metrics import state_durations
+from ..operators.metrics import contingency, state_durations
 from ..operators.timeline import Timeline, TimelineSpec, alphabet_frame, alphabet_of, build_timeline, pattern_dictionary, runs
 from ..sources import logs
 from . import oracle
@@ -314,6 +314,50 @@ def episodes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pair_episodes(line.ticks.select("seq_id", "t", F.explode("present").alias("event")), 5)
 
 
+SEED_DAYS = (0, 10, 20)
+
+
+def assigned_days(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(day, n, ones, cluster): each day's model with the nearest of three seed days; ties to the first seed."""
+    models = day_models(spark, sf_dir).withColumn("p", F.transform("ones", lambda x: x / F.col("n")))
+    seeds = models.filter(F.col("day").isin(*SEED_DAYS)).select(F.col("day").alias("seed"), F.col("p").alias("q"))
+    away = F.round(costs.model_divergence(F.col("p"), F.col("q")), 9)
+    pairs = models.join(F.broadcast(seeds), F.col("day") >= 0)  # three seeds
+    return pairs.groupBy("day", "n", "ones").agg(F.min(F.struct(away.alias("away"), "seed")).alias("best")).select("day", "n", "ones", F.col("best.seed").alias("cluster"))
+
+
+def cluster_assign(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return assigned_days(spark, sf_dir).select("day", "cluster")
+
+
+def pooled_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Occurrence probabilities pooled over the ticks of each cluster."""
+    rows = assigned_days(spark, sf_dir).select("cluster", "n", F.posexplode("ones").alias("event_idx", "x"))
+    return rows.groupBy("cluster", "event_idx").agg(F.round(F.sum("x") / F.sum("n"), 9).alias("p"))
+
+
+def root_gains(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What each type would gain as the new root of a chain 0 -> 1 -> 2 ...: the election of the greedy tree update."""
+    w = tree_weights(spark, sf_dir)
+    root = w.filter("parent = -1").select(F.col("child").alias("j"), F.col("log2w").alias("own"))
+    up = w.filter("parent >= 0 and child = parent + 1").select(F.col("child").alias("j"), F.col("log2w").alias("now"))
+    down = w.filter("child = 0 and parent > 0").select(F.col("parent").alias("j"), F.col("log2w").alias("then"))
+    old = root.filter("j = 0").select(F.col("own").alias("old"))
+    gain = F.col("own") + F.col("then") - F.col("old") - F.col("now")
+    return root.join(up, "j").join(down, "j").join(F.broadcast(old)).select(F.col("j").alias("candidate"), (F.round(gain, 4) + 0.0).alias("gain"))
+
+
+def text_ticks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return listed(build_timeline(logs.text_log(spark, sf_dir), TimelineSpec(width=1), logs.stop_words())).drop("seq_id")
+
+
+def half_days(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Contingency of decoded states and a given labelling of ticks, here the half of the day."""
+    path = decoded(spark, sf_dir)[2]
+    truth = path.select("seq_id", "t", F.floor(F.pmod(F.col("t") - 1, F.lit(24)) / 12).alias("truth"))
+    return contingency(path, truth)
+
+
 def queries() -> dict:
     event, hour, day, minute = logs.event_log, oracle.HOUR, oracle.DAY, 60 * oracle.SECOND
     return {
@@ -359,6 +403,11 @@ def queries() -> dict:
         "set_ops_timeline": set_ops,
         "unit_cost": unit,
         "pair_episodes": episodes,
+        "cluster_assign_once": cluster_assign,
+        "pooled_clusters": pooled_clusters,
+        "tree_root_gains": root_gains,
+        "ticks_text_lines": text_ticks,
+        "state_agreement": half_days,
     }
 
 
@@ -409,4 +458,9 @@ def oracle_sql() -> dict[str, str]:
         "set_ops_timeline": oracle.SET_OPS,
         "unit_cost": oracle.UNIT,
         "pair_episodes": oracle.EPISODES,
+        "cluster_assign_once": oracle.assign_sql(SEED_DAYS) + oracle.ASSIGN_TAIL,
+        "pooled_clusters": oracle.assign_sql(SEED_DAYS) + oracle.POOLED_TAIL,
+        "tree_root_gains": oracle.ROOT_GAINS,
+        "ticks_text_lines": oracle.text_sql(logs.stop_words()),
+        "state_agreement": after(oracle.HALF_DAYS_TAIL),
     }
