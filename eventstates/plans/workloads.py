@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 from ..functions import costs
 from ..operators import baselines, metrics
 from ..operators.cluster import cluster_models, clustered_machine, segment_stats
-from ..operators.decode import decode, path_stats, path_to_segments
+from ..operators.decode import Decoder, decode, path_stats, path_to_segments
 from ..operators.fit import fit_independent, tree_weight, tree_weights, update_tree_exact, update_tree_greedy
 from ..operators.segment import bottom_up_segments
 from ..operators.timeline import LocalLog, Timeline, TimelineSpec, alphabet_frame, bin_of, build_timeline
@@ -64,8 +64,6 @@ def run_cell(cell: dict, merge: bool = False) -> dict:
 
 
 def _local_path(log: LocalLog, machine: StateMachine) -> np.ndarray:
-    from ..operators.decode import Decoder
-
     decoder = Decoder(machine)
     score, back = decoder.forward(log.present, None)
     return decoder.path(back, int(score.argmin()))[0]
