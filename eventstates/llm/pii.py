@@ -92,12 +92,19 @@ BRACKETED = re.compile(rf"\s?{OPEN}\s?(at|dot|@|\.)\s?{SHUT}\s?", re.I)
 SPOKEN = re.compile(r"(?<![A-Za-z0-9._%+@-])[A-Za-z0-9._%+-]++(\s+at\s+)[A-Za-z0-9-]++(?:(?:\s+dot\s+|\.)[A-Za-z0-9-]++)+", re.I)
 SPOKEN_DOT = re.compile(r"\s+dot\s+", re.I)
 HALF_SPOKEN = re.compile(r"(?<![A-Za-z0-9._%+@-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:(?:\s+dot\s+|\.)[A-Za-z0-9-]++)+", re.I)
-SPELLED = re.compile(rf"\b(?:plus[\s-]+)?(?:{_WORDS}|[0-9])(?:[\s,.-]{{1,2}}(?:{_WORDS}|dot|point|[0-9]+)\b){{3,}}", re.I)
+# a head of several figures stands close to what follows; a list of years or amounts before it does not join in
+SPELLED = re.compile(rf"\b(?:plus[\s-]+)?(?:{_WORDS}|[0-9]|[0-9]++(?=[\s-]|\.\S))(?:[\s,.-]{{1,2}}(?:{_WORDS}|dot|point|[0-9]+)\b){{3,}}", re.I)
 SPELLED_PART = re.compile(rf"{_WORDS}|dot|point|plus|[0-9]+", re.I)
 #: Last labels of a spoken address; without one of them, "at this dot on the map" is prose.
 LAST_LABELS = set("com org net edu gov mil int info biz name io ai co app dev me tv eu uk us ca au de fr es it nl be ch at se no dk fi pl pt ru ua jp cn kr in br mx ar za nz ie".split())
 LAST_LABEL = re.compile(r"[A-Za-z0-9-]+$")
-SPELLED_PAIR = re.compile(rf"\b(?:{_WORDS})[\s,.-]{{1,2}}(?:{_WORDS}|dot|point|[0-9])")
+SPELLED_PAIR = re.compile(rf"\b(?:{_WORDS})[\s,.-]{{1,2}}(?:{_WORDS}|dot|point|[0-9])|[0-9][\s,.-]{{1,2}}(?:{_WORDS}|point)\b")
+WRITTEN_DOT = re.compile("dot|point", re.I)
+#: A name that prose does not put before "at example.com": parts joined by a dot, plus or underscore, or letters with a number.
+NAME = re.compile(r"(?:[A-Za-z][A-Za-z0-9%-]*(?:[._+][A-Za-z0-9%-]+)*[._+][A-Za-z0-9%-]{2,}|[A-Za-z]{3,}[0-9]{2,})(?![A-Za-z0-9._%+-])")
+#: Hosts that stand after "at" for the sake of a mailbox.
+MAIL_HOSTS = set("gmail.com googlemail.com yahoo.com hotmail.com outlook.com live.com msn.com aol.com icloud.com proton.me protonmail.com gmx.de gmx.net web.de mail.ru yandex.ru qq.com 163.com".split())
+AT_HOST = re.compile(r"at(?<=\sat)\s+[a-z0-9-]++\.[a-z0-9-]")
 HAS_DIGIT = re.compile("[0-9]")
 
 
@@ -110,7 +117,9 @@ def may_be_disguised(text: str) -> bool:
         return True
     if any(c in low for c in "[({<") and BRACKETED.search(low):
         return True
-    return sum(low.count(w) for w in DIGIT_WORDS) >= 2 and SPELLED_PAIR.search(low) is not None
+    if AT_HOST.search(low):
+        return True
+    return any(w in low for w in (*DIGIT_WORDS, "point")) and SPELLED_PAIR.search(low) is not None
 
 
 class Traced:
@@ -158,12 +167,14 @@ def open_brackets(t: Traced) -> Traced:
 
 def spoken_addresses(t: Traced) -> Traced:
     def edits(m: re.Match) -> Iterator[tuple[int, int, str]]:
-        if LAST_LABEL.search(m[0][-64:])[0].lower() not in LAST_LABELS:
+        named = NAME.match(m.string, m.start(), m.end()) is not None
+        last = LAST_LABEL.search(m[0][-64:])[0].lower()
+        if last not in LAST_LABELS and not (named and last.isalpha() and len(last) > 1):
             return
         at = m.start() if m.re is HALF_SPOKEN else m.end(1)
         dots = list(SPOKEN_DOT.finditer(m.string, at, m.end()))
         if m.re is SPOKEN:
-            if not dots:  # "at example.com" is prose
+            if not dots and not named and m.string[m.end(1) : m.end()].lower() not in MAIL_HOSTS:  # "meet at example.com" is prose
                 return
             yield m.start(1), m.end(1), "@"
         yield from ((d.start(), d.end(), ".") for d in dots)
@@ -175,11 +186,18 @@ def spoken_addresses(t: Traced) -> Traced:
 
 def spelled_digits(t: Traced) -> Traced:
     def plain(m: re.Match) -> Iterator[tuple[int, int, str]]:
-        at = m.start()
-        for p in SPELLED_PART.finditer(m.string, m.start(), m.end()):
+        parts = list(SPELLED_PART.finditer(m.string, m.start(), m.end()))
+        if len(parts[0][0]) > 1 and all(p[0].isdigit() for p in parts):  # plain numbers, nothing spelled
+            return
+        dotted = WRITTEN_DOT.search(m[0]) is not None
+        at, before = m.start(), ""
+        for p in parts:
             word = p[0].lower()
+            gap = m.string[at : p.start()]
+            if dotted and before.isdigit() and word.isdigit() and ("." in gap or "," in gap):  # a dot as it is, or the next of a list
+                at = p.start()
             yield at, p.end(), {"dot": ".", "point": ".", "plus": "+"}.get(word) or DIGIT_WORDS.get(word, word)
-            at = p.end()
+            at, before = p.end(), word
 
     return t.rewrite(e for m in SPELLED.finditer(t.text) for e in plain(m))
 

@@ -54,6 +54,32 @@ def test_disguises_are_found_at_their_source_offsets():
         assert f"<{kind.upper()}>" in pii.redact(text, pii.find_spans(text))
 
 
+def test_disguises_of_figures_and_words_mixed():
+    for text, kind, want in [
+        ("host 192 dot 168 dot 1 dot 10 up", "ip", ["192 dot 168 dot 1 dot 10"]),
+        ("host 10 dot 0 dot 0 dot 1 up", "ip", ["10 dot 0 dot 0 dot 1"]),
+        ("host 192.168 dot 1 dot 10 up", "ip", ["192.168 dot 1 dot 10"]),
+        ("host 192 dot one six eight dot 1 dot 10 up", "ip", ["192 dot one six eight dot 1 dot 10"]),
+        ("host 10 point 0 point 0 point 1 up", "ip", ["10 point 0 point 0 point 1"]),
+        ("hosts 10 dot 0 dot 0 dot 1, 10 dot 0 dot 0 dot 2 up", "ip", ["10 dot 0 dot 0 dot 1", "10 dot 0 dot 0 dot 2"]),
+        ("at 10, one nine two dot one six eight dot zero dot one up", "ip", ["one nine two dot one six eight dot zero dot one"]),
+        ("call +1 555 zero 123 4567 now", "phone", ["+1 555 zero 123 4567"]),
+        ("write to jane.doe at example.com now", "email", ["jane.doe at example.com"]),
+        ("write to j_doe at mail.example.museum now", "email", ["j_doe at mail.example.museum"]),
+        ("write to jane at gmail.com now", "email", ["jane at gmail.com"]),
+        ("write to jane.doe at example dot tech now", "email", ["jane.doe at example dot tech"]),
+        ("write to jane.doe@example dot tech now", "email", ["jane.doe@example dot tech"]),
+    ]:
+        spans = [s for s in pii.find_spans(text) if s[3]]
+        assert [(pii.KINDS[s[0]], text[s[1] : s[2]]) for s in spans] == [(kind, w) for w in want], text
+        assert not any(w in pii.redact(text, pii.find_spans(text)) for w in want)
+
+
+def test_prose_with_numbers_and_hosts_is_left_alone():
+    for text in ["in 2019, 2020, 2021, 2022 and one two", "sign-up at example.com", "e.g. at example.com", "one of 12 at 10 point", "the U.S. at un.org"]:
+        assert pii.find_spans(text) == [], text
+
+
 def test_prose_is_left_alone():
     for text in ["look at this dot on the map", "one two three go", "meet at example.com", "Всё хорошо, привет", "zero one", "come at noon dot please", "at a dot"]:
         assert pii.find_spans(text) == []
