@@ -10,7 +10,7 @@ import pyarrow as pa
 from ..functions.costs import DIVERGENCES
 from ..plans.machine import StateMachine
 from .decode import Stats, _rows, blocks_of, count_path
-from .fit import fit_independent, fit_tree, tree_weights, update_tree_exact
+from .fit import _ratio, fit_independent, fit_tree, tree_weights, update_tree_exact
 from .segment import Segments, bottom_up_segments, default_segments
 from .timeline import LocalLog, Timeline, count_ticks
 
@@ -85,13 +85,45 @@ def shared_tree(stats: Stats, shape: str = "global_exact") -> np.ndarray:
     return update_tree_exact(root, edge)
 
 
+def edge_counts(timeline: Timeline, segments: Segments, parent: np.ndarray) -> np.ndarray:
+    """Per segment and type: ticks in which the type and its parent are both present, 0 for the root; one pass over the ticks.
+
+    A row per segment, as wide as the segments themselves, whatever the size of the log.
+    """
+    up, child = np.maximum(parent, 0), parent >= 0
+
+    def joint(present: np.ndarray, first: np.ndarray) -> np.ndarray:
+        return np.add.reduceat((present > 0) & (present[:, up] > 0) & child, first, axis=0, dtype=np.int64)
+
+    if isinstance(timeline, LocalLog):
+        return joint(timeline.present, np.r_[0, np.cumsum(segments.size)[:-1]]) if len(segments) else np.zeros(segments.ones.shape, np.int64)
+    shipped = timeline.ticks.sparkSession.sparkContext.broadcast((segments.seq, segments.start))
+    m = timeline.m
+
+    def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seqs, starts = shipped.value
+        for seq, _, t, present in blocks_of(batches, m):
+            a, b = np.searchsorted(seqs, [seq, seq + 1])
+            at = a + np.searchsorted(starts[a:b], t, side="right") - 1
+            first = np.flatnonzero(np.r_[True, at[1:] != at[:-1]])
+            found = joint(present, first).astype("<i4")
+            yield pa.RecordBatch.from_arrays([pa.array(at[first], pa.int64()), pa.array([x.tobytes() for x in found], pa.binary())], names=["segment", "both"])
+
+    out = np.zeros((len(segments), m), np.int64)
+    for r in _rows(timeline.ticks).mapInArrow(count, "segment long, both binary").toLocalIterator():
+        out[r["segment"]] += np.frombuffer(r["both"], "<i4")
+    return out
+
+
 def conditional_models(timeline: Timeline, segments: Segments, parent: np.ndarray) -> np.ndarray:
     """Per segment: the root's probability and both conditionals of every edge of the shared tree, in a row."""
-    n, k = len(segments), len(segments)
-    stats = segment_stats(timeline, segments, np.arange(n), k, True)
-    machine = fit_tree(stats, np.tile(parent, (k, 1)))
-    child = np.flatnonzero(parent >= 0)
-    return np.hstack([machine.if_absent, machine.if_present[:, child]])
+    size, ones, child = segments.size[:, None], segments.ones, np.flatnonzero(parent >= 0)
+    both = edge_counts(timeline, segments, parent)
+    up = np.where(parent < 0, 0, ones[:, np.maximum(parent, 0)])
+    marginal = _ratio(ones, size, 0)
+    if_absent = _ratio(ones - both, size - up, marginal)
+    if_present = _ratio(both[:, child], up[:, child], marginal[:, child])
+    return np.hstack([if_absent, if_present])
 
 
 def clustered_machine(
@@ -106,8 +138,7 @@ def clustered_machine(
         return fit_independent(segment_stats(timeline, segments, group, group.max() + 1, False))
     whole = segment_stats(timeline, segments, np.zeros(len(segments), int), 1, True)
     parent = shared_tree(whole, tree)
-    if len(segments) * timeline.m**2 <= 20_000_000:  # pair counts of every segment fit in memory
-        p = conditional_models(timeline, segments, parent)
+    p = conditional_models(timeline, segments, parent)
     group = cluster_models(p, segments.size.astype(float), k, divergence, seed)
     stats = segment_stats(timeline, segments, group, group.max() + 1, True)
     return fit_tree(stats, np.tile(parent, (group.max() + 1, 1)))

@@ -7,10 +7,10 @@ import pytest
 
 from eventstates.functions import costs
 from eventstates.operators import baselines, metrics
-from eventstates.operators.cluster import cluster_models, clustered_machine
-from eventstates.operators.fit import post_order, tree_weight, tree_weights, update_tree_exact, update_tree_greedy
-from eventstates.operators.segment import batch_merge, heap_merge, run_segments
-from eventstates.operators.timeline import LocalLog
+from eventstates.operators.cluster import cluster_models, clustered_machine, conditional_models, segment_stats
+from eventstates.operators.fit import fit_tree, post_order, tree_weight, tree_weights, update_tree_exact, update_tree_greedy
+from eventstates.operators.segment import Segments, batch_merge, bottom_up_segments, heap_merge, run_segments
+from eventstates.operators.timeline import LocalLog, TimelineSpec, build_timeline
 from eventstates.plans import workloads
 from eventstates.plans.learn import LearnOptions, learn, merge_states, summarize
 from eventstates.plans.machine import StateMachine, random_machine, random_tree
@@ -142,3 +142,31 @@ def test_generator_is_reproducible_for_any_partitioning(spark):
 def test_sweep_runs_in_tasks(spark):
     rows = workloads.sweep(spark, workloads.grid("m", (6,), k=3, k_ini=3, d=2, n=12, mean_length=10), merge=True).collect()
     assert {r["algorithm"] for r in rows} == {"piecewise", *workloads.PRESETS} and all(r["total_bits"] > 0 for r in rows)
+
+
+def test_tree_clusters_see_dependence_beyond_any_size(monkeypatch):
+    rng = np.random.default_rng(11)
+    present = (rng.random((3600, 450)) < 0.5).astype(np.uint8)  # 100 segments x 450^2 types: over 20 million pair counts
+    same = rng.random((1800, 225)) < 0.95
+    present[:1800, 1::2] = np.where(same, present[:1800, ::2], 1 - present[:1800, ::2])  # equal rates, but pairs in the first half only
+    log = LocalLog(present, [f"e{j}" for j in range(450)])
+    starts = np.arange(0, 3600, 36)
+    cuts = Segments(np.zeros(100, np.int64), starts + 1, np.full(100, 36), np.add.reduceat(present, starts, axis=0, dtype=np.int64))
+    monkeypatch.setattr("eventstates.operators.cluster.bottom_up_segments", lambda *a: cuts)
+    machine = clustered_machine(log, 2, 100, "tree")
+    pairs = [j for j in range(450) if machine.parent[0, j] == (j ^ 1)]
+    assert machine.k == 2 and len(pairs) > 200
+    follow = np.sort(machine.if_present[:, pairs].mean(axis=1))
+    assert follow[0] < 0.6 and follow[1] > 0.85
+
+
+def test_conditional_models_equal_whole_pair_counts(spark):
+    rng = np.random.default_rng(12)
+    present = rng.random((90, 5)) < 0.4
+    present[0] = present[-1] = True
+    rows = [(int(q), int(t), f"e{j}") for q in (0, 1) for t, j in np.argwhere(present[q * 30 :])]
+    line = build_timeline(spark.createDataFrame(rows, "seq_id long, ts long, event string"), TimelineSpec(width=1, block_ticks=7))
+    cuts = bottom_up_segments(line, 9)
+    parent = np.array([-1, 0, 0, 1, 3])
+    machine = fit_tree(segment_stats(line, cuts, np.arange(len(cuts)), len(cuts), True), np.tile(parent, (len(cuts), 1)))
+    assert np.array_equal(conditional_models(line, cuts, parent), np.hstack([machine.if_absent, machine.if_present[:, 1:]]))
