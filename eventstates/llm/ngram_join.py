@@ -128,15 +128,49 @@ def forest_links(texts: DataFrame, match: int, trees: int, depth: int) -> DataFr
 
 
 def chunks_of(n: int) -> int:
-    """Chunks of a cluster: of CHUNK texts each, growing with the root of the size in very large clusters."""
+    """Chunks of a cluster: of CHUNK texts each, growing with the root of the size in very large clusters, where blocks are compared by tiles."""
     return max(1, min(ceil(n / CHUNK), max(16, ceil((n / 64) ** 0.5))))
 
 
-def compare_chunks(sets: list[np.ndarray], copies: np.ndarray, side: np.ndarray, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def compare_chunks(sets: list[np.ndarray], copies: np.ndarray, side: np.ndarray, threshold: float, tile: int | None = None) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Links inside one block: (linked documents, linked texts, index of the first text of its component) per text.
 
-    ``side`` is 0 for all where a chunk meets itself; else only texts of different sides are compared. Shingles that
-    one text alone has count in its size only; the others become columns of 0/1 matrices, a slice at a time.
+    ``side`` is 0 for all where a chunk meets itself; else only texts of different sides are compared. At most ``tile``
+    (CHUNK) texts of a side are compared at once, so that dense matrices have a bounded size whatever the block.
+    """
+    n, tile = len(sets), tile or CHUNK
+    if n <= 2 * tile:
+        return _compare_tile(sets, copies, side, threshold)
+    halves = [[part[k : k + tile] for k in range(0, len(part), tile)] for part in (np.flatnonzero(side == 0), np.flatnonzero(side))]
+    if side.any():
+        pairs = [(a, b) for a in halves[0] for b in halves[1]]
+    else:
+        pairs = [(a, b) for k, a in enumerate(halves[0]) for b in halves[0][k:]]
+    documents, texts, root = np.zeros(n, np.int64), np.zeros(n, np.int64), list(range(n))
+
+    def first(x: int) -> int:
+        while root[x] != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    for a, b in pairs:
+        both = a if a is b else np.r_[a, b]
+        sides = np.zeros(len(both), np.int64)
+        if a is not b:
+            sides[len(a) :] = 1
+        d, t, r = _compare_tile([sets[k] for k in both], copies[both], sides, threshold)
+        documents[both] += d
+        texts[both] += t
+        for x in np.flatnonzero(r != np.arange(len(r))):
+            low, high = sorted((first(int(both[x])), first(int(both[r[x]]))))
+            root[high] = low
+    return documents, texts, np.array([first(x) for x in range(n)], np.int64)
+
+
+def _compare_tile(sets: list[np.ndarray], copies: np.ndarray, side: np.ndarray, threshold: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The links of :func:`compare_chunks` by dense matrices. Shingles that one text alone has count in its size only;
+    the others become columns of 0/1 matrices, a slice at a time.
     """
     n = len(sets)
     sizes = np.array([len(s) for s in sets], np.int64)

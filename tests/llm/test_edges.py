@@ -120,6 +120,24 @@ def test_join_counts_all_links_of_a_large_group(spark):
     assert got == want
 
 
+@pytest.mark.parametrize("two_sided", [False, True])
+def test_large_blocks_are_compared_by_bounded_tiles(two_sided):
+    import tracemalloc
+
+    rng = np.random.default_rng(8)
+    groups = [rng.integers(0, 2**63, 12, np.uint64) for _ in range(40)]
+    sets = [np.sort(np.r_[groups[rng.integers(40)][: rng.integers(9, 13)], rng.integers(0, 2**63, rng.integers(0, 3), np.uint64)]) for _ in range(5000)]
+    copies, side = rng.integers(1, 4, 5000), rng.integers(0, 2, 5000) * two_sided
+    tracemalloc.start()
+    got = ngram_join.compare_chunks(sets, copies, side, 0.8)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 300e6  # a dense matrix of the whole block alone has 100 MB, and several are needed
+    want = ngram_join.compare_chunks(sets[:900], copies[:900], side[:900], 0.8)
+    tiled = ngram_join.compare_chunks(sets[:900], copies[:900], side[:900], 0.8, tile=64)
+    assert all(np.array_equal(a, b) for a, b in zip(want, tiled, strict=True)) and got[1].sum() > want[1].sum() > 0
+
+
 def test_prefix_is_shortened_to_the_target():
     depths = [ngram_join.prefix_depth(0.8, 20, 6, r) for r in (0.5, 0.99, 0.9999)]
     assert depths == sorted(depths, reverse=True) and depths[-1] == 4
