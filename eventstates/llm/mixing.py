@@ -10,7 +10,7 @@ shifted by the totals of the slices before. The global order needs no sort of al
 word totals of narrow ranges of finish time tell in which one the budget ends, and only the copies
 of that range are put in order one by one.
 
-Edge cases: null texts have size 0; a null source is a source of its own, the last one; documents of
+Edge cases: rows with a null order key queue by size after the others of their source in each round; null texts have size 0; a null source is a source of its own, the last one; documents of
 size 0 take 0 words; repeated rows are items of their own here, and in :func:`mixed_documents` rows that are
 equal in all columns are one item, taken together; an empty table gives no rows; other columns pass
 through, except that one with the name of an added column is replaced.
@@ -82,7 +82,10 @@ def fair_queue(items: DataFrame, order_key: str, weights: Sequence[float] = WEIG
     served = items.join(targets.drop("n_items", "weight"), items["source"].eqNullSafe(targets["source"])).drop(targets["source"])
     line = served.select("_rid", "sid", "size", "target", F.col(order_key).cast("long").alias("_key"), F.explode(F.sequence(F.lit(1), F.lit(EPOCHS))).alias("epoch"))
     line = line.withColumn("_place", shuffle_key(F.col("_key"), F.col("epoch")))
-    line = line.withColumn("_slice", F.floor(F.col("_place") * F.lit(slices) / F.lit(PRIME)))
+    # null keys come last, by size as in SQL; slices of equal sizes, where the order is free, are dealt out
+    parts = slices // 256
+    last = F.lit(slices) + F.col("size") * F.lit(parts) + F.pmod(F.xxhash64("_rid"), F.lit(parts))
+    line = line.withColumn("_slice", F.coalesce(F.floor(F.col("_place") * F.lit(slices) / F.lit(PRIME)), last))
     cell = ["sid", "epoch", "_slice"]
     sums = line.groupBy(*cell).agg(F.sum("size").alias("_words"))
     ahead = Window.partitionBy("sid").orderBy("epoch", "_slice").rowsBetween(Window.unboundedPreceding, -1)
@@ -100,7 +103,7 @@ def fair_queue(items: DataFrame, order_key: str, weights: Sequence[float] = WEIG
     if cut is None:
         taken = line
     else:
-        queue = Window.orderBy("finish", "sid", "_key", "epoch", "_rid").rowsBetween(Window.unboundedPreceding, 0)
+        queue = Window.orderBy("finish", "sid", F.col("_key").asc_nulls_last(), "epoch", "_rid").rowsBetween(Window.unboundedPreceding, 0)
         last = line.filter(F.col("_range") == cut[0]).withColumn("_spent", F.sum("size").over(queue) + F.lit(cut[1]))
         taken = line.filter(F.col("_range") < cut[0]).unionByName(last.filter(F.col("_spent") <= budget).drop("_spent"))
     copies = taken.groupBy("_rid").agg(F.count("*").alias("copies"))

@@ -178,6 +178,49 @@ def test_mix_is_whole_and_repeatable(odd, spark, tables):
     assert 1.5 * total - big <= sum(r[4] for r in a) <= 1.5 * total
 
 
+def mix_by_hand(rows):
+    """(doc_id, source, size) -> times taken per row, one long queue; null ids last."""
+    names = sorted({s for _, s, _ in rows})
+    total = sum(n for *_, n in rows)
+    own = {s: sum(n for _, x, n in rows if x == s) for s in names}
+    weight = {s: (3, 1, 2)[k % 3] for k, s in enumerate(names)}
+    target, rest, free = {}, 1.5 * total, set(names)
+    while full := [s for s in free if 2 * own[s] <= weight[s] * rest / sum(weight[x] for x in free)]:
+        least = min(full, key=lambda s: 2 * own[s] / weight[s])
+        target[least] = 2 * own[least]
+        rest -= target[least]
+        free.remove(least)
+    target |= {s: weight[s] * rest / sum(weight[x] for x in free) for s in free}
+    queue = []
+    for k, s in enumerate(names):
+        spent = 0
+        for epoch in (1, 2):
+            def place(i):
+                d, _, n = rows[i]
+                return (1, 0, n) if d is None else (0, ((d % 2147483647) * 48271 % 2147483647 * 69621 + epoch * 7919) % 2147483647, d)
+
+            for i in sorted((i for i, r in enumerate(rows) if r[1] == s), key=place):
+                spent += rows[i][2]
+                d = rows[i][0]
+                queue.append((spent / target[s], k, d is None, d or 0, epoch, i))
+    taken, spent = Counter(), 0
+    for *_, i in sorted(queue):
+        spent += rows[i][2]
+        if spent <= 1.5 * total:
+            taken[i] += 1
+    return [taken[i] for i in range(len(rows))]
+
+
+@pytest.mark.parametrize("slice_rows", [1_000_000, 1])
+def test_rows_without_id_queue_like_others(spark, slice_rows):
+    rng = np.random.default_rng(9)
+    rows = [(None if rng.random() < (0.9 if k % 3 == 0 else 0.1) else k, f"s{k % 3}", int(rng.integers(1, 40))) for k in range(300)]
+    df = spark.createDataFrame(rows, "doc_id long, source string, size long")
+    got = Counter((r["doc_id"], r["source"], r["size"], r["copies"]) for r in mixing.fair_queue(df, "doc_id", slice_rows=slice_rows).collect())
+    want = Counter((*r, n) for r, n in zip(rows, mix_by_hand(rows)))
+    assert got == want and sum(n for (d, *_, c), n in got.items() if d is None and c) > 50
+
+
 def test_revisits_without_address_or_time(spark):
     rows = [
         (1, "response", "http://a.com/x", 10, 200, {"etag": '"1"', "content-length": "5"}), (2, "response", "HTTP://WWW.A.com:80/x/", 20, 200, {"etag": '"2"'}),
