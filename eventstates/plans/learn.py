@@ -31,6 +31,7 @@ class LearnResult:
     stats: Stats
     trace: list[float] = field(default_factory=list)
     rounds: int = 0
+    converged: bool = False  # the stop test was met, not the cap on rounds
     seconds: list[float] = field(default_factory=list)
 
     @property
@@ -67,7 +68,7 @@ def learn(timeline: Timeline, machine: StateMachine, options: LearnOptions | Non
         result.trace.append(stats.objective(result.machine))
         used = stats.n > 0
         if not used.any():
-            result.stats = stats
+            result.stats, result.converged = stats, True
             return result
         now = (stats.mark, stats.ticks)
         stats, before = stats.only(used), result.machine.keep_states(used)
@@ -79,6 +80,7 @@ def learn(timeline: Timeline, machine: StateMachine, options: LearnOptions | Non
         gained = result.trace[-3] - result.trace[-1] if len(result.trace) > 2 else np.inf
         result.machine, result.stats, mark = after, stats, now
         if settled or 0 <= gained < options.tol_bits:
+            result.converged = True
             break
     return result
 

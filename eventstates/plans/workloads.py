@@ -26,7 +26,7 @@ from .learn import PRESETS, LearnOptions, LearnResult, learn, merge_states, summ
 from .machine import StateMachine, expected_dwell, predict_next, random_machine
 
 MINUTE = 60 * oracle.SECOND
-OPTIONS = LearnOptions(max_rounds=30, tol_bits=0.01)
+OPTIONS = LearnOptions(tol_bits=0.01)
 
 # -- sweeps over planted logs: every cell of the grid is one row, learned by one task
 
@@ -119,19 +119,19 @@ def runtime_by_states(spark: SparkSession, sf_dir: str) -> DataFrame:
 # -- the event log on four timelines
 
 
-def compare_algorithms(spark: SparkSession, line: Timeline, k: int = 4, seed: int = 1, options: LearnOptions = replace(OPTIONS, max_rounds=12)) -> DataFrame:
+def compare_algorithms(spark: SparkSession, line: Timeline, k: int = 4, seed: int = 1, options: LearnOptions = OPTIONS) -> DataFrame:
     """Total bits of the five algorithms on one timeline, relative to the piecewise baseline."""
     line.persist()
     try:
         base = baselines.piecewise_summary(line)
-        rows = [("piecewise", base.total, 1.0, base.n_segments, base.n_segments, 1)]
+        rows = [("piecewise", base.total, 1.0, base.n_segments, base.n_segments, 1, True)]
         for name, (family, start) in PRESETS.items():
             found = summarize(line, k, family, start, seed, options)
             total = found.ledger()["total"]
-            rows.append((name, total, total / base.total if base.total else None, found.n_states, found.stats.n_segments(), found.rounds))
+            rows.append((name, total, total / base.total if base.total else None, found.n_states, found.stats.n_segments(), found.rounds, found.converged))
     finally:
         line.unpersist()
-    return spark.createDataFrame(rows, "algorithm string, total_bits double, relative double, states int, segments int, rounds int")
+    return spark.createDataFrame(rows, "algorithm string, total_bits double, relative double, states int, segments int, rounds int, converged boolean")
 
 
 def table3(width: int, mode: str = "binned", wide: bool = False):
@@ -151,7 +151,7 @@ def dependence_on_events(spark: SparkSession, sf_dir: str) -> DataFrame:
         ]
         present = F.array_compact(F.concat("present", F.array(*copies).cast("array<int>"))) if copies else F.col("present")
         wider = Timeline(line.ticks.withColumn("present", present), line.alphabet + [f"copy{j}" for j in range(d)], line.spec)
-        rows = compare_algorithms(spark, wider, options=replace(OPTIONS, max_rounds=8)).withColumn("d", F.lit(d))
+        rows = compare_algorithms(spark, wider, options=OPTIONS).withColumn("d", F.lit(d))
         out = rows if out is None else out.unionByName(rows)
     return out
 
@@ -191,8 +191,8 @@ def text_line(spark: SparkSession, sf_dir: str) -> Timeline:
 
 def _text(spark: SparkSession, sf_dir: str, merge: bool = True) -> tuple[Timeline, LearnResult]:
     line = text_line(spark, sf_dir).persist()
-    found = learn(line, random_machine(8, line.m, seed=3, sticky=4.0), replace(OPTIONS, max_rounds=15))
-    return line, merge_states(found, line, replace(OPTIONS, max_rounds=5)) if merge else found
+    found = learn(line, random_machine(8, line.m, seed=3, sticky=4.0), OPTIONS)
+    return line, merge_states(found, line, OPTIONS) if merge else found
 
 
 def text_states(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -226,13 +226,13 @@ def conversation_states(spark: SparkSession, sf_dir: str) -> DataFrame:
 def per_user_states(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One machine for the logs of all users, a path for each."""
     line = build_timeline(logs.event_log(spark, sf_dir, per_user=True), TimelineSpec("compact", oracle.HOUR)).persist()
-    return _segments_of(line, learn(line, random_machine(3, line.m, seed=2), replace(OPTIONS, max_rounds=10)))
+    return _segments_of(line, learn(line, random_machine(3, line.m, seed=2), OPTIONS))
 
 
 def embedding_states(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Signs of embeddings as 64 event types; the label is the truth that the states are held against."""
     line = build_timeline(logs.embedding_log(spark, sf_dir), TimelineSpec("compact", 1)).persist()
-    found = learn(line, random_machine(4, line.m, seed=2), replace(OPTIONS, max_rounds=10))
+    found = learn(line, random_machine(4, line.m, seed=2), OPTIONS)
     truth = logs.table(spark, sf_dir, "embeddings").select(F.lit(0).cast("long").alias("seq_id"), (F.col("vec_id") + 1).alias("t"), F.col("label").alias("truth"))
     table = metrics.contingency(decode(line, found.machine), truth)
     return table.select("truth", "state", "n")
@@ -313,8 +313,8 @@ def interval_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def state_merging(spark: SparkSession, sf_dir: str) -> DataFrame:
     line = build_timeline(logs.event_log(spark, sf_dir), TimelineSpec(width=10 * MINUTE)).persist()
-    found = learn(line, random_machine(5, line.m, seed=4), replace(OPTIONS, max_rounds=8))
-    merged = merge_states(found, line, replace(OPTIONS, max_rounds=4))
+    found = learn(line, random_machine(5, line.m, seed=4), OPTIONS)
+    merged = merge_states(found, line, OPTIONS)
     return spark.createDataFrame([("learned", found.n_states, found.ledger()["total"]), ("merged", merged.n_states, merged.ledger()["total"])], "stage string, states int, total_bits double")
 
 

@@ -170,3 +170,11 @@ def test_conditional_models_equal_whole_pair_counts(spark):
     parent = np.array([-1, 0, 0, 1, 3])
     machine = fit_tree(segment_stats(line, cuts, np.arange(len(cuts)), len(cuts), True), np.tile(parent, (len(cuts), 1)))
     assert np.array_equal(conditional_models(line, cuts, parent), np.hstack([machine.if_absent, machine.if_present[:, 1:]]))
+
+
+def test_registered_queries_learn_to_the_end():
+    assert workloads.OPTIONS.max_rounds == LearnOptions().max_rounds == 50
+    present, _ = workloads.planted_matrix(SynthSpec(4, 12, 40, 4, 20, 3))
+    log = LocalLog(present, [f"e{j}" for j in range(12)])
+    cut, whole = (summarize(log, 6, "tree", "random", 1, o) for o in (LearnOptions(max_rounds=2), workloads.OPTIONS))
+    assert not cut.converged and cut.rounds == 2 and (whole.converged or whole.rounds == 50) and whole.rounds > 2
