@@ -96,16 +96,16 @@ def local_cost(cost: PiecewiseCost, grouping: str):
     return price
 
 
-def piecewise_summary(timeline: Timeline, segmentation: str = "greedy", grouping: str = "greedy", cost: PiecewiseCost | None = None, most_dp: int = 5_000, most_heap: int = 4_000) -> PiecewiseResult:
+def piecewise_summary(timeline: Timeline, segmentation: str = "greedy", grouping: str = "greedy", cost: PiecewiseCost | None = None, most_dp: int = 5_000) -> PiecewiseResult:
     """Cut the timeline so that the sum of local descriptions is least: greedily, or exactly by dynamic programming.
 
-    Blocks of ticks first merge on their own down to at most ``most_heap`` / blocks pieces, where any merge there lowers
-    the total; the rest is one heap. ``dp`` is for timelines of up to ``most_dp`` ticks.
+    Blocks of ticks first merge on their own at the same price, as long as a merge lowers the total; what is left, however
+    much, is one heap. ``dp`` is for timelines of up to ``most_dp`` ticks.
     """
     if isinstance(timeline, LocalLog):
-        ticks, blocks = len(timeline.present), 1
+        ticks = len(timeline.present)
     else:
-        ticks, blocks = timeline.ticks.agg(F.count("*"), F.countDistinct("seq_id", "block")).first()
+        ticks = timeline.ticks.count()
     cost = cost or PiecewiseCost(ticks, timeline.m)
     price = local_cost(cost, grouping)
     if segmentation == "dp":
@@ -113,8 +113,8 @@ def piecewise_summary(timeline: Timeline, segmentation: str = "greedy", grouping
             raise ValueError("too many ticks for dynamic programming")
         return _dp(collect_segments(timeline), price, grouping, cost)
 
-    def down(s: Segments) -> Segments:  # plain event bits are a lower bound of what a merge costs, and fast
-        return heap_merge(s, max(1, most_heap // max(1, blocks)))
+    def down(s: Segments) -> Segments:
+        return heap_merge(s, 1, price, stop_at_gain=True)
 
     found = heap_merge(collect_segments(timeline, down), 1, price, stop_at_gain=True)
     return _result(found, price, grouping, cost)

@@ -178,3 +178,11 @@ def test_registered_queries_learn_to_the_end():
     log = LocalLog(present, [f"e{j}" for j in range(12)])
     cut, whole = (summarize(log, 6, "tree", "random", 1, o) for o in (LearnOptions(max_rounds=2), workloads.OPTIONS))
     assert not cut.converged and cut.rounds == 2 and (whole.converged or whole.rounds == 50) and whole.rounds > 2
+
+
+def test_piecewise_keeps_more_segments_than_any_quota():
+    present = np.zeros((2 * 4100 * 12, 1), np.uint8)
+    present.reshape(4100, 24)[:, 12:] = 1  # 8,200 stretches, alternately without and with the event
+    cost = baselines.PiecewiseCost(len(present), 1, boundary=False, ordering=False, per_group=0.0)
+    found = baselines.piecewise_summary(LocalLog(present, ["a"]), cost=cost)
+    assert found.n_segments == 8200 and found.total == 0
