@@ -17,10 +17,12 @@ _written: list[tuple[SparkSession, str]] = []
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir``, or a temporary one where it is unset (tests)."""
+    """The folder all executors share: ``spark.checkpoint.dir``; a temporary one only where executors are threads of the driver."""
     folder = spark.conf.get("spark.checkpoint.dir", None)
     if folder:
         return folder.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
     if not getattr(shared_folder, "own", None):
         shared_folder.own = "file://" + tempfile.mkdtemp(prefix="eventstates-shared-")
     return shared_folder.own
@@ -60,6 +62,15 @@ def drop_kept(df: DataFrame) -> None:
         _remove(*entry)
 
 
+def free_name(df: DataFrame, name: str) -> str:
+    """``name`` with as many underscores before it as no column of ``df`` has; Spark's names ignore case."""
+    taken = {c.lower() for c in df.columns}
+    name = "_" + name
+    while name.lower() in taken:
+        name = "_" + name
+    return name
+
+
 def whole_text(text: Column | str) -> Column:
     """Null texts count as empty ones."""
     return F.coalesce(F.col(text) if isinstance(text, str) else text, F.lit(""))

@@ -1,6 +1,7 @@
 """Nulls, empty and long texts, ties, repeated rows, empty tables and clashing names, for every operator."""
 
 import hashlib
+import random
 import re
 from collections import Counter
 
@@ -9,6 +10,7 @@ import pytest
 
 from eventstates.llm import bpe, licenses, media_audio, mixing, ngram_join, pii, quality_rules, quality_trees, revisits, substring_dedup
 from eventstates.llm.common import whole_text
+from eventstates.llm.components import connected_components
 
 LONG = " ".join(f"w{k % 977}x{k}" for k in range(30_000))
 ODD = [None, "", "   \n\t", "one", "a b c d", LONG, "x" * 50_000, "same words here " * 40, "same words here " * 40, "ünï ço∂é 😀 \x00 text\x1c here", "<|endoftext|>"]
@@ -138,10 +140,57 @@ def test_large_blocks_are_compared_by_bounded_tiles(two_sided):
     assert all(np.array_equal(a, b) for a, b in zip(want, tiled, strict=True)) and got[1].sum() > want[1].sum() > 0
 
 
-def test_prefix_is_shortened_to_the_target():
-    depths = [ngram_join.prefix_depth(0.8, 20, 6, r) for r in (0.5, 0.99, 0.9999)]
-    assert depths == sorted(depths, reverse=True) and depths[-1] == 4
-    assert 1 - (1 - 0.8 ** depths[-1]) ** 20 >= 0.9999
+def test_climbing_ends_at_the_target():
+    levels = [ngram_join.lowest_level(0.8, 20, 6, r) for r in (0.5, 0.99, 0.9999)]
+    assert levels == sorted(levels, reverse=True) and levels[-1] == 4
+    assert 1 - (1 - 0.8 ** levels[-1]) ** 20 >= 0.9999
+    near, far = ({e: 1e6} for e in (118, 96))
+    assert ngram_join.estimated_recall(near, 6, 0.8, 20, 6) > 0.9999 > ngram_join.estimated_recall(far, 6, 0.8, 20, 6)
+    assert ngram_join.estimated_recall({118: 3.0}, 6, 0.8, 20, 6) < 0.9999  # three pairs prove little
+    assert ngram_join.estimated_recall({}, 4, 0.8, 20, 6) == 0
+
+
+def signed(spark, texts):
+    rows = spark.createDataFrame(list(enumerate(texts)), "tid long, text string").repartition(4)
+    return ngram_join._signed(rows, 5, 20, 6).select("tid", "signature").persist()
+
+
+def test_near_copies_end_the_climb_early(spark):
+    rng = random.Random(3)
+    texts = []
+    for _ in range(400):
+        words = [f"w{rng.randrange(10**6)}" for _ in range(300)]
+        texts += [" ".join(words), " ".join([*words[:-1], "end"])]
+    climbed = ngram_join.climb_forest(signed(spark, texts), 0.8, 20, 6, 0.9999)
+    assert climbed.level > 4 and climbed.recall >= 0.9999
+    assert {tuple(sorted(r)) for r in climbed.links.collect()} == {(2 * k, 2 * k + 1) for k in range(400)}
+
+
+def test_texts_that_share_a_passage_stay_apart(spark):
+    rng = random.Random(4)
+    passage = " ".join(f"p{k}" for k in range(40))
+    texts = [" ".join([*(f"w{rng.randrange(10**6)}" for _ in range(33)), passage, *(f"w{rng.randrange(10**6)}" for _ in range(33))]) for _ in range(1500)]
+    climbed = ngram_join.climb_forest(signed(spark, texts), 0.8, 20, 6, 0.9999)
+    assert climbed.level == 4 and climbed.links.count() == 0
+
+
+def test_large_nodes_are_linked_through_leaders(spark):
+    rng = random.Random(5)
+    texts = []
+    for k in range(300):
+        words = [f"b{j}" for j in range(200)]
+        for _ in range(rng.randrange(1, 4)):
+            words[rng.randrange(200)] = f"x{rng.randrange(10**6)}"
+        texts.append(" ".join(words))
+    links = ngram_join.climb_forest(signed(spark, texts), 0.8, 20, 6, 0.9999, piece=16).links
+    assert connected_components(links).filter("root = 0").count() == 300
+
+
+def test_pairs_within_groups():
+    sizes = np.array([1, 4, 0, 3, 2])
+    got = [(int(i), int(j)) for a, b in ngram_join.pairs_within(sizes, 3) for i, j in zip(a, b, strict=True)]
+    starts = np.cumsum(np.r_[0, sizes])
+    assert sorted(got) == sorted((i, j) for a, b in zip(starts, starts[1:]) for i in range(a, b) for j in range(i + 1, b))
 
 
 @pytest.mark.parametrize("bits", [16, 6 + 3])
