@@ -46,6 +46,8 @@ NEAR = 0.6
 PIECE, LEADER, FAR = 512, 0.7, 0.4
 #: Texts of a chunk, most texts and most bytes of text of a chunk in very large clusters, and owners of a rare shingle.
 CHUNK, MOST_CHUNK, CHUNK_BYTES, RARE = 1024, 8192, 32 << 20, 16
+#: Most large nodes that are broadcast.
+MOST_BROADCAST = 200_000
 _FACTORS = np.random.Generator(np.random.Philox(77)).integers(0, 2**63, TREES * DEPTH * 4, np.uint64) * np.uint64(2) + np.uint64(1)
 
 
@@ -205,7 +207,9 @@ def node_links(members: DataFrame, texts: DataFrame, level: int, trees: int, dep
     A pair counts at the level of its deepest common prefix in all trees, in equal parts in each of the trees that
     share it so deep, hence once; pairs that agree deeper were compared at an earlier level.
     """
-    large = members.groupBy("node").agg(F.count("*").alias("_n")).filter(F.col("_n") > piece)
+    large = keep(members.groupBy("node").agg(F.count("*").alias("_n")).filter(F.col("_n") > piece), "large-nodes")
+    if large.count() <= MOST_BROADCAST:  # keys of some ten bytes; beyond, the join is left to Spark, which splits hot nodes
+        large = F.broadcast(large)
     cut = members.join(large, "node", "left").withColumn("pieces", F.coalesce(F.ceil(F.col("_n") / piece), F.lit(1)).cast("int"))
     cut = cut.withColumn("piece", F.pmod(F.xxhash64("tid"), F.col("pieces")).cast("int"))
     dealt = cut.join(texts.select("tid", "signature"), "tid").select("node", "piece", "pieces", "child", "tid", "signature")
@@ -460,7 +464,8 @@ BLOCK_LINKS = "tid long, n_links long, n_text_links long, root long"
 def verified_links(docs: DataFrame, members: DataFrame, width: int, threshold: float) -> DataFrame:
     """Texts of (key, first_id, tid, copies, cluster, chunk, chunks) -> one row per text and block it is in."""
     docs = docs.select("doc_id", "key", "text")
-    own = docs.join(members, (docs["key"] == members["key"]) & docs["doc_id"].eqNullSafe(members["first_id"])).select("text", "tid", "copies", "cluster", "chunk", "chunks")
+    # texts are dealt by key at every size: a plan that broadcasts members while they are few says nothing about large inputs
+    own = docs.join(members.hint("merge"), (docs["key"] == members["key"]) & docs["doc_id"].eqNullSafe(members["first_id"])).select("text", "tid", "copies", "cluster", "chunk", "chunks")
 
     def start():
         def kernel(texts: list[str]) -> Iterator[tuple[tuple, int]]:
