@@ -1,25 +1,28 @@
 """Short-circuit cascade of quality rules, in DataFrame functions only.
 
-Every rule is a rejection test over a few measures of the whole text. On a sample the cascade
-estimates what each rule costs and how much it rejects, then evaluates the rules by rejection per
-cost: a text that one rule has rejected never reaches the measures of the later ones. The order
-changes the work, never the verdict, which is the conjunction of all rules.
-
-Edge cases: a null text counts as empty and has no words, so the base rule rejects it; repeated
-rows are judged alike; an empty table gives no rows; other columns pass
-through, except that one with the name of an added column is replaced.
+Every rule is a rejection test over a few measures of the whole text. On a sample the cascade estimates
+what each rule costs and how much it rejects of what the rules before it leave, then evaluates the rules
+by rejection per cost: a text that one rule has rejected never reaches the measures of the later ones.
+The order changes the work, never the verdict, which is the conjunction of all rules. Costs are fixed
+units per character, word and line, so reruns on the same rows choose the same order.
+
+Edge cases: a null text counts as empty and has no words, so the base rule rejects it; very long texts are
+measured whole; repeated rows are judged alike; ties of rejection per cost fall to the cheaper rule, then to
+the one given first; an empty table gives no rows and keeps the given order; other columns pass through,
+except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations
 
-import time
-from collections.abc import Callable
+from collections.abc import Callable, Sequence
 from dataclasses import dataclass
+from math import ceil
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from .common import WHITE, WORD_GAP, bound, read, whole_text
+from .common import WHITE, WORD_GAP, bound, free_name, read, whole_text
 
 WINDOW = 8
 SYMBOLS = "#*$%&|<>"
@@ -35,14 +38,23 @@ def word_chars(text: Column) -> Column:
     return F.length(F.translate(text, WHITE, "")).cast("long")
 
 
-def symbol_count(text: Column) -> Column:
-    return (F.length(text) - F.length(F.translate(text, SYMBOLS, ""))).cast("long")
+def lines_of(text: Column) -> Column:
+    """Lines with a word."""
+    return F.filter(F.split(text, "\n"), lambda x: F.trim(F.translate(x, "\t\x0b\f\r", "")) != "")
 
 
 def duplicate_lines(text: Column) -> Column:
     """Lines with a word that equal an earlier line of the text."""
-    lines = F.filter(F.split(text, "\n"), lambda x: F.trim(F.translate(x, "\t\x0b\f\r", "")) != "")
-    return bound(lines, lambda x: (F.size(x) - F.size(F.array_distinct(x))).cast("long"))
+    return bound(lines_of(text), lambda x: (F.size(x) - F.size(F.array_distinct(x))).cast("long"))
+
+
+def matched_chars(others: str) -> Callable[[Column], Column]:
+    """Characters left when those of the pattern are taken out."""
+    return lambda text: F.length(F.regexp_replace(text, others, "")).cast("long")
+
+
+def listed_chars(chars: str) -> Callable[[Column], Column]:
+    return lambda text: (F.length(text) - F.length(F.translate(text, chars, ""))).cast("long")
 
 
 def repeated_words(text: Column, window: int = WINDOW) -> Column:
@@ -102,14 +114,33 @@ def repeated_words(text: Column, window: int = WINDOW) -> Column:
     return found.cast("long")
 
 
-#: name -> measure of a text column
-MEASURES: dict[str, Callable[[Column], Column]] = {
-    "n_words": word_count,
-    "word_chars": word_chars,
-    "n_symbols": symbol_count,
-    "n_dup_lines": duplicate_lines,
-    "n_repeat_words": repeated_words,
+@dataclass(frozen=True)
+class Measure:
+    """A whole number taken from a text, with its work in units per character, word and line."""
+
+    of: Callable[[Column], Column]
+    per_char: float
+    per_word: float = 0.0
+    per_line: float = 0.0
+
+    def work(self, chars: float, words: float, lines: float) -> float:
+        return self.per_char * chars + self.per_word * words + self.per_line * lines
+
+
+#: Measures by name, those of the base rules first. One unit is about a nanosecond on one core.
+MEASURES: dict[str, Measure] = {
+    "n_words": Measure(word_count, 4, 30),
+    "word_chars": Measure(word_chars, 12),
+    "n_symbols": Measure(listed_chars(SYMBOLS), 12),
+    "n_dup_lines": Measure(duplicate_lines, 4, 0, 300),
+    "n_repeat_words": Measure(repeated_words, 4, 1500),
+    "n_lines": Measure(lambda text: F.size(lines_of(text)).cast("long"), 4, 0, 150),
+    "n_letters": Measure(matched_chars(r"[^\p{L}]+"), 10, 60),
+    "n_capitals": Measure(matched_chars(r"[^\p{Lu}]+"), 10, 20),
+    "n_shouts": Measure(listed_chars("!?"), 12),
+    "n_digits": Measure(listed_chars("0123456789"), 12),
 }
+BASE_MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
 @dataclass(frozen=True)
@@ -119,21 +150,41 @@ class Rule:
     name: str
     rejects: Callable[[Callable[[str], Column]], Column]
 
+    def measures(self) -> list[str]:
+        asked: dict[str, None] = {}
+
+        def note(name: str) -> Column:
+            asked[name] = None
+            return F.lit(0)
+
+        self.rejects(note)
+        return list(asked)
+
 
 #: The first two are the base rules; the others are the method's own. Whole numbers only, so every engine agrees.
 RULES = (
     Rule("too_few_words", lambda m: m("n_words") < MIN_WORDS),
     Rule("repeated_windows", lambda m: 100 * m("n_repeat_words") > MAX_REPEAT_PERCENT * m("n_words")),
     Rule("symbols", lambda m: 10 * m("n_symbols") > 3 * m("n_words")),
-    Rule("duplicate_lines", lambda m: 10 * m("n_dup_lines") > 5 * m("n_words")),
-    Rule("short_words", lambda m: m("word_chars") < 2 * m("n_words")),
-    Rule("long_words", lambda m: m("word_chars") > 40 * m("n_words")),
+    Rule("shouts", lambda m: 10 * m("n_shouts") > 3 * m("n_words")),
+    Rule("capitals", lambda m: 2 * m("n_capitals") > m("n_letters")),
+    Rule("digits", lambda m: 2 * m("n_digits") > m("word_chars")),
+    Rule("duplicate_lines", lambda m: 2 * m("n_dup_lines") > m("n_lines")),
 )
 BASE_RULES = ("too_few_words", "repeated_windows")
 
 
+@dataclass(frozen=True)
+class Profile:
+    """Sampled rows by the set of rules that reject them: rows, characters, words and lines of each set."""
+
+    rows: dict[frozenset[str], tuple[int, int, int, int]]
+
+
 @dataclass(frozen=True)
 class RuleEstimate:
+    """Work per text and share of texts rejected, of the texts that the rules before it leave."""
+
     name: str
     cost: float
     selectivity: float
@@ -143,49 +194,61 @@ class RuleEstimate:
         return self.selectivity / max(self.cost, 1e-9)
 
 
-def estimate_rules(df: DataFrame, rules=RULES, text: str = "text", sample_rows: int = 2000, seed: int = 17) -> list[RuleEstimate]:
-    """Seconds and rejected share of each rule over a bounded sample; only the order of work depends on it.
+def profile_rules(df: DataFrame, rules: Sequence[Rule] = RULES, text: str = "text", sample_rows: int = 20_000) -> Profile:
+    """Judge some ``sample_rows`` rows of the whole table by all rules, in one pass that moves counts only.
 
-    The sample is at most ``sample_rows`` rows, taken from the first blocks of the table and kept in memory for
-    the timing runs. Each rule is timed alone, against a run that only reads the texts.
+    A row is in the sample by a hash of its columns, at a rate that follows from the number of rows.
     """
-    sample = df.select(whole_text(text).alias("_text")).limit(sample_rows).repartition(1).persist()
-    try:
-        rows = sample.count()
-        if not rows:
-            return [RuleEstimate(r.name, 1.0, 0.0) for r in rules]
-
-        def timed(column: Column) -> tuple[float, int]:
-            began = time.perf_counter()
-            hits = sample.agg(F.sum(F.when(column, 1).otherwise(0))).first()[0]
-            return time.perf_counter() - began, hits or 0
-
-        idle, _ = timed(F.length("_text") < 0)
-        out = []
-        for rule in rules:
-            took, hits = timed(rule.rejects(lambda name: MEASURES[name](F.col("_text"))))
-            out.append(RuleEstimate(rule.name, max(took - idle, 1e-4) / rows, hits / rows))
-        return out
-    finally:
-        sample.unpersist()
-
-
-def cascade_order(estimates: list[RuleEstimate], rules=RULES) -> list[Rule]:
-    """By rejection per cost, ties by cost, then by the given order."""
-    place = {e.name: (-e.benefit, e.cost, k) for k, e in enumerate(estimates)}
-    return sorted(rules, key=lambda r: place[r.name])
-
-
-def quality_cascade(df: DataFrame, rules=RULES, text: str = "text", order: list[Rule] | None = None, measures: tuple[str, ...] = (), prefix: str = "") -> DataFrame:
-    """``df`` with ``rejected_by`` (name of the first rule that rejects, null where none does) and the asked measures.
+    every = max(1, ceil(df.count() / sample_rows))
+    hashed = [f.name for f in df.schema.fields if not _has_map(f.dataType)]
+    drawn = df.filter(F.pmod(F.xxhash64(*hashed), F.lit(every)) == 0).select(whole_text(text).alias("t"))
+    taken = {name: MEASURES[name].of(F.col("t")) for name in dict.fromkeys(m for r in rules for m in r.measures())}
+    size = {"c": F.length("t"), "w": word_count(F.col("t")), "l": F.size(F.split("t", "\n"))}
+    wide = drawn.select(*[c.cast("long").alias(n) for n, c in size.items()], *[c.alias(f"m_{n}") for n, c in taken.items()])
+    hits = F.concat(*[F.when(r.rejects(lambda n: F.col(f"m_{n}")), "1").otherwise("0") for r in rules]) if rules else F.lit("")
+    rows = wide.groupBy(hits.alias("hits")).agg(F.count("*").alias("n"), F.sum("c").alias("c"), F.sum("w").alias("w"), F.sum("l").alias("l")).collect()
+    return Profile({frozenset(rule.name for rule, hit in zip(rules, r["hits"], strict=True) if hit == "1"): (r["n"], r["c"], r["w"], r["l"]) for r in rows})
+
+
+def _has_map(kind: T.DataType) -> bool:
+    if isinstance(kind, T.StructType):
+        return any(_has_map(f.dataType) for f in kind.fields)
+    if isinstance(kind, T.ArrayType):
+        return _has_map(kind.elementType)
+    return isinstance(kind, (T.MapType, T.VariantType))
+
+
+def order_rules(profile: Profile, rules: Sequence[Rule] = RULES, free: Sequence[str] = ()) -> list[tuple[Rule, RuleEstimate]]:
+    """Rule after rule, the one that rejects most of what is left per unit of work; measures taken before cost nothing."""
+    left, have, out = dict(profile.rows), set(free), []
+    waiting = list(rules)
+    while waiting:
+        totals = [sum(x) for x in zip(*left.values(), strict=True)] or [0, 0, 0, 0]
+        rows = max(1, totals[0])
+        estimates = []
+        for rule in waiting:
+            new = [m for m in rule.measures() if m not in have]
+            cost = sum(MEASURES[m].work(*(x / rows for x in totals[1:])) for m in new)
+            estimates.append(RuleEstimate(rule.name, cost, sum(x[0] for hits, x in left.items() if rule.name in hits) / rows))
+        k = min(range(len(waiting)), key=lambda i: (-estimates[i].benefit, estimates[i].cost, i))
+        rule = waiting.pop(k)
+        out.append((rule, estimates[k]))
+        have.update(rule.measures())
+        left = {hits: x for hits, x in left.items() if rule.name not in hits}
+    return out
+
+
+def quality_cascade(
+    df: DataFrame, rules: Sequence[Rule] = RULES, text: str = "text", order: Sequence[Rule] | None = None, measures: Sequence[str] = (), added: str = "rejected_by"
+) -> DataFrame:
+    """``df`` with the column ``added`` (name of the first rule that rejects, null where none does) and the asked measures.
 
     Measures that are asked for are computed for each row and shared with the rules; all others only run where
     no earlier rule of the cascade has rejected the text.
     """
-    order = order or cascade_order(estimate_rules(df, rules, text), rules)
-    wide = df.withColumns({f"{prefix}{name}": MEASURES[name](whole_text(text)) for name in measures})
-    have = {name: F.col(f"{prefix}{name}") for name in measures}
-    return wide.withColumn(f"{prefix}rejected_by", _verdict(order, whole_text(text), have))
+    order = order or [rule for rule, _ in order_rules(profile_rules(df, rules, text), rules, measures)]
+    wide = df.withColumns({name: MEASURES[name].of(whole_text(text)) for name in measures}) if measures else df
+    return wide.withColumn(added, _verdict(list(order), whole_text(text), {name: F.col(name) for name in measures}))
 
 
 def _verdict(order: list[Rule], text: Column, have: dict[str, Column]) -> Column:
@@ -193,24 +256,29 @@ def _verdict(order: list[Rule], text: Column, have: dict[str, Column]) -> Column
     if not order:
         return F.lit(None).cast("string")
     rule, rest = order[0], order[1:]
-    needed: dict[str, Column] = {}
-    rule.rejects(lambda name: needed.setdefault(name, F.lit(0)))
-    missing = [name for name in needed if name not in have]
+    missing = [name for name in rule.measures() if name not in have]
 
     def judged(known: dict[str, Column]) -> Column:
         return F.when(rule.rejects(known.__getitem__), F.lit(rule.name)).otherwise(_verdict(rest, text, known))
 
     if not missing:
         return judged(have)
-    taken = F.struct(*[MEASURES[name](text).alias(name) for name in missing])
+    taken = F.struct(*[MEASURES[name].of(text).alias(name) for name in missing])
     return bound(taken, lambda s: judged(have | {name: s[name] for name in missing}))
 
 
+def accepted(df: DataFrame, rules: Sequence[Rule] = RULES, text: str = "text") -> DataFrame:
+    """The rows of ``df`` that no rule rejects, with the columns they had."""
+    mine = free_name(df, "rejected_by")
+    return quality_cascade(df, rules, text, added=mine).filter(F.col(mine).isNull()).drop(mine)
+
+
 def op5_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The base measures are asked for every row; the others are taken only where the base rules and ``symbols`` let a text pass."""
     docs = read(spark, sf_dir, "documents").select("doc_id", "text")
-    judged = quality_cascade(docs, measures=tuple(MEASURES))
+    judged = quality_cascade(docs, measures=BASE_MEASURES)
     base = [r.rejects(F.col) for r in RULES if r.name in BASE_RULES]
-    return judged.select("doc_id", *MEASURES, (base[0] | base[1]).alias("base_failed"), F.col("rejected_by").isNull().alias("kept"))
+    return judged.select("doc_id", *BASE_MEASURES, (base[0] | base[1]).alias("base_failed"), F.col("rejected_by").isNull().alias("kept"))
 
 
 OP5_SQL = r"""
@@ -234,12 +302,14 @@ WITH d AS (
   SELECT doc_id, CAST(len(ws) AS BIGINT) AS n_words,
          CAST(length(regexp_replace(text, '[\x20\x09-\x0D]+', '', 'g')) AS BIGINT) AS word_chars,
          CAST(length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) AS BIGINT) AS n_symbols,
-         CAST(len(ls) - len(list_distinct(ls)) AS BIGINT) AS n_dup_lines,
+         CAST(len(ls) - len(list_distinct(ls)) AS BIGINT) AS n_dup_lines, len(ls) AS n_lines,
+         length(regexp_replace(text, '[^\p{L}]+', '', 'g')) AS n_letters, length(regexp_replace(text, '[^\p{Lu}]+', '', 'g')) AS n_capitals,
+         length(regexp_replace(text, '[^!?]+', '', 'g')) AS n_shouts, length(regexp_replace(text, '[^0-9]+', '', 'g')) AS n_digits,
          CAST(coalesce(n.n, 0) AS BIGINT) AS n_repeat_words
   FROM w LEFT JOIN n USING (rid)
 )
-SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed,
-       NOT (n_words < 20 OR 100 * n_repeat_words > 30 * n_words OR 10 * n_symbols > 3 * n_words
-            OR 10 * n_dup_lines > 5 * n_words OR word_chars < 2 * n_words OR word_chars > 40 * n_words) AS kept
+SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed,
+       NOT (n_words < 20 OR 100 * n_repeat_words > 30 * n_words OR 10 * n_symbols > 3 * n_words OR 10 * n_shouts > 3 * n_words
+            OR 2 * n_capitals > n_letters OR 2 * n_digits > word_chars OR 2 * n_dup_lines > n_lines) AS kept
 FROM m
 """
