@@ -5,9 +5,10 @@ look-alike and wide characters, invisible ones, spelled digits, and written-out
 character remembers the source characters it came from, so that what is detected in the normalised text
 is reported, and redacted, at its place in the source. All scans are linear in the length of the text.
 
-Edge cases: null and empty texts have no spans; repeated rows get equal results; an empty table gives no
-rows; other columns pass
-through, except that one with the name of an added column is replaced.
+Edge cases: null and empty texts have no spans; very long texts, runs of blanks included, are scanned in
+time that grows with their length; spans are listed by kind, start and end, so ties fall the same way in
+every run; repeated rows get equal results; an empty table gives no rows; other columns pass through, except
+that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations
@@ -71,17 +72,27 @@ def detect(text: str) -> list[tuple[int, int, int]]:
     return out
 
 
-#: Letters of other alphabets that look like a Latin one.
-LOOKALIKE = dict(
-    zip(
-        "аеорсухіјѕԁԛԝһкмтвнАВЕКМНОРСТХУІЈЅΑΒΕΖΗΙΚΜΝΟΡΤΥΧοανιρυκτ",
-        "aeopcyxijsdqwhkmtbhABEKMHOPCTXYIJSABEZHIKMNOPTYXoavipukt",
-        strict=True,
-    )
-)
-INVISIBLE = "­​‌‍⁠﻿"
-#: Dashes, dots, at and plus signs that stand for the plain ones.
-SIGNS = {"‐": "-", "‑": "-", "‒": "-", "–": "-", "—": "-", "−": "-", "․": ".", "。": ".", "．": ".", "﹒": ".", "﹫": "@", "＠": "@", "＋": "+", " ": " ", " ": " ", " ": " "}
+#: Letters of other alphabets, and marked or turned Latin ones, that look like a plain Latin letter.
+LOOKALIKE = {
+    c: plain
+    for plain, alike in {
+        "a": "аαɑ", "b": "ƅЬ", "c": "сϲᴄ", "d": "ԁɗ", "e": "еҽ", "f": "ſғ", "g": "ɡց", "h": "һհ", "i": "іιıɩ", "j": "јϳ", "k": "кκᴋ", "l": "ⅼӏǀ", "m": "мᴍ", "n": "ոпη",
+        "o": "оοօσ", "p": "рρ", "q": "ԛգ", "r": "гᴦ", "s": "ѕꜱ", "t": "тτ", "u": "υսᴜ", "v": "νѵᴠ", "w": "ԝѡᴡ", "x": "хχ", "y": "уүγ", "z": "ᴢ",
+        "A": "АΑᎪ", "B": "ВΒᏴ", "C": "СϹᏟ", "D": "Ꭰ", "E": "ЕΕᎬ", "F": "Ϝ", "G": "ԌᏀ", "H": "НΗᎻ", "I": "ІΙ", "J": "ЈᎫ", "K": "КΚᏦ", "L": "Ꮮ", "M": "МΜᎷ", "N": "Ν", "O": "ОΟՕ",
+        "P": "РΡᏢ", "Q": "Ԛ", "R": "Ꭱ", "S": "ЅᏚ", "T": "ТΤᎢ", "U": "Ս", "V": "ѴᏙ", "W": "ԜᎳ", "X": "ХΧ", "Y": "ҮΥ", "Z": "ΖᏃ",
+    }.items()
+    for c in alike
+}
+INVISIBLE = "\u00ad\u034f\u061c\u200b\u200c\u200d\u200e\u200f\u2060\u2061\u2062\u2063\u2064\ufeff"
+#: Dashes, dots, at and plus signs and blanks that stand for the plain ones.
+SIGNS = {
+    c: plain
+    for plain, alike in {
+        "-": "\u2010\u2011\u2012\u2013\u2014\u2015\u2212\u2043\ufe58\ufe63", ".": "\u2024\u3002\uff0e\ufe52\uff61\u06d4\u0701", "@": "\ufe6b\uff20", "+": "\uff0b\ufe62\u2795",
+        " ": "\u00a0\u2002\u2003\u2004\u2005\u2006\u2007\u2008\u2009\u200a\u202f\u205f\u3000",
+    }.items()
+    for c in alike
+}
 DIGIT_WORDS = {w: str(k) for k, w in enumerate("zero one two three four five six seven eight nine".split())} | {"oh": "0"}
 _WORDS = "|".join(DIGIT_WORDS)
 WIDE = r"！-～\U0001d400-\U0001d7ff٠-٩۰-۹०-९⁰-ₜ①-⑳"
@@ -91,6 +102,7 @@ BRACKETED = re.compile(rf"\s?{OPEN}\s?(at|dot|@|\.)\s?{SHUT}\s?", re.I)
 # a name, the word at, a domain whose dots are written out (or plain ones after a written at)
 SPOKEN = re.compile(r"(?<![A-Za-z0-9._%+@-])[A-Za-z0-9._%+-]++(\s+at\s+)[A-Za-z0-9-]++(?:(?:\s+dot\s+|\.)[A-Za-z0-9-]++)+", re.I)
 SPOKEN_DOT = re.compile(r"\s+dot\s+", re.I)
+LONE_DOT = re.compile(r"dot(?<=\sdot)(?=\s)")
 HALF_SPOKEN = re.compile(r"(?<![A-Za-z0-9._%+@-])[A-Za-z0-9._%+-]++@[A-Za-z0-9-]++(?:(?:\s+dot\s+|\.)[A-Za-z0-9-]++)+", re.I)
 # a head of several figures stands close to what follows; a list of years or amounts before it does not join in
 SPELLED = re.compile(rf"\b(?:plus[\s-]+)?(?:{_WORDS}|[0-9]|[0-9]++(?=[\s-]|\.\S))(?:[\s,.-]{{1,2}}(?:{_WORDS}|dot|point|[0-9]+)\b){{3,}}", re.I)
@@ -98,7 +110,8 @@ SPELLED_PART = re.compile(rf"{_WORDS}|dot|point|plus|[0-9]+", re.I)
 #: Last labels of a spoken address; without one of them, "at this dot on the map" is prose.
 LAST_LABELS = set("com org net edu gov mil int info biz name io ai co app dev me tv eu uk us ca au de fr es it nl be ch at se no dk fi pl pt ru ua jp cn kr in br mx ar za nz ie".split())
 LAST_LABEL = re.compile(r"[A-Za-z0-9-]+$")
-SPELLED_PAIR = re.compile(rf"\b(?:{_WORDS})[\s,.-]{{1,2}}(?:{_WORDS}|dot|point|[0-9])|[0-9][\s,.-]{{1,2}}(?:{_WORDS}|point)\b")
+# two neighbours that each match of SPELLED with something to undo has: a written part beside any other
+SPELLED_PAIR = re.compile(rf"\bplus[\s-]+(?:{_WORDS}|[0-9])|\b(?:{_WORDS}|dot|point)[\s,.-]{{1,2}}(?:{_WORDS}|dot|point|[0-9])|[0-9][\s,.-]{{1,2}}(?:{_WORDS}|dot|point)\b")
 WRITTEN_DOT = re.compile("dot|point", re.I)
 #: A name that prose does not put before "at example.com": parts joined by a dot, plus or underscore, or letters with a number.
 NAME = re.compile(r"(?:[A-Za-z][A-Za-z0-9%-]*(?:[._+][A-Za-z0-9%-]+)*[._+][A-Za-z0-9%-]{2,}|[A-Za-z]{3,}[0-9]{2,})(?![A-Za-z0-9._%+-])")
@@ -109,17 +122,17 @@ HAS_DIGIT = re.compile("[0-9]")
 
 
 def may_be_disguised(text: str) -> bool:
-    """Cheap tests first: substring searches rule most texts out before a pattern runs."""
+    """Whether a transducer may have something to undo. Each test is one that whatever the transducer changes passes as well."""
     if not text.isascii() and FOLDABLE.search(text):
         return True
     low = text.lower()
-    if "dot" in low and SPOKEN_DOT.search(low):
+    if "dot" in low and LONE_DOT.search(low):
         return True
     if any(c in low for c in "[({<") and BRACKETED.search(low):
         return True
     if AT_HOST.search(low):
         return True
-    return any(w in low for w in (*DIGIT_WORDS, "point")) and SPELLED_PAIR.search(low) is not None
+    return any(w in low for w in (*DIGIT_WORDS, "point", "dot", "plus")) and SPELLED_PAIR.search(low) is not None
 
 
 class Traced:
@@ -238,9 +251,9 @@ SPANS = T.ArrayType(
 )
 
 
-def personal_data(df: DataFrame, text: str = "text", redacted: bool = False) -> DataFrame:
-    """``df`` without its text, with ``spans`` (code points, end exclusive) and, if asked, the ``redacted`` text."""
-    added = T.StructType([T.StructField("spans", SPANS), *([T.StructField("redacted", T.StringType())] if redacted else [])])
+def personal_data(df: DataFrame, text: str = "text", redacted: bool = False, names: tuple[str, str] = ("spans", "redacted")) -> DataFrame:
+    """``df`` without its text, with spans (code points, end exclusive) and, if asked, the redacted text, in columns of the given names."""
+    added = T.StructType([T.StructField(names[0], SPANS), *([T.StructField(names[1], T.StringType())] if redacted else [])])
 
     def start() -> Callable[[list[str]], Iterable[tuple[tuple, int]]]:
         def kernel(texts: list[str]) -> Iterable[tuple[tuple, int]]:
