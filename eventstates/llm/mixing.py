@@ -6,14 +6,18 @@ source's target. All copies are range-sorted by that time and the mix takes them
 budget is spent, so at any point of the queue every source is served in proportion to its target.
 
 No window spans a whole source: running sums are taken inside slices of the shuffle order and then
-shifted by the totals of the slices before. The global order needs no sort of all copies either:
-word totals of narrow ranges of finish time tell in which one the budget ends, and only the copies
-of that range are put in order one by one.
-
-Edge cases: rows with a null order key queue by size after the others of their source in each round; null texts have size 0; a null source is a source of its own, the last one; documents of
-size 0 take 0 words; repeated rows are items of their own here, and in :func:`mixed_documents` rows that are
-equal in all columns are one item, taken together; an empty table gives no rows; other columns pass
-through, except that one with the name of an added column is replaced.
+shifted by the totals of the slices before. Rows that share one key, or have none, lie at one place of
+that order; where they are many, the place is cut into slices of its own by size. The global order needs
+no sort of all copies either: word totals of narrow ranges of finish time tell in which one the budget
+ends, and only the copies of that range are put in order one by one.
+
+Edge cases: rows with a null order key queue by size after the others of their source in each round, rows
+with one key by size; null texts have size 0; a null source is a source of its own, the last one; documents
+of size 0 take 0 words; very long texts count in full, and a document that the rest of the budget cannot
+hold is not taken; ties of finish time fall by source, key and round; repeated rows are items of their own
+here, and in :func:`mixed_documents` rows that are equal in all columns are one item, taken together; an
+empty table gives no rows; other columns pass through, except that one with the name of an added column is
+replaced.
 """
 
 from __future__ import annotations
@@ -23,7 +27,7 @@ from collections.abc import Sequence
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import keep, read, whole_text
+from .common import free_name, keep, read, whole_text
 from .quality_rules import word_count
 
 PRIME = 2147483647
@@ -69,7 +73,7 @@ def fair_queue(items: DataFrame, order_key: str, weights: Sequence[float] = WEIG
 
     ``slice_rows`` bounds the rows of one running sum; the number of slices follows the number of items.
     """
-    items = items.drop("source_size", "target", "sid", "most", "full_at", "level", "final", "copies")
+    items = items.drop("source_size", "target", "sid", "most", "full_at", "level", "final", "copies", "_rid")
     items = keep(items.withColumn("_rid", F.monotonically_increasing_id()), "mix-items")
     per_source = items.groupBy("source").agg(F.sum("size").alias("source_size"), F.count("*").alias("n_items"))
     targets = keep(source_targets(per_source, weights, share), "mix-targets")
@@ -82,13 +86,22 @@ def fair_queue(items: DataFrame, order_key: str, weights: Sequence[float] = WEIG
     served = items.join(targets.drop("n_items", "weight"), items["source"].eqNullSafe(targets["source"])).drop(targets["source"])
     line = served.select("_rid", "sid", "size", "target", F.col(order_key).cast("long").alias("_key"), F.explode(F.sequence(F.lit(1), F.lit(EPOCHS))).alias("epoch"))
     line = line.withColumn("_place", shuffle_key(F.col("_key"), F.col("epoch")))
-    # null keys come last, by size as in SQL; slices of equal sizes, where the order is free, are dealt out
-    parts = slices // 256
-    last = F.lit(slices) + F.col("size") * F.lit(parts) + F.pmod(F.xxhash64("_rid"), F.lit(parts))
-    line = line.withColumn("_slice", F.coalesce(F.floor(F.col("_place") * F.lit(slices) / F.lit(PRIME)), last))
-    cell = ["sid", "epoch", "_slice"]
+    # rows at one place of the order - a key with many rows, or null keys, which come last - are cut by key and size;
+    # among rows of equal key and size the order is free, so they are dealt out
+    line = line.withColumn("_bucket", F.coalesce(F.floor(F.col("_place") * F.lit(slices) / F.lit(PRIME)), F.lit(slices)))
+    crowds = items.groupBy(F.col(order_key).cast("long").alias("_key")).agg(F.count("*").alias("n")).filter((F.col("n") > slice_rows // 4) & F.col("_key").isNotNull())
+    crowds = crowds.select("_key", F.explode(F.sequence(F.lit(1), F.lit(EPOCHS))).alias("epoch")).withColumn("_place", shuffle_key(F.col("_key"), F.col("epoch")))
+    crowds = crowds.groupBy("epoch", F.floor(F.col("_place") * F.lit(slices) / F.lit(PRIME)).alias("_bucket")).agg(F.collect_set("_place").alias("_crowds"))
+    line = line.join(F.broadcast(keep(crowds, "mix-crowds")), ["epoch", "_bucket"], "left")  # at most eight places per slice_rows items
+    crowded = F.col("_place").isNull() | F.coalesce(F.array_contains("_crowds", F.col("_place")), F.lit(False))
+    own = {"_key": F.coalesce("_key", F.lit(0)), "size": F.col("size"), "_rid": F.pmod(F.xxhash64("_rid"), F.lit(slices))}
+    cut = {f"_cut{c}": F.when(crowded, x).otherwise(F.lit(0)).cast("long") for c, x in own.items()}
+    after = F.coalesce(F.size(F.filter("_crowds", lambda p: p < F.col("_place"))), F.lit(0))
+    line = line.withColumns({"_after": F.greatest(after, F.lit(0)), "_crowded": crowded.cast("int"), **cut}).drop("_crowds")
+    order = ["epoch", "_bucket", "_after", "_crowded", *cut]
+    cell = ["sid", *order]
     sums = line.groupBy(*cell).agg(F.sum("size").alias("_words"))
-    ahead = Window.partitionBy("sid").orderBy("epoch", "_slice").rowsBetween(Window.unboundedPreceding, -1)
+    ahead = Window.partitionBy("sid").orderBy(*order).rowsBetween(Window.unboundedPreceding, -1)
     offsets = sums.select(*cell, F.coalesce(F.sum("_words").over(ahead), F.lit(0)).alias("_ahead"))
     inside = Window.partitionBy(*cell).orderBy("_place", "_key", "size", "_rid").rowsBetween(Window.unboundedPreceding, 0)
     line = line.withColumn("_upto", F.sum("size").over(inside)).join(offsets, cell)
@@ -114,12 +127,13 @@ def fair_queue(items: DataFrame, order_key: str, weights: Sequence[float] = WEIG
 def mixed_documents(df: DataFrame, key: str = "doc_id", text: str = "text", source: str = "source", weights: Sequence[float] = WEIGHTS, share: float = 1.5) -> DataFrame:
     """The rows of ``df``, each as often as the mix takes it. Rows are told apart by 128 bits of all their columns."""
     columns = df.columns
-    keyed = df.withColumns({"__k1": F.xxhash64(*columns), "__k2": F.xxhash64(F.lit(1), *reversed(columns))})
-    items = keyed.groupBy("__k1", "__k2").agg(
+    k1, k2, copies = (free_name(df, n) for n in ("k1", "k2", "copies"))
+    keyed = df.withColumns({k1: F.xxhash64(*columns), k2: F.xxhash64(F.lit(1), *reversed(columns))})
+    items = keyed.groupBy(F.col(k1).alias("k1"), F.col(k2).alias("k2")).agg(
         F.first(key).alias("_order"), F.first(source).alias("source"), F.sum(word_count(whole_text(text))).alias("size")
     )
-    taken = fair_queue(items, "_order", weights, share).filter(F.col("copies") > 0).select("__k1", "__k2", F.col("copies").cast("int").alias("__copies"))
-    return keyed.join(taken, ["__k1", "__k2"]).select(*columns, F.explode(F.sequence(F.lit(1), "__copies")).alias("__copy")).drop("__copy")
+    taken = fair_queue(items, "_order", weights, share).filter(F.col("copies") > 0).select(F.col("k1").alias(k1), F.col("k2").alias(k2), F.col("copies").cast("int").alias(copies))
+    return keyed.join(taken, [k1, k2]).select(*columns, F.explode(F.sequence(F.lit(1), copies)).alias(copies)).drop(copies)
 
 
 def op7_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
