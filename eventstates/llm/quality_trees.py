@@ -9,7 +9,9 @@ else runs over all rows. Labels, language, source and ids are no inputs of a sco
 
 Edge cases: null and empty texts have all statistics 0 and get a score like any other; without usable
 labels, or with labels of one kind only, the score is the smoothed share of good labels; conflicting
-labels of one id count by their mean; repeated rows get equal scores; an empty table gives no rows.
+labels of one id count by their mean; very long texts are measured whole; ties between splits of equal gain
+fall to the statistic and the bin that come first; repeated rows get equal scores; an empty table gives no
+rows; other columns pass through, except that one with the name of an added column is replaced.
 """
 
 from __future__ import annotations

@@ -10,9 +10,10 @@ Second pass: windows whose cells all count two or more are grouped exactly, by 1
 comes back to the documents are the few of them that occur once after all; everything else that the
 sketch marked is repeated. The last pass removes the words under repeated windows.
 
-Edge cases: null and empty texts and texts shorter than a window keep all words; repeated rows remove each
-other's windows; an empty table gives no rows; other columns pass
-through, except that one with the name of an added column is replaced.
+Edge cases: null and empty texts and texts shorter than a window keep all words; very long texts are judged
+whole, in slices that hold one of them at a time; repeated rows remove each other's windows, and no copy is
+preferred, so there are no ties; an empty table gives no rows; other columns pass through, except that one
+with the name of an added column is replaced.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .arrow_rows import map_texts, text_slices
-from .common import keep, read, whole_text
+from .common import free_name, keep, read, whole_text
 from .text_hash import hash_words, long_windows, windows
 
 WINDOW, ANCHOR = 35, 8
@@ -189,15 +190,16 @@ def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anch
     if bits is None:
         bits = sketch_bits(docs.agg(F.sum(F.octet_length(text))).first()[0] or 0)
     sketch = spark.sparkContext.broadcast(build_sketch(docs.select(F.col(text).alias("text")), bits, window, anchor))
-    keyed = docs.withColumns({"__k": F.xxhash64(text), "__check": F.hash(text)})
-    singles = keep(single_windows(keyed.select(F.col(text).alias("text"), F.col("__k").alias("k"), F.col("__check").alias("check")), sketch, window, anchor), "singles")
-    singles = singles.select(F.col("k").alias("__k"), F.col("check").alias("__check"), F.col("singles").alias("__singles"))
-    joined = keyed.join(singles, ["__k", "__check"], "left").drop("__k", "__check")
+    k, check, once = (free_name(docs, n) for n in ("k", "check", "singles"))
+    keyed = docs.withColumns({k: F.xxhash64(text), check: F.hash(text)})
+    singles = keep(single_windows(keyed.select(F.col(text).alias("text"), F.col(k).alias("k"), F.col(check).alias("check")), sketch, window, anchor), "singles")
+    singles = singles.select(F.col("k").alias(k), F.col("check").alias(check), F.col("singles").alias(once))
+    joined = keyed.join(singles, [k, check], "left").drop(k, check)
 
     def start() -> Callable[..., Iterable[tuple[tuple, int]]]:
-        def kernel(texts: list[str], once: list[list[int] | None]) -> Iterator[tuple[tuple, int]]:
+        def kernel(texts: list[str], singles: list[list[int] | None]) -> Iterator[tuple[tuple, int]]:
             _, offsets, starts = marked_windows(texts, sketch.value, window, anchor)
-            for k, (x, single) in enumerate(zip(texts, once, strict=True)):
+            for k, (x, single) in enumerate(zip(texts, singles, strict=True)):
                 words = x.encode("utf-8", "surrogatepass").split()
                 a, b = np.searchsorted(starts, offsets[k : k + 2])
                 own = starts[a:b] - offsets[k]
@@ -216,7 +218,7 @@ def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anch
 
         return kernel
 
-    return map_texts(joined, text, KEPT, start, beside="__singles")
+    return map_texts(joined, text, KEPT, start, beside=once)
 
 
 def op9_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

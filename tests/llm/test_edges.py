@@ -302,10 +302,10 @@ def test_quality_order_changes_no_verdict(odd):
     orders = [list(quality_rules.RULES), list(quality_rules.RULES)[::-1]]
     kept = [sorted((r["doc_id"], r["rejected_by"] is None) for r in quality_rules.quality_cascade(odd, order=o).collect()) for o in orders]
     assert kept[0] == kept[1]
-    costs = quality_rules.estimate_rules(odd)
-    order = quality_rules.cascade_order(costs)
-    worth = {c.name: c.benefit for c in costs}
-    assert [worth[r.name] for r in order] == sorted(worth.values(), reverse=True)
+    order = quality_rules.order_rules(quality_rules.profile_rules(odd))
+    assert {rule.name for rule, _ in order} == {r.name for r in quality_rules.RULES}
+    assert order == quality_rules.order_rules(quality_rules.profile_rules(odd.repartition(3)))  # reruns agree
+
 
 
 def test_classifier_on_held_out_labels(spark, tables):

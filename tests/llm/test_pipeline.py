@@ -1,6 +1,7 @@
 """The pipeline's rows against a plain Python version of its stages."""
 
 import re
+import unicodedata
 from collections import Counter
 
 import numpy as np
@@ -20,8 +21,10 @@ def keeps(text):
         places.setdefault(tuple(w[i : i + 8]), []).append(i)
     covered = {i + k for at in places.values() if len(at) > 1 for i in at for k in range(8)}
     lines = [x for x in text.split("\n") if WORD.search(x)]
-    symbols, chars = len(re.findall(r"[#*$%&|<>]", text)), sum(map(len, w))
-    return not (n < 20 or 100 * len(covered) > 30 * n or 10 * symbols > 3 * n or 10 * (len(lines) - len(set(lines))) > 5 * n or chars < 2 * n or chars > 40 * n)
+    symbols, chars, shouts, digits = len(re.findall(r"[#*$%&|<>]", text)), sum(map(len, w)), len(re.findall("[!?]", text)), len(re.findall("[0-9]", text))
+    capitals, letters = sum(unicodedata.category(c) == "Lu" for c in text), sum(unicodedata.category(c)[0] == "L" for c in text)
+    base = n < 20 or 100 * len(covered) > 30 * n
+    return not (base or 10 * symbols > 3 * n or 10 * shouts > 3 * n or 2 * capitals > letters or 2 * digits > chars or 2 * (len(lines) - len(set(lines))) > len(lines))
 
 
 def near_classes(docs):
@@ -75,3 +78,29 @@ def test_empty_table(spark, tables):
     for _, stage in corpus_pipeline.STAGES:
         docs = stage(spark, docs, tables)
     assert docs.count() == 0
+
+
+ODD_NAMES = ("redacted", "spans", "rejected_by", "_spans", "_redacted", "near_key", "k1", "copies", "tid", "cluster", "media", "size", "target", "form", "class_id", "_rid")
+
+
+def test_stages_keep_odd_rows_and_extra_columns(spark):
+    text = "plain words of a text that is long enough to pass all rules and ends with mail to jane.doe@example.com or jane [at] example [dot] org now"
+    long = " ".join("".join(chr(97 + (k // 26**d) % 26) for d in range(4)) for k in range(20_000))
+    rows = [(1, text), (1, text), (None, text + " other"), (2, None), (3, ""), (4, long), (None, long + " end"), (5, "x" * 50_000)]
+    full = [(i, t, None if k % 2 else "en", None if k % 3 == 0 else "s", None, *(f"{n}{k}" for n in ODD_NAMES)) for k, (i, t) in enumerate(rows)]
+    schema = "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"`{n}` string" for n in ODD_NAMES)
+    given = spark.createDataFrame(full, schema)
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, given, "")
+        assert out.schema.simpleString() == given.schema.simpleString(), name
+        for r in out.collect():  # extra columns are those of some row of the input, all of one row
+            k = int(r["tid"].removeprefix("tid"))
+            assert all(r[n] == f"{n}{k}" for n in ODD_NAMES) and r["doc_id"] == rows[k][0], name
+            if name != "personal_data":
+                assert r["text"] == rows[k][1], name
+        kept = [(r["doc_id"], r["text"]) for r in out.collect()]
+        if name == "quality_rules":
+            assert len(kept) == 5
+        if name == "personal_data":
+            assert len(kept) == 8 and all("jane" not in t for _, t in kept)
+    assert corpus_pipeline.STAGES[-1][1](spark, given, "").count() == 8
