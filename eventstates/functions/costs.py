@@ -59,7 +59,12 @@ def bernoulli_kl(p, q, clamp: float = CLAMP):
     return event_kl(p, q, clamp) + event_kl(1 - p, 1 - q, clamp)
 
 
-DIVERGENCES = {"event_kl": event_kl, "bernoulli_kl": bernoulli_kl}
+def tree_kl(p, q, clamp: float = CLAMP):
+    """The divergence of models on one tree: over the root's probability and both conditionals of each edge, one row each."""
+    return event_kl(p, q, clamp)
+
+
+DIVERGENCES = {"event_kl": event_kl, "bernoulli_kl": bernoulli_kl, "tree_kl": tree_kl}
 
 
 def term_bits(n: Column, p: Column) -> Column:

@@ -15,6 +15,13 @@ from .segment import Segments, bottom_up_segments, default_segments
 from .timeline import LocalLog, Timeline, count_ticks
 
 
+def nearest(p: np.ndarray, centres: np.ndarray, divergence: str = "event_kl") -> tuple[np.ndarray, np.ndarray]:
+    """Centre of least divergence of each model, ties to the first, and that divergence."""
+    away = np.stack([DIVERGENCES[divergence](p, c) for c in centres], axis=1)
+    group = away.argmin(axis=1)
+    return group, np.take_along_axis(away, group[:, None], 1)[:, 0]
+
+
 def cluster_models(p: np.ndarray, weight: np.ndarray, k: int, divergence: str = "event_kl", seed: int = 0, rounds: int = 50) -> np.ndarray:
     """Group of each model (rows of probabilities) by K-means under a symmetric divergence.
 
@@ -33,10 +40,10 @@ def cluster_models(p: np.ndarray, weight: np.ndarray, k: int, divergence: str =
         far = np.minimum(far, measure(p, p[pick]))
     group = np.full(len(p), -1)
     for _ in range(rounds):
-        away = np.stack([measure(p, c) for c in centres], axis=1)
-        new = away.argmin(axis=1)
+        new, away = nearest(p, centres, divergence)
         for empty in np.setdiff1d(np.arange(k), new):
-            new[np.take_along_axis(away, new[:, None], 1)[:, 0].argmax()] = empty
+            far_off = int(away.argmax())
+            new[far_off], away[far_off] = empty, 0
         if np.array_equal(new, group):
             break
         group = new
@@ -59,7 +66,7 @@ def segment_stats(timeline: Timeline, segments: Segments, group: np.ndarray, k:
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seqs, starts, groups = shipped.value
-        total = Stats.zero(k, m)
+        total = Stats.zero(k, m, pairs)
         for seq, block, t, present in blocks_of(batches, m):
             a, b = np.searchsorted(seqs, [seq, seq + 1])
             at = np.searchsorted(starts[a:b], t, side="right") - 1
@@ -68,12 +75,49 @@ def segment_stats(timeline: Timeline, segments: Segments, group: np.ndarray, k:
             total.add(count_path(present, t, seq, states, before, empty, pairs))
         yield pa.RecordBatch.from_arrays([pa.array([total.pack()], pa.binary())], names=["stats"])
 
-    out = Stats.zero(k, m)
+    out = Stats.zero(k, m, pairs)
     for r in _rows(timeline.ticks).mapInArrow(count, "stats binary").toLocalIterator():
-        out.add(Stats.unpack(r["stats"], k, m))
+        out.add(Stats.unpack(r["stats"], k, m, pairs))
+    return out
+
+
+def segment_bits(timeline: Timeline, segments: Segments, group: np.ndarray, machine: StateMachine) -> np.ndarray:
+    """Event bits of each segment under its group's state, for either family; one pass over the ticks."""
+
+    def add(out: np.ndarray, at: np.ndarray, states: np.ndarray, present: np.ndarray) -> None:
+        patterns, which = np.unique(present, axis=0, return_inverse=True)
+        np.add.at(out, at, machine.bits(patterns)[which.ravel(), states])
+
+    out = np.zeros(len(segments))
+    if isinstance(timeline, LocalLog):
+        at = np.repeat(np.arange(len(segments)), segments.size)
+        add(out, at, group[at], timeline.present)
+        return out
+    shipped = timeline.ticks.sparkSession.sparkContext.broadcast((segments.seq, segments.start, group))
+    m = timeline.m
+
+    def price(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seqs, starts, groups = shipped.value
+        for seq, _, t, present in blocks_of(batches, m):
+            a, b = np.searchsorted(seqs, [seq, seq + 1])
+            at = a + np.searchsorted(starts[a:b], t, side="right") - 1
+            found = np.zeros(at[-1] - at[0] + 1)
+            add(found, at - at[0], groups[at], present)
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(at[0], at[-1] + 1)), pa.array(found)], names=["segment", "bits"])
+
+    for r in _rows(timeline.ticks).mapInArrow(price, "segment long, bits double").toLocalIterator():
+        out[r["segment"]] += r["bits"]
     return out
 
 
+def segment_dynamics(segments: Segments, group: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Start and transition shares counted over segments instead of ticks."""
+    same = segments.seq[1:] == segments.seq[:-1]
+    moves = np.zeros((k, k))
+    np.add.at(moves, (group[:-1][same], group[1:][same]), 1)
+    return np.bincount(group, minlength=k) / max(1, len(group)), _ratio(moves, moves.sum(axis=1, keepdims=True), 1 / k)
+
+
 def shared_tree(stats: Stats, shape: str = "global_exact") -> np.ndarray:
     """One tree for all models: the best one of the whole log, a star or a chain."""
     m = stats.ones.shape[1]
@@ -127,18 +171,28 @@ def conditional_models(timeline: Timeline, segments: Segments, parent: np.ndarra
 
 
 def clustered_machine(
-    timeline: Timeline, k: int, n_segments: int | None = None, family: str = "independent", seed: int = 0, strategy: str = "blocked", divergence: str = "event_kl", tree: str = "global_exact"
+    timeline: Timeline, k: int, n_segments: int | None = None, family: str = "independent", seed: int = 0, strategy: str = "blocked", divergence: str | None = None, tree: str = "global_exact",
+    transitions: str = "per_tick",
 ) -> StateMachine:
-    """Bottom-up segments, groups of their models, pooled probabilities; dynamics from the segments' ticks."""
+    """Bottom-up segments, groups of their models, pooled probabilities; dynamics from the segments' ticks, or ``per_segment``."""
+    if transitions not in ("per_tick", "per_segment"):
+        raise ValueError(transitions)
+    machine, segments, group = _clustered(timeline, k, n_segments, family, seed, strategy, divergence or ("event_kl" if family == "independent" else "tree_kl"), tree)
+    if transitions == "per_segment":
+        machine.init, machine.trans = segment_dynamics(segments, group, machine.k)
+    return machine
+
+
+def _clustered(timeline: Timeline, k: int, n_segments: int | None, family: str, seed: int, strategy: str, divergence: str, tree: str) -> tuple[StateMachine, Segments, np.ndarray]:
     n_segments = n_segments or default_segments(k, count_ticks(timeline))
     segments = bottom_up_segments(timeline, n_segments, strategy)
     p = segments.ones / segments.size[:, None]
     if family == "independent":
         group = cluster_models(p, segments.size.astype(float), k, divergence, seed)
-        return fit_independent(segment_stats(timeline, segments, group, group.max() + 1, False))
+        return fit_independent(segment_stats(timeline, segments, group, group.max() + 1, False)), segments, group
     whole = segment_stats(timeline, segments, np.zeros(len(segments), int), 1, True)
     parent = shared_tree(whole, tree)
     p = conditional_models(timeline, segments, parent)
     group = cluster_models(p, segments.size.astype(float), k, divergence, seed)
     stats = segment_stats(timeline, segments, group, group.max() + 1, True)
-    return fit_tree(stats, np.tile(parent, (group.max() + 1, 1)))
+    return fit_tree(stats, np.tile(parent, (group.max() + 1, 1))), segments, group

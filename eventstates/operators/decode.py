@@ -25,7 +25,7 @@ from .timeline import LocalLog, Timeline, merge_pieces
 
 @dataclass
 class Stats:
-    """Counts along a path; they add up over disjoint sets of ticks."""
+    """Counts along a path; they add up over disjoint sets of ticks. ``both`` is empty unless pairs are asked for."""
 
     n: np.ndarray
     ones: np.ndarray
@@ -35,8 +35,8 @@ class Stats:
     mark: int = 0
 
     @classmethod
-    def zero(cls, k: int, m: int) -> Stats:
-        return cls(*(np.zeros(shape, np.int64) for shape in (k, (k, m), (k, m, m), (k, k), k)))
+    def zero(cls, k: int, m: int, pairs: bool = False) -> Stats:
+        return cls(*(np.zeros(shape, np.int64) for shape in (k, (k, m), (k, m, m) if pairs else (0, m, m), (k, k), k)))
 
     def add(self, other: Stats) -> None:
         for a, b in zip(self.arrays(), other.arrays(), strict=True):
@@ -50,8 +50,8 @@ class Stats:
         return b"".join(a.astype("<i8").tobytes() for a in self.arrays()) + self.mark.to_bytes(8, "little")
 
     @classmethod
-    def unpack(cls, raw: bytes, k: int, m: int) -> Stats:
-        out, at = cls.zero(k, m), 0
+    def unpack(cls, raw: bytes, k: int, m: int, pairs: bool = False) -> Stats:
+        out, at = cls.zero(k, m, pairs), 0
         for a in out.arrays():
             a[...] = np.frombuffer(raw, "<i8", a.size, at).reshape(a.shape)
             at += 8 * a.size
@@ -59,7 +59,7 @@ class Stats:
         return out
 
     def only(self, used: np.ndarray) -> Stats:
-        return Stats(self.n[used], self.ones[used], self.both[used], self.moves[np.ix_(used, used)], self.starts[used], self.mark)
+        return Stats(self.n[used], self.ones[used], self.both[used] if len(self.both) else self.both, self.moves[np.ix_(used, used)], self.starts[used], self.mark)
 
     @property
     def ticks(self) -> int:
@@ -70,13 +70,20 @@ class Stats:
         up = np.maximum(machine.parent, 0)
         state = np.arange(machine.k)[:, None]
         root = machine.parent < 0
+        if root.all():
+            none = np.zeros_like(self.ones)
+            return none, none, self.ones, self.n[:, None] - self.ones
         on_up = np.where(root, 0, self.both[state, up, np.arange(machine.m)[None, :]])
         n_up = np.where(root, 0, self.ones[state, up])
         return on_up, n_up - on_up, self.ones - on_up, self.n[:, None] - n_up - self.ones + on_up
 
-    def event_bits(self, machine: StateMachine) -> float:
+    def state_bits(self, machine: StateMachine) -> np.ndarray:
+        """Event bits of the ticks of each state."""
         on_up, off_up, on, off = self.cells(machine)
-        return float(sum(_cost(c, p).sum() for c, p in ((on_up, machine.if_present), (off_up, 1 - machine.if_present), (on, machine.if_absent), (off, 1 - machine.if_absent))))
+        return sum(_cost(c, p).sum(axis=1) for c, p in ((on_up, machine.if_present), (off_up, 1 - machine.if_present), (on, machine.if_absent), (off, 1 - machine.if_absent)))
+
+    def event_bits(self, machine: StateMachine) -> float:
+        return float(self.state_bits(machine).sum())
 
     def switch_bits(self, machine: StateMachine) -> float:
         moves = self.moves * (1 - np.eye(machine.k, dtype=np.int64))
@@ -193,7 +200,7 @@ def blocks_of(batches: Iterable[pa.RecordBatch], m: int) -> Iterator[tuple[int,
 
 def count_path(present: np.ndarray, t: np.ndarray, seq: int, states: np.ndarray, before: int | None, machine: StateMachine, pairs: bool) -> Stats:
     k = machine.k
-    out = Stats.zero(k, machine.m)
+    out = Stats.zero(k, machine.m, pairs)
     out.n += np.bincount(states, minlength=k)
     for s in np.unique(states):
         rows = present[states == s].astype(np.float64)
@@ -225,15 +232,17 @@ def block_exits(timeline: Timeline, machine: StateMachine) -> dict[tuple[int, in
     """For each block of sequences that have several: entry scores and exit state.
 
     What comes to the driver is a K x K matrix per block; blocks hold a hundred thousand ticks, so their number
-    stays small beside the log.
+    stays small beside the log. A first block that isn't full is the only one of its sequence and sends nothing.
     """
     spark = timeline.ticks.sparkSession
     shipped = spark.sparkContext.broadcast(machine)
-    m = timeline.m
+    m, full = timeline.m, timeline.spec.block_ticks
 
     def fold(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         decoder = Decoder(shipped.value)
         for seq, block, _, present in blocks_of(batches, m):
+            if block == 0 and len(present) < full:
+                continue
             made = decoder.forward(present, None, False)[0] if block == 0 else decoder.transfer(present)
             yield pa.RecordBatch.from_arrays([pa.array([seq]), pa.array([block]), pa.array([made.astype("<i8").tobytes()], pa.binary())], names=["seq_id", "block", "made"])
 
@@ -274,7 +283,7 @@ def block_exits(timeline: Timeline, machine: StateMachine) -> dict[tuple[int, in
 
 
 def _decoded(decoder: Decoder, exits: dict | None, seq: int, block: int, present: np.ndarray) -> tuple[np.ndarray, int | None]:
-    entry, exit_state = exits[seq, block] if exits else (None, None)
+    entry, exit_state = exits.get((seq, block), (None, None)) if exits else (None, None)
     score, back = decoder.forward(present, None if entry is None else np.array(entry))
     states, before = decoder.path(back, int(score.argmin()) if exit_state is None else exit_state)
     return states, (before if block else None)
@@ -284,7 +293,7 @@ def path_stats(timeline: Timeline | LocalLog, machine: StateMachine, pairs: bool
     """Decode and count: one row of counts per partition comes back."""
     if isinstance(timeline, LocalLog):
         if not len(timeline.present):
-            return Stats.zero(machine.k, timeline.m)
+            return Stats.zero(machine.k, timeline.m, pairs)
         states, _ = _decoded(Decoder(machine), None, 0, 0, timeline.present)
         return count_path(timeline.present, np.arange(1, len(states) + 1), 0, states, None, machine, pairs)
     long = is_long(timeline) if long is None else long
@@ -294,15 +303,15 @@ def path_stats(timeline: Timeline | LocalLog, machine: StateMachine, pairs: bool
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         machine, exits = shipped.value
-        decoder, total = Decoder(machine), Stats.zero(machine.k, m)
+        decoder, total = Decoder(machine), Stats.zero(machine.k, m, pairs)
         for seq, block, t, present in blocks_of(batches, m):
             states, before = _decoded(decoder, exits, seq, block, present)
             total.add(count_path(present, t, seq, states, before, machine, pairs))
         yield pa.RecordBatch.from_arrays([pa.array([total.pack()], pa.binary())], names=["stats"])
 
-    out = Stats.zero(machine.k, m)
+    out = Stats.zero(machine.k, m, pairs)
     for r in _rows(timeline.ticks).mapInArrow(count, "stats binary").toLocalIterator():
-        out.add(Stats.unpack(r["stats"], machine.k, m))
+        out.add(Stats.unpack(r["stats"], machine.k, m, pairs))
     shipped.unpersist()
     return out
 
@@ -324,6 +333,21 @@ def decode(timeline: Timeline, machine: StateMachine, long: bool | None = None)
     return _rows(timeline.ticks).mapInArrow(write, "seq_id long, block long, t long, state int")
 
 
+def emission_bits(patterns: DataFrame, machine: StateMachine) -> DataFrame:
+    """(present) -> (present, state, micro_bits): what each observation costs under each state, as the decoder charges it."""
+
+    def price(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            lists = batch.column(0)
+            present = np.zeros((batch.num_rows, machine.m), np.uint8)
+            present[np.repeat(np.arange(batch.num_rows), np.diff(lists.offsets.to_numpy())), lists.flatten().to_numpy()] = 1
+            cost = machine.emissions(present)
+            for s in range(machine.k):
+                yield pa.RecordBatch.from_arrays([lists, pa.array(np.full(batch.num_rows, s, np.int32)), pa.array(cost[:, s])], names=["present", "state", "micro_bits"])
+
+    return patterns.select("present").mapInArrow(price, "present array<int>, state int, micro_bits long")
+
+
 def path_to_segments(path: DataFrame) -> DataFrame:
     """(seq_id, start_t, len, state, end_t, seg_no): runs inside blocks, stitched at block edges."""
     within = Window.partitionBy("seq_id", "block").orderBy("t")
@@ -331,8 +355,7 @@ def path_to_segments(path: DataFrame) -> DataFrame:
     marked = path.withColumn("_new", fresh).withColumn("_run", F.sum("_new").over(within.rowsBetween(Window.unboundedPreceding, 0)))
     pieces = marked.groupBy("seq_id", "block", "_run").agg(F.min("t").alias("start_t"), F.count("*").alias("len"), F.first("state").alias("state"))
     numbered = merge_pieces(pieces, "state")
-    seg_no = F.row_number().over(Window.partitionBy("seq_id").orderBy("start_t")).cast("long")
-    return numbered.select("seq_id", seg_no.alias("seg_no"), "start_t", (F.col("start_t") + F.col("len") - 1).alias("end_t"), "len", "state")
+    return numbered.select("seq_id", F.col("no").cast("long").alias("seg_no"), "start_t", (F.col("start_t") + F.col("len") - 1).alias("end_t"), "len", "state")
 
 
 def segments_to_path(segments: DataFrame, block_ticks: int = 100_000) -> DataFrame:

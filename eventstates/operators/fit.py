@@ -30,15 +30,25 @@ def fit_independent(stats: Stats, dynamics: str = "occupancy", floor: float = 0.
     return StateMachine.independent(*fit_dynamics(stats, dynamics), _clamped(_ratio(stats.ones, stats.n[:, None], 0), floor))
 
 
+def pair_conditionals(n: int, ones: np.ndarray, both: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Probability of each type (column) where another one (row) is present, and where it is absent.
+
+    Where a condition never held it is the marginal, which costs nothing.
+    """
+    up, marginal = ones[:, None], _ratio(ones, np.asarray(n), 0)[None, :]
+    return _ratio(both, up, marginal), _ratio(ones[None, :] - both, n - up, marginal)
+
+
 def fit_tree(stats: Stats, parent: np.ndarray, dynamics: str = "occupancy", floor: float = 0.0) -> StateMachine:
-    """Conditionals of given trees; where a condition never held, the marginal (it costs nothing)."""
+    """Conditionals of given trees."""
     init, trans = fit_dynamics(stats, dynamics)
-    machine = StateMachine(init, trans, parent, np.zeros(parent.shape), np.zeros(parent.shape), "tree")
-    on_up, off_up, on, off = stats.cells(machine)
-    marginal = _ratio(stats.ones, stats.n[:, None], 0)
-    machine.if_absent = _clamped(_ratio(on, on + off, marginal), floor)
-    machine.if_present = np.where(parent < 0, machine.if_absent, _clamped(_ratio(on_up, on_up + off_up, marginal), floor))
-    return machine
+    p = _ratio(stats.ones, stats.n[:, None], 0)
+    if_present, if_absent, child = p.copy(), p.copy(), np.arange(parent.shape[1])
+    for s in range(len(parent)):
+        present, absent = pair_conditionals(int(stats.n[s]), stats.ones[s], stats.both[s])
+        up, has = np.maximum(parent[s], 0), parent[s] >= 0
+        if_present[s], if_absent[s] = np.where(has, present[up, child], p[s]), np.where(has, absent[up, child], p[s])
+    return StateMachine(init, trans, parent, _clamped(if_present, floor), _clamped(if_absent, floor), "tree")
 
 
 def tree_weights(n: int, ones: np.ndarray, both: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -69,6 +79,13 @@ def post_order(parent: np.ndarray) -> list[int]:
     return out[::-1]
 
 
+def root_gains(parent: np.ndarray, root: np.ndarray, edge: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Types other than the root, and what the tree's weight gains if each became the root with the old root under it."""
+    old = int(np.flatnonzero(parent < 0)[0])
+    others = np.array([j for j in range(len(parent)) if j != old], int)
+    return others, root[others] + edge[others, old] - root[old] - edge[parent[others], others]
+
+
 def update_tree_greedy(parent: np.ndarray, root: np.ndarray, edge: np.ndarray, ties: str = "strict", root_is_candidate: bool = False, tolerance: float = 1e-9) -> np.ndarray:
     """A tree that weighs no less: first the root is elected anew, then parents are revised in post-order.
 
@@ -81,8 +98,7 @@ def update_tree_greedy(parent: np.ndarray, root: np.ndarray, edge: np.ndarray, t
         return parent
     order = post_order(parent)
     old = order[-1]
-    others = np.array([j for j in range(m) if j != old])
-    gain = root[others] + edge[others, old] - root[old] - edge[parent[others], others]
+    others, gain = root_gains(parent, root, edge)
     best = int(gain.argmax())
     if gain[best] > tolerance or ties == "literal" and gain[best] >= -tolerance:
         new = int(others[best])

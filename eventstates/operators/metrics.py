@@ -15,8 +15,37 @@ def contingency(path: DataFrame, truth: DataFrame) -> DataFrame:
     return path.select("seq_id", "t", "state").join(truth.select("seq_id", "t", "truth"), ["seq_id", "t"]).groupBy("truth", "state").agg(F.count("*").alias("n"))
 
 
+def best_matching(value: np.ndarray) -> list[tuple[int, int]]:
+    """One-to-one pairs (row, column) of greatest total value: shortest augmenting paths over dual prices."""
+    cost = -np.asarray(value, float)
+    turned = cost.shape[0] > cost.shape[1]
+    cost = cost.T if turned else cost
+    n, m = cost.shape
+    row_price, column_price, owner = np.zeros(n + 1), np.zeros(m + 1), np.zeros(m + 1, int)
+    for row in range(1, n + 1):
+        owner[0], column = row, 0
+        least, via, done = np.full(m + 1, np.inf), np.zeros(m + 1, int), np.zeros(m + 1, bool)
+        while owner[column]:
+            done[column] = True
+            i = owner[column]
+            slack = np.r_[np.inf, cost[i - 1] - row_price[i] - column_price[1:]]
+            closer = ~done & (slack < least)
+            least[closer], via[closer] = slack[closer], column
+            following = int(np.where(done, np.inf, least).argmin())
+            step = least[following]
+            row_price[owner[done]] += step
+            column_price[done] -= step
+            least[~done] -= step
+            column = following
+        while column:
+            owner[column] = owner[via[column]]
+            column = via[column]
+    pairs = [(int(owner[j]) - 1, j - 1) for j in range(1, m + 1) if owner[j]]
+    return sorted((j, i) if turned else (i, j) for i, j in pairs)
+
+
 def agreement(table: np.ndarray) -> dict[str, float]:
-    """Adjusted Rand index, normalised mutual information and greedy one-to-one accuracy of a contingency matrix."""
+    """Adjusted Rand index, normalised mutual information and best one-to-one accuracy of a contingency matrix."""
     table = np.asarray(table, float)
     n = table.sum()
     if n < 2:
@@ -28,11 +57,7 @@ def agreement(table: np.ndarray) -> dict[str, float]:
     with np.errstate(divide="ignore", invalid="ignore"):
         mutual = np.where(p > 0, p * np.log2(p / (q * r)), 0).sum()
         entropy = [np.where(x > 0, -x * np.log2(x), 0).sum() for x in (q, r)]
-    left, hits = table.copy(), 0.0
-    for _ in range(min(table.shape)):
-        i, j = np.unravel_index(left.argmax(), left.shape)
-        hits += left[i, j]
-        left[i], left[:, j] = -1, -1
+    hits = sum(table[i, j] for i, j in best_matching(table))
     return {"ari": float((both - mean) / (top - mean)) if top != mean else 1.0, "nmi": float(mutual / (sum(entropy) / 2)) if sum(entropy) else 1.0, "accuracy": float(hits / n)}
 
 
@@ -59,14 +84,10 @@ def boundary_f1(segments: DataFrame, truth: DataFrame, slack: int = 1) -> float:
 
 
 def machine_error(found: StateMachine, planted: StateMachine) -> float:
-    """Mean absolute difference of occurrence probabilities after a greedy one-to-one matching of states."""
-    away = np.abs(found.if_absent[:, None, :] - planted.if_absent[None, :, :]).mean(axis=2)
-    left, out = away.copy(), []
-    for _ in range(min(away.shape)):
-        i, j = np.unravel_index(left.argmin(), left.shape)
-        out.append(away[i, j])
-        left[i], left[:, j] = np.inf, np.inf
-    return float(np.mean(out))
+    """Mean absolute difference of all probabilities of events after the best one-to-one matching of states."""
+    one, two = (np.hstack([x.if_absent, x.if_present]) for x in (found, planted))
+    away = np.abs(one[:, None, :] - two[None, :, :]).mean(axis=2)
+    return float(np.mean([away[i, j] for i, j in best_matching(-away)]))
 
 
 def state_durations(segments: DataFrame) -> DataFrame:
@@ -76,8 +97,12 @@ def state_durations(segments: DataFrame) -> DataFrame:
     )
 
 
-def describe_states(machine: StateMachine, stats: Stats, alphabet: list[str], often: float = 0.5, together: float = 0.95) -> list[dict]:
-    """Per state: frequent types, types that come together, share of time, expected stay and likeliest successor."""
+def describe_states(machine: StateMachine, stats: Stats, alphabet: list[str], often: float = 0.5, together: float = 0.95, durations: DataFrame | None = None) -> list[dict]:
+    """Per state: frequent types, types that come together, share of time, expected stay and likeliest successor.
+
+    With the rows of :func:`state_durations` also the visits and the least, median and greatest length of a visit.
+    """
+    visits = {r["state"]: (r["n_segments"], r["min_len"], r["median_len"], r["max_len"]) for r in durations.collect()} if durations is not None else {}
     out = []
     dwell = expected_dwell(machine)
     for s in range(machine.k):
@@ -99,6 +124,7 @@ def describe_states(machine: StateMachine, stats: Stats, alphabet: list[str], of
                 "together": pairs,
                 "dwell": float(dwell[s]),
                 "next": int(moves.argmax()) if moves.any() else None,
+                "visits": visits.get(s),
             }
         )
     return out

@@ -1,8 +1,8 @@
 """Bottom-up segmentation: merge the two neighbours whose union costs the fewest extra bits.
 
 ``exact`` runs one heap over the whole sequence, starting from runs of equal observations (merging equal
-neighbours is free, so that start is exact). ``blocked`` lets every block of ticks first come down to its
-share of a larger quota, in parallel, and finishes exactly on what is left. ``batched`` merges, round by
+neighbours is free, so that start is exact). ``blocked`` lets every block of ticks first come down to twice
+its share of the segments, in parallel, and finishes exactly on what is left. ``batched`` merges, round by
 round, all pairs cheaper than both neighbouring pairs. The last two are approximations for long logs.
 """
 
@@ -11,6 +11,7 @@ from __future__ import annotations
 import heapq
 from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
+from math import ceil
 
 import numpy as np
 import pyarrow as pa
@@ -47,6 +48,12 @@ def plain_bits(size: np.ndarray, ones: np.ndarray) -> np.ndarray:
     return count_bits(ones, size[:, None] - ones).sum(axis=1)
 
 
+def merge_prices(size: np.ndarray, ones: np.ndarray, cost: Callable[[np.ndarray, np.ndarray], np.ndarray] = plain_bits) -> np.ndarray:
+    """What the union of each segment with the next one costs beyond both."""
+    bits = cost(size, ones)
+    return cost(size[1:] + size[:-1], ones[1:] + ones[:-1]) - bits[1:] - bits[:-1]
+
+
 def heap_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.ndarray], np.ndarray] = plain_bits, stop_at_gain: bool = False) -> Segments:
     """Merge down to ``target`` segments, or, with ``stop_at_gain``, while a merge lowers the total.
 
@@ -61,8 +68,8 @@ def heap_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.n
         b = right[a]
         return cost(size[a] + size[b], ones[a] + ones[b]) - bits[a] - bits[b]
 
-    pairs = np.flatnonzero((right < n) & (seq == seq[np.minimum(right, n - 1)])) if n else np.empty(0, np.int64)
-    heap = [(round(float(p), 6), int(start[a]), int(a), 0) for a, p in zip(pairs, price(pairs) if len(pairs) else [])]
+    pairs = np.flatnonzero(seq[1:] == seq[:-1]) if n > 1 else np.empty(0, np.int64)
+    heap = [(round(float(p), 6), int(start[a]), int(a), 0) for a, p in zip(pairs, merge_prices(size, ones, cost)[pairs] if len(pairs) else [])]
     heapq.heapify(heap)
     left_over = n
     while heap and (stop_at_gain or left_over > target):
@@ -93,10 +100,7 @@ def heap_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.n
 def batch_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.ndarray], np.ndarray] = plain_bits) -> Segments:
     """Rounds that merge every pair cheaper than both pairs beside it, the cheapest first as the target comes near."""
     while len(segments) > target:
-        bits = cost(segments.size, segments.ones)
-        same = segments.seq[1:] == segments.seq[:-1]
-        joined = cost(segments.size[1:] + segments.size[:-1], segments.ones[1:] + segments.ones[:-1]) - bits[1:] - bits[:-1]
-        joined = np.where(same, joined, np.inf)
+        joined = np.where(segments.seq[1:] == segments.seq[:-1], merge_prices(segments.size, segments.ones, cost), np.inf)
         low = (joined < np.r_[np.inf, joined[:-1]]) & (joined <= np.r_[joined[1:], np.inf]) & np.isfinite(joined)
         pick = np.flatnonzero(low)
         if not len(pick):
@@ -138,13 +142,12 @@ def bottom_up_segments(timeline: Timeline, n_segments: int, strategy: str = "blo
         if count_ticks(timeline) > most_exact:
             raise ValueError("too many ticks for one heap; use blocked")
         return heap_merge(collect_segments(timeline), n_segments)
-    share = 8
+    merge, ticks = heap_merge if strategy == "blocked" else batch_merge, max(1, count_ticks(timeline))
 
     def down(s: Segments) -> Segments:
-        return heap_merge(s, max(share, min(len(s), share * n_segments)))
+        return merge(s, 1 + ceil(2 * n_segments * int(s.size.sum()) / ticks))
 
-    found = collect_segments(timeline, down if strategy == "blocked" else lambda s: batch_merge(s, share * n_segments))
-    return heap_merge(found, n_segments) if strategy == "blocked" else batch_merge(found, n_segments)
+    return merge(collect_segments(timeline, down), n_segments)
 
 
 def default_segments(k: int, ticks: int) -> int:

@@ -136,15 +136,24 @@ def runs(ticks: DataFrame) -> DataFrame:
     fresh = F.when(F.lag("present").over(within).eqNullSafe(F.col("present")), 0).otherwise(1)
     marked = ticks.withColumn("_new", fresh).withColumn("_run", F.sum("_new").over(within.rowsBetween(Window.unboundedPreceding, 0)))
     pieces = marked.groupBy("seq_id", "block", "_run").agg(F.min("t").alias("start_t"), F.count("*").alias("len"), F.first("present").alias("present"))
-    return merge_pieces(pieces, "present")
+    return merge_pieces(pieces, "present").drop("no")
 
 
 def merge_pieces(pieces: DataFrame, value: str) -> DataFrame:
-    """Join pieces that go on across block edges: only runs, not ticks, pass this window of a sequence."""
-    along = Window.partitionBy("seq_id").orderBy("start_t")
-    fresh = F.when(F.lag(value).over(along).eqNullSafe(F.col(value)), 0).otherwise(1)
-    numbered = pieces.withColumn("_new", fresh).withColumn("_no", F.sum("_new").over(along.rowsBetween(Window.unboundedPreceding, 0)))
-    return numbered.groupBy("seq_id", "_no").agg(F.min("start_t").alias("start_t"), F.sum("len").alias("len"), F.first(value).alias(value)).drop("_no")
+    """Runs inside blocks (seq_id, block, _run from 1, start_t, len, value) -> (seq_id, no, start_t, len, value), joined across block edges.
+
+    Only a row per block passes the window of a sequence: how many runs it has, and whether its first one goes on from
+    the block before. Runs are numbered by these counts, and only first and last runs of blocks are grouped.
+    """
+    ends = pieces.groupBy("seq_id", "block").agg(F.max("_run").alias("_runs"), F.min_by(value, "_run").alias("_first"), F.max_by(value, "_run").alias("_last"))
+    along = Window.partitionBy("seq_id").orderBy("block")
+    goes_on = F.coalesce(F.lag("_last").over(along) == F.col("_first"), F.lit(False)).cast("long")
+    ends = ends.select("seq_id", "block", "_runs", goes_on.alias("_on"))
+    before = F.coalesce(F.sum(F.col("_runs") - F.col("_on")).over(along.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    numbered = pieces.join(ends.withColumn("_before", before), ["seq_id", "block"]).withColumn("no", F.col("_before") + F.col("_run") - F.col("_on"))
+    edge = (F.col("_run") == 1) | (F.col("_run") == F.col("_runs"))
+    joined = numbered.filter(edge).groupBy("seq_id", "no").agg(F.min("start_t").alias("start_t"), F.sum("len").alias("len"), F.first(value).alias(value))
+    return numbered.filter(~edge).select("seq_id", "no", "start_t", "len", value).unionByName(joined)
 
 
 def presence_vector(present: Column, m: int) -> Column:

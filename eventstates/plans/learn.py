@@ -60,7 +60,7 @@ def learn(timeline: Timeline, machine: StateMachine, options: LearnOptions | Non
     options = options or LearnOptions()
     pairs = machine.family != "independent"
     long = is_long(timeline)
-    result = LearnResult(machine, Stats.zero(machine.k, machine.m))
+    result = LearnResult(machine, Stats.zero(machine.k, machine.m, pairs))
     mark = None
     for _ in range(options.max_rounds):
         began = time.perf_counter()
@@ -116,7 +116,8 @@ def _united(stats: Stats, a: int, b: int) -> Stats:
     keep = np.arange(len(stats.n)) != b
     out = Stats(*(x.copy() for x in stats.arrays()))
     for x in (out.n, out.ones, out.both, out.starts):
-        x[a] += x[b]
+        if len(x):
+            x[a] += x[b]
     out.moves[a] += out.moves[b]
     out.moves[:, a] += out.moves[:, b]
     return out.only(keep)

@@ -63,6 +63,17 @@ class StateMachine:
                 out[:, s] = np.minimum(out[:, s] + table[on.astype(int), up.astype(int)], NEVER)
         return out
 
+    def bits(self, present: np.ndarray) -> np.ndarray:
+        """Bits of each observation under each state, not rounded; infinite where it is impossible."""
+        present = np.asarray(present, bool)
+        out = np.empty((len(present), self.k))
+        for s in range(self.k):
+            up = np.where(self.parent[s] >= 0, present[:, np.maximum(self.parent[s], 0)], False)
+            p = np.where(up, self.if_present[s], self.if_absent[s])
+            with np.errstate(divide="ignore"):
+                out[:, s] = -np.log2(np.where(present, p, 1 - p)).sum(axis=1)
+        return out
+
     def start_costs(self) -> np.ndarray:
         return micro_bits(self.init)
 
@@ -109,6 +120,26 @@ def random_machine(k: int, m: int, family: str = "independent", seed: int = 0, s
     return StateMachine(init, trans, parent, p, np.where(parent < 0, p, q), "tree")
 
 
+#: Multiplier and prime of the hash that any engine can repeat.
+FACTOR, PRIME = 48271, 2147483647
+
+
+def hashed_share(seed: int, a: int, b: int) -> float:
+    """A number in [0, 1) from three whole numbers, by two multiplicative rounds modulo a prime."""
+    x = (seed * 1009 + a * 9176 + b * 131 + 7) % PRIME
+    for _ in range(2):
+        x = x * FACTOR % PRIME
+    return x / PRIME
+
+
+def hashed_machine(k: int, m: int, seed: int = 0) -> StateMachine:
+    """A random start like that of :func:`random_machine`, from arithmetic that SQL can repeat."""
+    p = np.array([[0.05 + 0.9 * hashed_share(seed, s, j) for j in range(m)] for s in range(k)])
+    trans = np.array([[hashed_share(seed + 1, i, j) + 1e-9 for j in range(k)] for i in range(k)])
+    init = np.array([hashed_share(seed + 2, s, 0) + 1e-9 for s in range(k)])
+    return StateMachine.independent(init / init.sum(), trans / trans.sum(axis=1, keepdims=True), p)
+
+
 def predict_next(machine: StateMachine, state: int, horizon: int = 1) -> np.ndarray:
     """Distribution over states ``horizon`` ticks after a tick in ``state``."""
     rows = machine.trans.sum(axis=1, keepdims=True)

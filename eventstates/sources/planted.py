@@ -17,8 +17,9 @@ class SynthSpec:
     """``k`` planted states, ``m`` types, ``n`` segments, ``d`` dependent pairs, mean segment length and seed.
 
     Lengths of a state's segments are normal around ``mean_length`` times its expected stay, relative to the mean
-    of all states (``lengths='dwell'``), or times -log2 of its chance to stay (``lengths='log'``). Rates are drawn anew per
-    segment around the state's own (``jitter='segment'``) or per tick (``'tick'``).
+    of all states (``lengths='dwell'``), or times -log2 of its chance to stay (``lengths='log'``), with a variance of 5 % of
+    the mean. Rates are drawn anew per segment around the state's own p (``jitter='segment'``) or per tick (``'tick'``),
+    normally with variance 0.1 p and cut to [0, 1].
     """
 
     k: int = 10
@@ -62,7 +63,7 @@ def segment_presence(spec: SynthSpec, machine: StateMachine, number: int, state:
     """Observations of one segment; its random numbers depend on its own number only."""
     rng = np.random.Generator(np.random.Philox([spec.seed + 2, number]))
     shape = (size, spec.m) if spec.jitter == "tick" else (1, spec.m)
-    rates = [np.clip(rng.normal(p[state], np.sqrt(0.1 * p[state]) * 0.1, shape), 0, 1) for p in (machine.if_absent, machine.if_present)]
+    rates = [np.clip(rng.normal(p[state], np.sqrt(0.1 * p[state]), shape), 0, 1) for p in (machine.if_absent, machine.if_present)]
     dice, out = rng.random((size, spec.m)), np.zeros((size, spec.m), bool)
     done = np.zeros(spec.m, bool)
     while not done.all():
