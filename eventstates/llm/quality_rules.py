@@ -34,13 +34,20 @@ def word_count(text: Column) -> Column:
     return F.size(F.array_remove(F.split(text, WORD_GAP), "")).cast("long")
 
 
+def without(text: Column, chars: str) -> Column:
+    """``text`` without these characters; a plain scan per character beats a table look-up for each of the text's."""
+    for c in chars:
+        text = F.replace(text, F.lit(c), F.lit(""))
+    return text
+
+
 def word_chars(text: Column) -> Column:
-    return F.length(F.translate(text, WHITE, "")).cast("long")
+    return F.length(without(text, WHITE)).cast("long")
 
 
 def lines_of(text: Column) -> Column:
     """Lines with a word."""
-    return F.filter(F.split(text, "\n"), lambda x: F.trim(F.translate(x, "\t\x0b\f\r", "")) != "")
+    return F.filter(F.split(text, "\n"), lambda x: x.rlike(r"[^\x20\x09-\x0D]"))
 
 
 def duplicate_lines(text: Column) -> Column:
@@ -54,7 +61,7 @@ def matched_chars(others: str) -> Callable[[Column], Column]:
 
 
 def listed_chars(chars: str) -> Callable[[Column], Column]:
-    return lambda text: (F.length(text) - F.length(F.translate(text, chars, ""))).cast("long")
+    return lambda text: (F.length(text) - F.length(without(text, chars))).cast("long")
 
 
 def repeated_words(text: Column, window: int = WINDOW) -> Column:
@@ -130,15 +137,14 @@ class Measure:
 #: Measures by name, those of the base rules first. One unit is about a nanosecond on one core.
 MEASURES: dict[str, Measure] = {
     "n_words": Measure(word_count, 4, 30),
-    "word_chars": Measure(word_chars, 12),
-    "n_symbols": Measure(listed_chars(SYMBOLS), 12),
+    "word_chars": Measure(word_chars, 10),
+    "n_symbols": Measure(listed_chars(SYMBOLS), 9),
     "n_dup_lines": Measure(duplicate_lines, 4, 0, 300),
     "n_repeat_words": Measure(repeated_words, 4, 1500),
     "n_lines": Measure(lambda text: F.size(lines_of(text)).cast("long"), 4, 0, 150),
-    "n_letters": Measure(matched_chars(r"[^\p{L}]+"), 10, 60),
-    "n_capitals": Measure(matched_chars(r"[^\p{Lu}]+"), 10, 20),
-    "n_shouts": Measure(listed_chars("!?"), 12),
-    "n_digits": Measure(listed_chars("0123456789"), 12),
+    "n_capitals": Measure(matched_chars(r"[^\p{Lu}]+"), 8),
+    "n_shouts": Measure(listed_chars("!?"), 3),
+    "n_digits": Measure(listed_chars("0123456789"), 10),
 }
 BASE_MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
@@ -167,7 +173,7 @@ RULES = (
     Rule("repeated_windows", lambda m: 100 * m("n_repeat_words") > MAX_REPEAT_PERCENT * m("n_words")),
     Rule("symbols", lambda m: 10 * m("n_symbols") > 3 * m("n_words")),
     Rule("shouts", lambda m: 10 * m("n_shouts") > 3 * m("n_words")),
-    Rule("capitals", lambda m: 2 * m("n_capitals") > m("n_letters")),
+    Rule("capitals", lambda m: 2 * m("n_capitals") > m("word_chars")),
     Rule("digits", lambda m: 2 * m("n_digits") > m("word_chars")),
     Rule("duplicate_lines", lambda m: 2 * m("n_dup_lines") > m("n_lines")),
 )
@@ -194,7 +200,7 @@ class RuleEstimate:
         return self.selectivity / max(self.cost, 1e-9)
 
 
-def profile_rules(df: DataFrame, rules: Sequence[Rule] = RULES, text: str = "text", sample_rows: int = 20_000) -> Profile:
+def profile_rules(df: DataFrame, rules: Sequence[Rule] = RULES, text: str = "text", sample_rows: int = 5_000) -> Profile:
     """Judge some ``sample_rows`` rows of the whole table by all rules, in one pass that moves counts only.
 
     A row is in the sample by a hash of its columns, at a rate that follows from the number of rows.
@@ -303,13 +309,13 @@ WITH d AS (
          CAST(length(regexp_replace(text, '[\x20\x09-\x0D]+', '', 'g')) AS BIGINT) AS word_chars,
          CAST(length(text) - length(regexp_replace(text, '[#*$%&|<>]', '', 'g')) AS BIGINT) AS n_symbols,
          CAST(len(ls) - len(list_distinct(ls)) AS BIGINT) AS n_dup_lines, len(ls) AS n_lines,
-         length(regexp_replace(text, '[^\p{L}]+', '', 'g')) AS n_letters, length(regexp_replace(text, '[^\p{Lu}]+', '', 'g')) AS n_capitals,
+         length(regexp_replace(text, '[^\p{Lu}]+', '', 'g')) AS n_capitals,
          length(regexp_replace(text, '[^!?]+', '', 'g')) AS n_shouts, length(regexp_replace(text, '[^0-9]+', '', 'g')) AS n_digits,
          CAST(coalesce(n.n, 0) AS BIGINT) AS n_repeat_words
   FROM w LEFT JOIN n USING (rid)
 )
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed,
        NOT (n_words < 20 OR 100 * n_repeat_words > 30 * n_words OR 10 * n_symbols > 3 * n_words OR 10 * n_shouts > 3 * n_words
-            OR 2 * n_capitals > n_letters OR 2 * n_digits > word_chars OR 2 * n_dup_lines > n_lines) AS kept
+            OR 2 * n_capitals > word_chars OR 2 * n_digits > word_chars OR 2 * n_dup_lines > n_lines) AS kept
 FROM m
 """

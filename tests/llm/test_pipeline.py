@@ -22,9 +22,9 @@ def keeps(text):
     covered = {i + k for at in places.values() if len(at) > 1 for i in at for k in range(8)}
     lines = [x for x in text.split("\n") if WORD.search(x)]
     symbols, chars, shouts, digits = len(re.findall(r"[#*$%&|<>]", text)), sum(map(len, w)), len(re.findall("[!?]", text)), len(re.findall("[0-9]", text))
-    capitals, letters = sum(unicodedata.category(c) == "Lu" for c in text), sum(unicodedata.category(c)[0] == "L" for c in text)
+    capitals = sum(unicodedata.category(c) == "Lu" for c in text)
     base = n < 20 or 100 * len(covered) > 30 * n
-    return not (base or 10 * symbols > 3 * n or 10 * shouts > 3 * n or 2 * capitals > letters or 2 * digits > chars or 2 * (len(lines) - len(set(lines))) > len(lines))
+    return not (base or 10 * symbols > 3 * n or 10 * shouts > 3 * n or 2 * capitals > chars or 2 * digits > chars or 2 * (len(lines) - len(set(lines))) > len(lines))
 
 
 def near_classes(docs):
