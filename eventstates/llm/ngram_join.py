@@ -538,10 +538,11 @@ def one_of_each_class(df: DataFrame, key: str = "doc_id", text: str = "text", **
     """The rows of ``df`` that stand for their class of near copies: least id, then least digest; equal rows leave one."""
     found = jaccard_join(df, key, text, **options).filter("is_first")
     mine = free_name(df, "near_key")
-    firsts = keep(found.groupBy("class_no").agg(F.min("text_key").alias("k"), F.first("class_id").alias("id")), "firsts").select("k", "id")
-    keyed = df.withColumn(mine, F.md5(whole_text(text).cast("binary")))
-    kept = keyed.join(firsts, (keyed[mine] == firsts["k"]) & keyed[key].eqNullSafe(firsts["id"]), "left_semi")
-    return kept.dropDuplicates([key, mine]).drop(mine)
+    named = lambda text_key, of: F.concat_ws("/", text_key, of.cast("string"))  # noqa: E731  one name for text and id: both steps below are dealt by it
+    firsts = found.groupBy("class_no").agg(F.min("text_key").alias("k"), F.first("class_id").alias("id"))
+    firsts = keep(firsts.select(named(F.col("k"), F.col("id")).alias(mine)), "firsts")
+    keyed = df.withColumn(mine, named(F.md5(whole_text(text).cast("binary")), F.col(key)))
+    return keyed.join(firsts.hint("merge"), mine, "left_semi").dropDuplicates([mine]).drop(mine)
 
 
 def op8_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
