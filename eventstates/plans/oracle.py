@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from .machine import NEVER, StateMachine, micro_bits
 
+PRIME, STRETCH = 2147483647, 40
 HOUR, DAY, SECOND = 3_600_000_000, 86_400_000_000, 1_000_000
 EVENT_SOURCE = "SELECT 0 AS seq_id, epoch_us(ts) // {w} AS bin, event_type AS event FROM events WHERE ts IS NOT NULL AND event_type IS NOT NULL"
 SOURCES = {
@@ -11,6 +12,9 @@ SOURCES = {
     "orders": "SELECT 0 AS seq_id, epoch_us(o_orderdate) // {w} AS bin, o_orderpriority AS event FROM orders",
     "brands": "SELECT 0 AS seq_id, epoch_us(l_shipdate) // {w} AS bin, p_brand AS event FROM lineitem JOIN part ON l_partkey = p_partkey",
     "nations": "SELECT 0 AS seq_id, epoch_us(o_orderdate) // {w} AS bin, n_name AS event FROM orders JOIN customer ON o_custkey = c_custkey JOIN nation ON c_nationkey = n_nationkey",
+    "replay": """SELECT 0 AS seq_id, d.e // {w} AS bin, 'e' || d.j AS event FROM (
+  SELECT e, s, j, ((e * 8 + j + 1) * 48271 % 2147483647) * 69621 % 2147483647 % 1000 AS dice FROM planted CROSS JOIN (SELECT unnest(generate_series(0, 7)) AS j)
+) d JOIN rates ON rates.s = d.s AND rates.j = d.j WHERE d.dice < rates.p""",
     "conversations": "SELECT conv_id AS seq_id, turn // {w} AS bin, role AS event FROM conversations",
 }
 
@@ -280,10 +284,10 @@ def assign_sql(seeds: tuple[int, ...]) -> str:
 )"""
 
 
-def text_sql(words: list[str]) -> str:
-    """Ticks of text lines: numbered by document and line from the first to the last line that has a stop word."""
+def text_cte(words: list[str]) -> str:
+    """CTEs up to ``ticks`` (t, present) of text lines, numbered by document and line from the first to the last that has a stop word."""
     listed = ", ".join(f"('{w}', {k})" for k, w in enumerate(words))
-    return f"""WITH a(word, j) AS (VALUES {listed}), d AS (
+    return f"""a(word, j) AS (VALUES {listed}), d AS (
   SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS ls FROM documents
 ), l AS (
   SELECT doc_id, unnest(ls) AS line, unnest(generate_series(1, len(ls))) AS k FROM d
@@ -295,5 +299,179 @@ def text_sql(words: list[str]) -> str:
   SELECT bin, list_sort(list(j)) AS present FROM w GROUP BY bin
 ), z AS (
   SELECT unnest(generate_series((SELECT min(bin) FROM g), (SELECT max(bin) FROM g))) AS bin
-) SELECT CAST(z.bin - (SELECT min(bin) FROM g) + 1 AS BIGINT) AS t, coalesce(array_to_string(present, ','), '') AS present, CAST(coalesce(len(present), 0) AS BIGINT) AS n_types
-FROM z LEFT JOIN g USING (bin)"""
+), ticks AS (
+  SELECT CAST(z.bin - (SELECT min(bin) FROM g) + 1 AS BIGINT) AS t, coalesce(present, []) AS present FROM z LEFT JOIN g USING (bin)
+)"""
+
+
+def text_sql(words: list[str]) -> str:
+    return f"WITH {text_cte(words)} SELECT t, array_to_string(present, ',') AS present, CAST(len(present) AS BIGINT) AS n_types FROM ticks"
+
+
+def decode_text_sql(machine: StateMachine, words: list[str]) -> str:
+    return f"WITH RECURSIVE {path_cte(machine, text_cte(words))} SELECT CAST(t AS BIGINT) AS t, CAST(s AS INTEGER) AS state FROM path"
+
+
+TREE_BITS_DAYS = f"""WITH {DAYS}, y AS (
+  SELECT (t - 1) // 24 AS day, t, unnest(present) AS j FROM ticks
+), b AS (
+  SELECT x.day, z.j, count(*) AS n11 FROM y x JOIN y z ON z.t = x.t AND z.j = x.j + 1 GROUP BY 1, 2
+), e AS (
+  SELECT v.day, v.n, u.n1 AS nl, v.n1 AS nj, coalesce(b.n11, 0) AS n11 FROM c u JOIN c v ON v.day = u.day AND v.j = u.j + 1 LEFT JOIN b ON b.day = v.day AND b.j = v.j
+), s AS (
+  SELECT day, {own_bits('n1', 'n')} AS bits FROM c WHERE j = 0
+  UNION ALL SELECT day, {own_bits('n11', 'nl')} + {own_bits('(nj - n11)', '(n - nl)')} FROM e
+) SELECT CAST(day AS BIGINT) AS day, round(sum(bits), 6) + 0.0 AS bits FROM s GROUP BY day"""
+
+
+def bottom_up_sql(days: int, left: int, m: int) -> str:
+    """Days merged one pair at a time: a table per step."""
+    cell = range(1, m + 1)
+    penalty = " + ".join(f"{own_bits(f'(xs[{k}] + xs2[{k}])', '(n + n2)')} - {own_bits(f'xs[{k}]', 'n')} - {own_bits(f'xs2[{k}]', 'n2')}" for k in cell)
+    united = ", ".join(f"xs[{k}] + xs2[{k}]" for k in cell)
+    out = f"WITH {DAYS}, s0 AS MATERIALIZED (SELECT day * 24 + 1 AS start_t, n, list(n1 ORDER BY j) AS xs FROM c GROUP BY day, n)"
+    for r in range(days - left):
+        out += f""", q{r} AS MATERIALIZED (
+  SELECT *, lead(n) OVER w AS n2, lead(xs) OVER w AS xs2, lead(start_t) OVER w AS next_t FROM s{r} WINDOW w AS (ORDER BY start_t)
+), z{r} AS MATERIALIZED (
+  SELECT start_t AS kept_t, next_t AS gone_t FROM q{r} WHERE n2 IS NOT NULL ORDER BY round({penalty}, 6), start_t LIMIT 1
+), s{r + 1} AS MATERIALIZED (
+  SELECT start_t, CASE WHEN start_t = kept_t THEN n + n2 ELSE n END AS n, CASE WHEN start_t = kept_t THEN [{united}] ELSE xs END AS xs FROM q{r} CROSS JOIN z{r} WHERE start_t <> gone_t
+)"""
+    return out + f" SELECT CAST(start_t AS BIGINT) AS start_t, CAST(n AS BIGINT) AS len FROM s{days - left}"
+
+
+def best_tree_sql() -> str:
+    """All trees over five types with root 0, by the parents of the others."""
+
+    def above(x: str) -> str:
+        return f"(CASE {x} WHEN 1 THEN p1 WHEN 2 THEN p2 WHEN 3 THEN p3 WHEN 4 THEN p4 ELSE 0 END)"
+
+    ends = " AND ".join(f"{above(above(above(f'p{j}')))} = 0" for j in range(1, 5))
+    return f"""WITH {PAIRS}, e AS (
+  SELECT l, j, 0.0 - {own_bits('n11', 'nl')} - {own_bits('n01', '(n - nl)')} AS w FROM w
+), t AS (
+  SELECT a1.l AS p1, a2.l AS p2, a3.l AS p3, a4.l AS p4, a1.w + a2.w + a3.w + a4.w - (SELECT {own_bits('ones', 'n')} FROM o CROSS JOIN n WHERE j = 0) AS total
+  FROM e a1 CROSS JOIN e a2 CROSS JOIN e a3 CROSS JOIN e a4 WHERE a1.j = 1 AND a2.j = 2 AND a3.j = 3 AND a4.j = 4
+), best AS (
+  SELECT * FROM t WHERE {ends} ORDER BY total DESC LIMIT 1
+) SELECT CAST(unnest([0, 1, 2, 3, 4]) AS INTEGER) AS child, CAST(unnest([-1, p1, p2, p3, p4]) AS INTEGER) AS parent, round(total, 4) AS log2_weight FROM best"""
+
+
+def forest_sql(machine: StateMachine) -> str:
+    """Micro-bits of the observations under a machine of trees: one price per state, type, parent's and own presence."""
+    rows = []
+    for s in range(machine.k):
+        for up, p in ((0, machine.if_absent[s]), (1, machine.if_present[s])):
+            for x, q in ((0, 1 - p), (1, p)):
+                rows += [f"({s}, {j}, {machine.parent[s, j]}, {up}, {x}, {c})" for j, c in enumerate(micro_bits(q))]
+    return f"""WITH {ticks_cte()}, price(s, j, p, up, x, c) AS (VALUES {', '.join(rows)}), d AS (
+  SELECT DISTINCT present FROM ticks
+), o AS (
+  SELECT present, a.j, CASE WHEN list_contains(present, a.j) THEN 1 ELSE 0 END AS x FROM d CROSS JOIN a
+) SELECT array_to_string(o.present, ',') AS present, CAST(q.s AS INTEGER) AS state, CAST(sum(q.c) AS BIGINT) AS micro_bits
+FROM o JOIN price q ON q.j = o.j AND q.x = o.x AND q.up = CASE WHEN q.p >= 0 AND list_contains(o.present, q.p) THEN 1 ELSE 0 END GROUP BY o.present, q.s"""
+
+
+def hashed_sql(k: int, m: int, seed: int) -> str:
+    return f"""SELECT CAST(s AS INTEGER) AS state, CAST(j AS INTEGER) AS event_idx,
+  round(0.05::DOUBLE + 0.9::DOUBLE * (((({seed} * 1009 + s * 9176 + j * 131 + 7) % {PRIME}) * 48271 % {PRIME}) * 48271 % {PRIME})::DOUBLE / {PRIME}, 9) AS p
+FROM (SELECT unnest(generate_series(0, {k - 1})) AS s) CROSS JOIN (SELECT unnest(generate_series(0, {m - 1})) AS j)"""
+
+
+CLUSTER_DYNAMICS_TAIL = """, pt AS (
+  SELECT t, near.cluster AS s FROM ticks JOIN near ON near.day = (t - 1) // 24
+), mv AS (
+  SELECT x.s AS i, y.s AS j, count(*) AS n FROM pt x JOIN pt y ON y.t = x.t + 1 GROUP BY 1, 2
+), oc AS (
+  SELECT s, count(*) AS n FROM pt GROUP BY s
+), ms AS (
+  SELECT x.cluster AS i, y.cluster AS j, count(*) AS n FROM near x JOIN near y ON y.day = x.day + 1 GROUP BY 1, 2
+) SELECT 'per_tick' AS counted, CAST(mv.i AS BIGINT) AS i, CAST(mv.j AS BIGINT) AS j, round(mv.n::DOUBLE / oc.n, 9) AS p FROM mv JOIN oc ON oc.s = mv.i
+UNION ALL SELECT 'per_segment', CAST(i AS BIGINT), CAST(j AS BIGINT), round(n::DOUBLE / sum(n) OVER (PARTITION BY i), 9) FROM ms"""
+
+
+def _charged(n: str, p: str) -> str:
+    return f"(CASE WHEN {n} = 0 THEN 0 ELSE -{n} * log2({p}) END)"
+
+
+def interval_tail(k: int) -> str:
+    """Model and data bits of each day under three coders, from the clusters of :func:`assign_sql`."""
+    own = f"{_charged('c.n1', '(g.n1::DOUBLE / g.n)')} + {_charged('(c.n - c.n1)', '((g.n - g.n1)::DOUBLE / g.n)')}"
+    edge = (
+        f"{_charged('e.n11', '(g.n11::DOUBLE / g.nl)')} + {_charged('(e.nl - e.n11)', '((g.nl - g.n11)::DOUBLE / g.nl)')} + "
+        f"{_charged('(e.nj - e.n11)', '((g.nj - g.n11)::DOUBLE / (g.n - g.nl))')} + {_charged('(e.n - e.nl - e.nj + e.n11)', '((g.n - g.nl - g.nj + g.n11)::DOUBLE / (g.n - g.nl))')}"
+    )
+    return f""", y AS (
+  SELECT (t - 1) // 24 AS day, t, unnest(present) AS j FROM ticks
+), b AS (
+  SELECT x.day, z.j, count(*) AS n11 FROM y x JOIN y z ON z.t = x.t AND z.j = x.j + 1 GROUP BY 1, 2
+), e AS (
+  SELECT v.day, v.j, v.n, u.n1 AS nl, v.n1 AS nj, coalesce(b.n11, 0) AS n11 FROM c u JOIN c v ON v.day = u.day AND v.j = u.j + 1 LEFT JOIN b ON b.day = v.day AND b.j = v.j
+), g1 AS (
+  SELECT cluster, j, sum(n) AS n, sum(n1) AS n1 FROM c JOIN near USING (day) GROUP BY 1, 2
+), g2 AS (
+  SELECT cluster, j, sum(n) AS n, sum(nl) AS nl, sum(nj) AS nj, sum(n11) AS n11 FROM e JOIN near USING (day) GROUP BY 1, 2
+), mm AS (
+  SELECT count(*) AS m FROM a
+), u AS (
+  SELECT day, cluster, day = min(day) OVER (PARTITION BY cluster) AS first FROM near
+), data AS (
+  SELECT day, 'local' AS coder, {own_bits('n1', 'n')} AS bits FROM c
+  UNION ALL SELECT c.day, 'shared_independent', {own} FROM c JOIN near USING (day) JOIN g1 g ON g.cluster = near.cluster AND g.j = c.j
+  UNION ALL SELECT c.day, 'shared_tree', {own} FROM c JOIN near USING (day) JOIN g1 g ON g.cluster = near.cluster AND g.j = c.j WHERE c.j = 0
+  UNION ALL SELECT e.day, 'shared_tree', {edge} FROM e JOIN near USING (day) JOIN g2 g ON g.cluster = near.cluster AND g.j = e.j
+) SELECT CAST(data.day AS BIGINT) AS "interval", coder,
+  round(CASE WHEN coder = 'local' OR (first AND coder = 'shared_independent') THEN m * log2(m) WHEN first THEN (3 * m - 1) * log2(m) ELSE log2({k}) END, 6) AS model_bits,
+  round(sum(bits), 6) + 0.0 AS data_bits FROM data JOIN u USING (day) CROSS JOIN mm GROUP BY data.day, coder, first, m"""
+
+
+def piecewise_dp_sql(most: int) -> str:
+    """Least bits up to each day, a table per day."""
+    out = f"""WITH {DAYS}, md AS (
+  SELECT j, quantile_cont(n1, 0.5) AS q FROM c GROUP BY j
+), above AS (
+  SELECT day + 1 AS d, j, CASE WHEN n1 > q THEN 1 ELSE 0 END AS v FROM c JOIN md USING (j)
+), tt AS (
+  SELECT max(d) AS t FROM above
+), pre AS (
+  SELECT d, j, sum(v) OVER (PARTITION BY j ORDER BY d) AS s FROM above UNION ALL SELECT 0, j, 0 FROM a
+), k AS MATERIALIZED (
+  SELECT u.d AS i, v.d AS e, (SELECT log2(t) FROM tt) + sum({own_bits('(v.s - u.s)', '(v.d - u.d)')}) AS cost FROM pre u JOIN pre v ON u.j = v.j AND u.d < v.d GROUP BY 1, 2
+), b0 AS MATERIALIZED (SELECT 0 AS d, 0.0::DOUBLE AS v)"""
+    for e in range(1, most + 1):
+        before = " UNION ALL ".join(f"SELECT d, v FROM b{i}" for i in range(e))
+        out += f", b{e} AS MATERIALIZED (SELECT {e} AS d, min(p.v + k.cost) AS v FROM ({before}) p JOIN k ON k.i = p.d AND k.e = {e})"
+    every = " UNION ALL ".join(f"SELECT d, v FROM b{i}" for i in range(1, most + 1))
+    return out + f" SELECT CAST(t AS BIGINT) AS ticks, round(v, 4) AS bits FROM tt JOIN ({every}) z ON z.d = tt.t"
+
+
+PIECEWISE_GROUPS = f"""WITH {PAIRS}, o2 AS (
+  SELECT row_number() OVER (ORDER BY ones, j) AS k, ones, n FROM o CROSS JOIN n
+), cut AS (
+  SELECT b, ones, n, sum(CASE WHEN k > 1 AND (b // (2 ** (k - 2))::BIGINT) % 2 = 1 THEN 1 ELSE 0 END) OVER (PARTITION BY b ORDER BY k) AS gno
+  FROM (SELECT unnest(generate_series(0, (SELECT (2 ** (count(*) - 1))::BIGINT - 1 FROM o))) AS b) CROSS JOIN o2
+), h AS (
+  SELECT b, gno, sum(ones) AS n1, sum(n) AS nn FROM cut GROUP BY 1, 2
+), f AS (
+  SELECT b, sum({own_bits('n1', 'nn')} + 2 * (SELECT log2(count(*)) FROM o)) AS bits FROM h GROUP BY b
+) SELECT CAST((SELECT n FROM n) AS BIGINT) AS ticks, round(min(bits), 4) AS bits FROM f"""
+
+
+def replay_sql(machine: StateMachine) -> str:
+    """The planted log by arithmetic on event ids, decoded with the planted machine."""
+    rates = ", ".join(f"({s}, {j}, {round(float(p) * 1000)})" for s, row in enumerate(machine.if_absent) for j, p in enumerate(row))
+    head = f"""rates(s, j, p) AS (VALUES {rates}), planted AS (
+  SELECT e, ((e // {STRETCH} + 1) * 48271 % {PRIME}) * 69621 % {PRIME} % 3 AS s FROM (SELECT DISTINCT event_id % {PRIME} AS e FROM events)
+), """
+    return f"""WITH RECURSIVE {head}{path_cte(machine, ticks_cte('replay', 1))} SELECT CAST(planted.s AS BIGINT) AS truth, CAST(path.s AS INTEGER) AS state, CAST(count(*) AS BIGINT) AS n
+FROM path JOIN planted ON planted.e = path.t + (SELECT min(bin) FROM g) - 1 GROUP BY 1, 2"""
+
+
+CUBE_TAIL = _COUNTS + " SELECT CAST(coalesce(s, -1) AS INTEGER) AS state, CAST(coalesce(j, -1) AS INTEGER) AS event_idx, CAST(sum(n1) AS BIGINT) AS n, CAST(grouping(s, j) AS INTEGER) AS level FROM ob GROUP BY CUBE (s, j)"
+GROUPING_SETS = "SELECT coalesce(event_type, '') AS event, CAST(coalesce(h, -1) AS INTEGER) AS h, CAST(count(*) AS BIGINT) AS n FROM (SELECT event_type, hour(ts) AS h FROM events) GROUP BY GROUPING SETS ((event_type), (h), ())"
+_HOURS = "WITH a AS (SELECT event_type, dense_rank() OVER (ORDER BY event_type) - 1 AS j FROM (SELECT DISTINCT event_type FROM events)), x AS (SELECT CAST(hour(ts) AS INTEGER) AS h, j FROM events JOIN a USING (event_type))"
+TYPE_HOURS = _HOURS + " SELECT h, " + ", ".join(f"CAST(count(*) FILTER (WHERE j = {j}) AS BIGINT) AS t{j}" for j in range(5)) + " FROM x GROUP BY h"
+UNPIVOTED_HOURS = _HOURS + " SELECT h, 't' || k.j AS type, CAST(count(x.j) AS BIGINT) AS n FROM (SELECT DISTINCT h FROM x) CROSS JOIN (SELECT j FROM a) k LEFT JOIN x USING (h, j) GROUP BY h, k.j"
+VALUE_QUANTILES = """SELECT event_type AS event, round(quantile_cont(value, 0.5), 6) AS median, CAST(count(DISTINCT user_id) AS BIGINT) AS users, round(stddev_samp(value), 6) AS spread,
+  CAST(arg_max(event_id, {'v': value, 'e': event_id}) AS BIGINT) AS top FROM events GROUP BY 1"""

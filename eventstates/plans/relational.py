@@ -2,20 +2,25 @@
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..functions import costs
+from ..operators import baselines, fit
 from ..operators.baselines import pair_episodes
-from ..operators.decode import decode, path_stats, path_to_segments
-from ..operators.fit import fit_dynamics, fit_independent
+from ..operators.cluster import nearest, segment_bits, segment_dynamics, segment_stats
+from ..operators.decode import Stats, decode, emission_bits, path_stats, path_to_segments
+from ..operators.fit import fit_dynamics, fit_independent, fit_tree
 from ..operators.metrics import contingency, state_durations
-from ..operators.timeline import Timeline, TimelineSpec, alphabet_frame, alphabet_of, build_timeline, pattern_dictionary, runs
+from ..operators.segment import Segments, heap_merge, merge_prices
+from ..operators.timeline import LocalLog, Timeline, TimelineSpec, alphabet_frame, alphabet_of, build_timeline, count_ticks, pattern_dictionary, runs
 from ..sources import logs
 from . import oracle
 from .learn import LearnOptions, LearnResult, learn
-from .machine import StateMachine, micro_bits
+from .machine import StateMachine, hashed_machine, random_machine
 
 HOURLY = TimelineSpec(width=oracle.HOUR)
 
@@ -58,96 +63,123 @@ def runs_hour(spark: SparkSession, sf_dir: str) -> DataFrame:
     return runs(hourly(spark, sf_dir).ticks).select("start_t", "len", shown("present").alias("present"))
 
 
-def day_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(day, n, event_idx, n_present): presence counts of segments of 24 hours, zeros included."""
-    line = hourly(spark, sf_dir)
-    day = F.floor((F.col("t") - 1) / 24).alias("day")
-    size = line.ticks.groupBy(day).agg(F.count("*").alias("n"))
-    seen = line.ticks.select(day, F.explode("present").alias("event_idx")).groupBy("day", "event_idx").agg(F.count("*").alias("n_present"))
-    grid = size.withColumn("event_idx", F.explode(F.sequence(F.lit(0), F.lit(line.m - 1))))
-    return grid.join(seen, ["day", "event_idx"], "left").select("day", "n", "event_idx", F.coalesce("n_present", F.lit(0)).alias("n_present"))
+def day_segments(spark: SparkSession, sf_dir: str, pairs: bool = False) -> tuple[Timeline, Segments, Stats]:
+    """The hourly log cut into days of 24 ticks, and the counts of each day as a state of its own."""
+    line = hourly(spark, sf_dir).persist()
+    ticks = count_ticks(line)
+    start = np.arange(1, ticks + 1, 24)
+    cuts = Segments(np.zeros(len(start), np.int64), start, np.diff(np.r_[start, ticks + 1]), np.zeros((len(start), line.m), np.int64))
+    stats = segment_stats(line, cuts, np.arange(len(start)), len(start), pairs)
+    return line, replace(cuts, ones=stats.ones), stats
 
 
 def fit_by_day(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return day_counts(spark, sf_dir).select("day", "event_idx", "n_present", F.round(F.col("n_present") / F.col("n"), 9).alias("p"))
+    line, cuts, stats = day_segments(spark, sf_dir)
+    p = fit_independent(stats).if_absent
+    rows = [(d, j, int(stats.ones[d, j]), round(float(p[d, j]), 9)) for d in range(len(cuts)) for j in range(line.m)]
+    return spark.createDataFrame(rows, "day long, event_idx int, n_present long, p double")
 
 
-def bits_by_day(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return day_counts(spark, sf_dir).groupBy("day").agg(F.round(F.sum(costs.count_bits_column(F.col("n_present"), F.col("n"))), 6).alias("bits"))
+def bits_by_day(family: str):
+    """Likelihood of each day's ticks, in bits, under a model of its own: independent, or a chain of dependent types."""
 
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        line, cuts, stats = day_segments(spark, sf_dir, family == "tree")
+        machine = fit_independent(stats) if family == "independent" else fit_tree(stats, np.tile(np.arange(line.m) - 1, (len(cuts), 1)))
+        bits = segment_bits(line, cuts, np.arange(len(cuts)), machine)
+        return spark.createDataFrame([(d, round(float(x), 6) + 0.0) for d, x in enumerate(bits)], "day long, bits double")
 
-def day_models(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(day, n, ones): counts as one array per segment."""
-    rows = day_counts(spark, sf_dir).groupBy("day", "n").agg(F.array_sort(F.collect_list(F.struct("event_idx", "n_present"))).alias("x"))
-    return rows.select("day", "n", F.transform("x", lambda e: e["n_present"]).alias("ones"))
+    return query
 
 
 def penalties(spark: SparkSession, sf_dir: str) -> DataFrame:
-    along = Window.orderBy("day")
-    rows = day_models(spark, sf_dir).withColumns({"n2": F.lead("n").over(along), "ones2": F.lead("ones").over(along)}).filter("n2 is not null")
-    return rows.select("day", (F.round(costs.merge_penalty(F.col("n"), F.col("ones"), F.col("n2"), F.col("ones2")), 6) + 0.0).alias("penalty"))
+    _, cuts, _ = day_segments(spark, sf_dir)
+    return spark.createDataFrame([(d, round(float(x), 6) + 0.0) for d, x in enumerate(merge_prices(cuts.size, cuts.ones))], "day long, penalty double")
+
+
+def bottom_up_days(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Days merged to five segments, the cheapest neighbours first."""
+    left = heap_merge(day_segments(spark, sf_dir)[1], 5)
+    return spark.createDataFrame([(int(a), int(n)) for a, n in zip(left.start, left.size)], "start_t long, len long")
 
 
 def divergences(spark: SparkSession, sf_dir: str) -> DataFrame:
-    models = day_models(spark, sf_dir).select("day", F.transform("ones", lambda x: x / F.col("n")).alias("p"))
-    pairs = models.join(F.broadcast(models.select(F.col("day").alias("other"), F.col("p").alias("q"))), F.col("day") < F.col("other"))
-    both = [(F.round(costs.model_divergence(F.col("p"), F.col("q"), kind), 6) + 0.0).alias(kind) for kind in ("event_kl", "bernoulli_kl")]
-    return pairs.select("day", "other", *both)
+    """Divergences between the models of all days: thirty of them."""
+    p = fit_independent(day_segments(spark, sf_dir)[2]).if_absent
+    rows = []
+    for d in range(len(p) - 1):
+        both = [costs.DIVERGENCES[kind](p[d + 1 :], p[d]) for kind in ("event_kl", "bernoulli_kl")]
+        rows += [(d, d + 1 + k, *(round(float(x), 6) + 0.0 for x in found)) for k, found in enumerate(zip(*both))]
+    return spark.createDataFrame(rows, "day long, other long, event_kl double, bernoulli_kl double")
 
 
 def observation_bits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Micro-bits of each distinct observation under each state of the fixed machine, as column expressions."""
+    """Micro-bits of each distinct observation under each state of the fixed machine."""
     line = hourly(spark, sf_dir)
-    machine = fixed_machine(3, line.m)
-    rows = [(s, int(micro_bits(1 - machine.if_absent[s]).sum()), [int(x) for x in micro_bits(machine.if_absent[s]) - micro_bits(1 - machine.if_absent[s])]) for s in range(3)]
-    states = F.broadcast(spark.createDataFrame(rows, "state int, base long, extra array<long>"))
-    cost = F.aggregate("present", F.col("base"), lambda total, j: total + F.get("extra", j))
-    return pattern_dictionary(line.ticks).join(states).select(shown("present").alias("present"), "state", cost.alias("micro_bits"))
+    return emission_bits(pattern_dictionary(line.ticks), fixed_machine(3, line.m)).select(shown("present").alias("present"), "state", "micro_bits")
 
 
-def pair_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The four cells of each ordered pair of types; pairs are counted on distinct observations, not on ticks."""
+def fixed_trees(k: int) -> StateMachine:
+    """States over five types that share a tree: root 2, 0 and 1 under it, 3 and 4 under 0."""
+    parent, j, s = np.tile([2, 2, -1, 0, 0], (k, 1)), np.arange(5)[None, :], np.arange(k)[:, None]
+    absent, present = (1 + (3 * j + 4 * s) % 8) / 10, (1 + (5 * j + 2 * s + 3) % 8) / 10
+    base = fixed_machine(k, 5)
+    return StateMachine(base.init, base.trans, parent, np.where(parent < 0, absent, present), absent, "tree")
+
+
+def tree_factorisation(spark: SparkSession, sf_dir: str) -> DataFrame:
     line = hourly(spark, sf_dir)
-    seen = pattern_dictionary(line.ticks)
-    one = seen.select(F.explode("present").alias("j"), "n_ticks").groupBy("j").agg(F.sum("n_ticks").alias("ones"))
-    types = spark.range(line.m).select(F.col("id").cast("int").alias("j"))
-    ones = types.join(one, "j", "left").select("j", F.coalesce("ones", F.lit(0)).alias("ones"))
-    both = seen.select(F.explode("present").alias("parent"), "present", "n_ticks").select("parent", F.explode("present").alias("child"), "n_ticks")
-    both = both.groupBy("parent", "child").agg(F.sum("n_ticks").alias("n11"))
-    total = seen.agg(F.sum("n_ticks")).first()[0] or 0
-    grid = ones.select(F.col("j").alias("parent"), F.col("ones").alias("nl")).join(F.broadcast(ones.select(F.col("j").alias("child"), F.col("ones").alias("nj"))), F.col("parent") != F.col("child"))
-    cells = grid.join(both, ["parent", "child"], "left").withColumn("n11", F.coalesce("n11", F.lit(0)))
-    return cells.select(
-        "parent", "child", "n11", (F.col("nl") - F.col("n11")).alias("n10"), (F.col("nj") - F.col("n11")).alias("n01"),
-        (F.lit(total) - F.col("nl") - F.col("nj") + F.col("n11")).alias("n00"), "nl", "nj", F.lit(total).alias("n"),
-    )
+    return emission_bits(pattern_dictionary(line.ticks), fixed_trees(2)).select(shown("present").alias("present"), "state", "micro_bits")
 
 
-def pair_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return pair_counts(spark, sf_dir).select("parent", "child", "n11", "n10", "n01", "n00")
+def whole_counts(spark: SparkSession, sf_dir: str) -> tuple[int, np.ndarray, np.ndarray]:
+    """Ticks, ticks with each type and ticks with each pair of types, of the hourly log as one state."""
+    line = hourly(spark, sf_dir).persist()
+    stats = path_stats(line, random_machine(1, line.m), True)
+    return int(stats.n[0]), stats.ones[0], stats.both[0]
 
 
-def conditionals(spark: SparkSession, sf_dir: str) -> DataFrame:
-    nl, nj, n = F.col("nl"), F.col("nj"), F.col("n")
-    present = F.when(nl == 0, nj / n).otherwise(F.try_divide("n11", "nl"))
-    absent = F.when(nl == n, nj / n).otherwise(F.try_divide(F.col("n01"), n - nl))
-    return pair_counts(spark, sf_dir).select("parent", "child", F.round(present, 9).alias("p_if_present"), F.round(absent, 9).alias("p_if_absent"))
+def _pairs(m: int) -> list[tuple[int, int]]:
+    return [(l, j) for l in range(m) for j in range(m) if l != j]
+
+
+def pair_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    n, ones, both = whole_counts(spark, sf_dir)
+    cells = [(l, j, int(both[l, j]), int(ones[l] - both[l, j]), int(ones[j] - both[l, j]), int(n - ones[l] - ones[j] + both[l, j])) for l, j in _pairs(len(ones))]
+    return spark.createDataFrame(cells, "parent int, child int, n11 long, n10 long, n01 long, n00 long")
 
 
-def _edge_bits() -> Column:
-    return costs.count_bits_column(F.col("n11"), F.col("nl")) + costs.count_bits_column(F.col("n01"), F.col("n") - F.col("nl"))
+def conditionals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    n, ones, both = whole_counts(spark, sf_dir)
+    present, absent = fit.pair_conditionals(n, ones, both)
+    rows = [(l, j, round(float(present[l, j]), 9), round(float(absent[l, j]), 9)) for l, j in _pairs(len(ones))]
+    return spark.createDataFrame(rows, "parent int, child int, p_if_present double, p_if_absent double")
 
 
 def tree_weights(spark: SparkSession, sf_dir: str) -> DataFrame:
-    cells = pair_counts(spark, sf_dir)
-    edges = cells.select("parent", "child", (F.round(-_edge_bits(), 6) + 0.0).alias("log2w"))
-    roots = cells.select(F.lit(-1).alias("parent"), "child", (F.round(-costs.count_bits_column(F.col("nj"), F.col("n")), 6) + 0.0).alias("log2w")).distinct()
-    return edges.unionByName(roots)
+    root, edge = fit.tree_weights(*whole_counts(spark, sf_dir))
+    rows = [(l, j, round(float(edge[l, j]), 6) + 0.0) for l, j in _pairs(len(root))] + [(-1, j, round(float(w), 6) + 0.0) for j, w in enumerate(root)]
+    return spark.createDataFrame(rows, "parent int, child int, log2w double")
 
 
 def mutual_information(spark: SparkSession, sf_dir: str) -> DataFrame:
-    gain = costs.count_bits_column(F.col("nj"), F.col("n")) - _edge_bits()
-    return pair_counts(spark, sf_dir).filter("parent < child").select("parent", "child", (F.round(gain, 6) + 0.0).alias("bits"))
+    root, edge = fit.tree_weights(*whole_counts(spark, sf_dir))
+    rows = [(l, j, round(float(edge[l, j] - root[j]), 6) + 0.0) for l, j in _pairs(len(root)) if l < j]
+    return spark.createDataFrame(rows, "parent int, child int, bits double")
+
+
+def best_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Parents in the best tree of the hourly log, seen from type 0, and the weight of the tree."""
+    root, edge = fit.tree_weights(*whole_counts(spark, sf_dir))
+    parent = fit.update_tree_exact(root, edge)
+    weight = round(fit.tree_weight(parent, root, edge), 4)
+    return spark.createDataFrame([(j, int(l), weight) for j, l in enumerate(parent)], "child int, parent int, log2_weight double")
+
+
+def hashed_start(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rates of a random start that any engine can draw."""
+    p = hashed_machine(3, 5, 11).if_absent
+    return spark.createDataFrame([(s, j, round(float(p[s, j]), 9)) for s in range(3) for j in range(5)], "state int, event_idx int, p double")
 
 
 def decoded(spark: SparkSession, sf_dir: str, k: int = 3, block_ticks: int = 100_000) -> tuple[Timeline, StateMachine, DataFrame]:
@@ -317,34 +349,149 @@ def episodes(spark: SparkSession, sf_dir: str) -> DataFrame:
 SEED_DAYS = (0, 10, 20)
 
 
-def assigned_days(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """(day, n, ones, cluster): each day's model with the nearest of three seed days; ties to the first seed."""
-    models = day_models(spark, sf_dir).withColumn("p", F.transform("ones", lambda x: x / F.col("n")))
-    seeds = models.filter(F.col("day").isin(*SEED_DAYS)).select(F.col("day").alias("seed"), F.col("p").alias("q"))
-    away = F.round(costs.model_divergence(F.col("p"), F.col("q")), 9)
-    pairs = models.join(F.broadcast(seeds), F.col("day") >= 0)  # three seeds
-    return pairs.groupBy("day", "n", "ones").agg(F.min(F.struct(away.alias("away"), "seed")).alias("best")).select("day", "n", "ones", F.col("best.seed").alias("cluster"))
+def assigned_days(spark: SparkSession, sf_dir: str, pairs: bool = False) -> tuple[Timeline, Segments, Stats, np.ndarray]:
+    """Days, and the nearest of three seed days to each; ties to the first seed."""
+    line, cuts, stats = day_segments(spark, sf_dir, pairs)
+    p = fit_independent(stats).if_absent
+    return line, cuts, stats, nearest(p, p[list(SEED_DAYS)])[0]
 
 
 def cluster_assign(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return assigned_days(spark, sf_dir).select("day", "cluster")
+    group = assigned_days(spark, sf_dir)[3]
+    return spark.createDataFrame([(d, SEED_DAYS[g]) for d, g in enumerate(group)], "day long, cluster long")
 
 
 def pooled_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Occurrence probabilities pooled over the ticks of each cluster."""
-    rows = assigned_days(spark, sf_dir).select("cluster", "n", F.posexplode("ones").alias("event_idx", "x"))
-    return rows.groupBy("cluster", "event_idx").agg(F.round(F.sum("x") / F.sum("n"), 9).alias("p"))
+    """Occurrence probabilities pooled over the ticks of each cluster: the event models of a clustered start."""
+    line, cuts, _, group = assigned_days(spark, sf_dir)
+    p = fit_independent(segment_stats(line, cuts, group, len(SEED_DAYS), False)).if_absent
+    rows = [(SEED_DAYS[g], j, round(float(p[g, j]), 9)) for g in range(len(SEED_DAYS)) for j in range(line.m)]
+    return spark.createDataFrame(rows, "cluster long, event_idx int, p double")
+
+
+def cluster_dynamics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Transitions of a clustered start, counted over ticks and over segments."""
+    line, cuts, _, group = assigned_days(spark, sf_dir)
+    k = len(SEED_DAYS)
+    ticks = fit_dynamics(segment_stats(line, cuts, group, k, False))[1]
+    segments = segment_dynamics(cuts, group, k)[1]
+    left = np.isin(np.arange(k), group[:-1])  # a cluster that no segment leaves has no row here
+    rows = [("per_tick", SEED_DAYS[i], SEED_DAYS[j], round(float(ticks[i, j]), 9)) for i, j in zip(*np.nonzero(ticks))]
+    rows += [("per_segment", SEED_DAYS[i], SEED_DAYS[j], round(float(segments[i, j]), 9)) for i, j in zip(*np.nonzero(segments)) if left[i]]
+    return spark.createDataFrame(rows, "counted string, i long, j long, p double")
+
+
+def interval_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Model and data bits of each day under three coders: a model of its own, shared models, shared models with dependence.
+
+    A shared model is paid for where it is used first; after that only its name is.
+    """
+    line, cuts, stats, group = assigned_days(spark, sf_dir, True)
+    k, days = len(SEED_DAYS), np.arange(len(cuts))
+    pooled = segment_stats(line, cuts, group, k, True)
+    coders = {
+        "local": (fit_independent(stats), days),
+        "shared_independent": (fit_independent(pooled), group),
+        "shared_tree": (fit_tree(pooled, np.tile(np.arange(line.m) - 1, (k, 1))), group),
+    }
+    rows = []
+    for name, (machine, own) in coders.items():
+        first = np.unique(own, return_index=True)[1]
+        for d, bits in enumerate(segment_bits(line, cuts, own, machine)):
+            model = costs.model_bits(1, line.m, machine.family) if d in first else costs.naive_map_bits(1, k)
+            rows.append((d, name, round(model, 6), round(float(bits), 6) + 0.0))
+    return spark.createDataFrame(rows, "interval long, coder string, model_bits double, data_bits double")
+
+
+def daily_log(spark: SparkSession, sf_dir: str) -> LocalLog:
+    """Days of the event log as ticks: which types came more often than on the middle day. One row per day."""
+    ones = day_segments(spark, sf_dir)[1].ones
+    return LocalLog((ones > np.median(ones, axis=0)).astype(np.uint8), [f"e{j}" for j in range(ones.shape[1])])
+
+
+def piecewise_dp_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bits of the best cuts of the daily log at a price without groups."""
+    log = daily_log(spark, sf_dir)
+    n = len(log.present)
+    found = baselines.piecewise_summary(log, "dp", cost=baselines.PiecewiseCost(n, log.m, ordering=False, per_group=0.0))
+    return spark.createDataFrame([(n, round(found.total, 4))], "ticks long, bits double")
+
+
+def piecewise_group_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bits of the best groups of types over the whole hourly log as one segment."""
+    n, ones, _ = whole_counts(spark, sf_dir)
+    price = baselines.PiecewiseCost(n, len(ones))
+    return spark.createDataFrame([(n, round(baselines.group_dp(n, ones, price.group_bits)[0], 4))], "ticks long, bits double")
 
 
 def root_gains(spark: SparkSession, sf_dir: str) -> DataFrame:
     """What each type would gain as the new root of a chain 0 -> 1 -> 2 ...: the election of the greedy tree update."""
-    w = tree_weights(spark, sf_dir)
-    root = w.filter("parent = -1").select(F.col("child").alias("j"), F.col("log2w").alias("own"))
-    up = w.filter("parent >= 0 and child = parent + 1").select(F.col("child").alias("j"), F.col("log2w").alias("now"))
-    down = w.filter("child = 0 and parent > 0").select(F.col("parent").alias("j"), F.col("log2w").alias("then"))
-    old = root.filter("j = 0").select(F.col("own").alias("old"))
-    gain = F.col("own") + F.col("then") - F.col("old") - F.col("now")
-    return root.join(up, "j").join(down, "j").join(F.broadcast(old)).select(F.col("j").alias("candidate"), (F.round(gain, 4) + 0.0).alias("gain"))
+    root, edge = fit.tree_weights(*whole_counts(spark, sf_dir))
+    others, gain = fit.root_gains(np.arange(len(root)) - 1, np.round(root, 6), np.round(edge, 6))
+    return spark.createDataFrame([(int(j), round(float(g), 4) + 0.0) for j, g in zip(others, gain)], "candidate int, gain double")
+
+
+def replay(spark: SparkSession, sf_dir: str) -> tuple[Timeline, DataFrame]:
+    """A planted log drawn from the ids of events by arithmetic that SQL can repeat, and its planted states (seq_id, t, truth)."""
+    machine = fixed_machine(3, 8)
+    ids = logs.table(spark, sf_dir, "events").select(F.pmod(F.col("event_id"), F.lit(oracle.PRIME)).alias("e")).distinct()
+    mixed = lambda x, f: F.pmod(x * F.lit(f).cast("long"), F.lit(oracle.PRIME))
+    planted = ids.withColumn("truth", F.pmod(mixed(mixed(F.floor(F.col("e") / oracle.STRETCH) + 1, 48271), 69621), F.lit(3)))
+    limits = F.array(*[F.array(*[F.lit(int(x)) for x in row]) for row in np.rint(machine.if_absent * 1000)])
+    drawn = planted.withColumn("j", F.explode(F.sequence(F.lit(0), F.lit(7))))
+    dice = F.pmod(mixed(mixed(F.col("e") * 8 + F.col("j") + 1, 48271), 69621), F.lit(1000))
+    hit = drawn.filter(dice < F.get(F.get(limits, F.col("truth").cast("int")), F.col("j")))
+    events = hit.select(F.lit(0).cast("long").alias("seq_id"), F.col("e").alias("ts"), F.concat(F.lit("e"), F.col("j").cast("string")).alias("event"))
+    line = build_timeline(events, TimelineSpec(width=1), [f"e{j}" for j in range(8)]).persist()
+    return line, line.ticks.select("seq_id", "t", F.col("bin").alias("e")).join(planted, "e").select("seq_id", "t", "truth")
+
+
+def planted_replay(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Planted states against those decoded with the planted machine."""
+    line, truth = replay(spark, sf_dir)
+    return contingency(decode(line, fixed_machine(3, 8)), truth)
+
+
+def decode_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Best path of the text timeline under a fixed machine of four states over 56 stop words."""
+    line = build_timeline(logs.text_log(spark, sf_dir), TimelineSpec(width=1), logs.stop_words()).persist()
+    return decode(line, fixed_machine(4, line.m)).select("t", "state")
+
+
+def cube_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = _state_rows(spark, sf_dir).cube("state", "event_idx").agg(F.sum("n_present").alias("n"), F.grouping_id().cast("int").alias("level"))
+    return rows.select(F.coalesce("state", F.lit(-1)).alias("state"), F.coalesce("event_idx", F.lit(-1)).alias("event_idx"), "n", "level")
+
+
+def grouping_sets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events by type, by hour of the day, and in all."""
+    rows = logs.table(spark, sf_dir, "events").select("event_type", F.hour("ts").alias("h"))
+    return spark.sql("SELECT coalesce(event_type, '') AS event, coalesce(h, -1) AS h, count(*) AS n FROM {rows} GROUP BY GROUPING SETS ((event_type), (h), ())", rows=rows)
+
+
+def type_hours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """(h, t0 ... t4): events of each type by hour of the day, types as columns. The type joins by a shuffled hash table."""
+    events = logs.event_log(spark, sf_dir)
+    types = alphabet_frame(spark, alphabet_of(events))
+    named = events.join(types.hint("shuffle_hash"), "event").select(F.hour("ts").alias("h"), F.concat(F.lit("t"), F.col("event_idx").cast("string")).alias("type"))
+    return named.groupBy("h").pivot("type", [f"t{j}" for j in range(5)]).count().na.fill(0)
+
+
+def unpivoted_hours(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return type_hours(spark, sf_dir).unpivot("h", [f"t{j}" for j in range(5)], "type", "n")
+
+
+def value_quantiles(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Statistics of event values by type, exact ones."""
+    rows = logs.table(spark, sf_dir, "events").groupBy(F.col("event_type").alias("event"))
+    out = rows.agg(F.percentile("value", F.lit(0.5)).alias("median"), F.count_distinct("user_id").alias("users"), F.stddev_samp("value").alias("spread"), F.max_by("event_id", F.struct("value", "event_id")).alias("top"))
+    return out.select("event", F.round("median", 6).alias("median"), "users", F.round("spread", 6).alias("spread"), "top")
+
+
+def approximate_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same by sketches, for logs where exact distinct counts and quantiles cost too much."""
+    rows = logs.table(spark, sf_dir, "events").groupBy(F.col("event_type").alias("event"))
+    return rows.agg(F.approx_count_distinct("user_id", 0.02).alias("users"), F.percentile_approx("value", 0.5, 10_000).alias("median"))
 
 
 def text_ticks(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -373,7 +520,24 @@ def queries() -> dict:
         "pattern_dictionary": patterns,
         "runs_hour": runs_hour,
         "fit_independent_by_day": fit_by_day,
-        "event_bits_by_day": bits_by_day,
+        "event_bits_by_day": bits_by_day("independent"),
+        "tree_bits_by_day": bits_by_day("tree"),
+        "bottom_up_to_n": bottom_up_days,
+        "tree_exact": best_tree,
+        "tree_factorisation": tree_factorisation,
+        "random_start_hashed": hashed_start,
+        "cluster_dynamics": cluster_dynamics,
+        "interval_ledger": interval_ledger,
+        "piecewise_dp_cost": piecewise_dp_cost,
+        "piecewise_group_cost": piecewise_group_cost,
+        "planted_replay": planted_replay,
+        "decode_text_four_state": decode_text,
+        "cube_counts": cube_counts,
+        "grouping_sets": grouping_sets,
+        "type_hours": type_hours,
+        "unpivoted_hours": unpivoted_hours,
+        "value_quantiles": value_quantiles,
+        "approximate_counts": approximate_counts,
         "merge_penalties": penalties,
         "model_divergences": divergences,
         "observation_bits": observation_bits,
@@ -429,6 +593,22 @@ def oracle_sql() -> dict[str, str]:
         "runs_hour": oracle.RUNS,
         "fit_independent_by_day": oracle.FIT_DAYS,
         "event_bits_by_day": oracle.BITS_DAYS,
+        "tree_bits_by_day": oracle.TREE_BITS_DAYS,
+        "bottom_up_to_n": oracle.bottom_up_sql(30, 5, 5),
+        "tree_exact": oracle.best_tree_sql(),
+        "tree_factorisation": oracle.forest_sql(fixed_trees(2)),
+        "random_start_hashed": oracle.hashed_sql(3, 5, 11),
+        "cluster_dynamics": oracle.assign_sql(SEED_DAYS) + oracle.CLUSTER_DYNAMICS_TAIL,
+        "interval_ledger": oracle.assign_sql(SEED_DAYS) + oracle.interval_tail(len(SEED_DAYS)),
+        "piecewise_dp_cost": oracle.piecewise_dp_sql(31),
+        "piecewise_group_cost": oracle.PIECEWISE_GROUPS,
+        "planted_replay": oracle.replay_sql(fixed_machine(3, 8)),
+        "decode_text_four_state": oracle.decode_text_sql(fixed_machine(4, len(logs.stop_words())), logs.stop_words()),
+        "cube_counts": after(oracle.CUBE_TAIL),
+        "grouping_sets": oracle.GROUPING_SETS,
+        "type_hours": oracle.TYPE_HOURS,
+        "unpivoted_hours": oracle.UNPIVOTED_HOURS,
+        "value_quantiles": oracle.VALUE_QUANTILES,
         "merge_penalties": oracle.PENALTIES,
         "model_divergences": oracle.DIVERGENCES,
         "observation_bits": oracle.observation_sql(three),

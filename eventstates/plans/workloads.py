@@ -13,13 +13,13 @@ from pyspark.sql import functions as F
 
 from ..functions import costs
 from ..operators import baselines, metrics
-from ..operators.cluster import cluster_models, clustered_machine, segment_stats
-from ..operators.decode import Decoder, decode, path_stats, path_to_segments
-from ..operators.fit import fit_independent, tree_weight, tree_weights, update_tree_exact, update_tree_greedy
+from ..operators.cluster import clustered_machine
+from ..operators.decode import Decoder, decode, path_to_segments
+from ..operators.fit import tree_weight, tree_weights, update_tree_exact, update_tree_greedy
 from ..operators.segment import bottom_up_segments
 from ..operators.timeline import LocalLog, Timeline, TimelineSpec, alphabet_frame, bin_of, build_timeline
 from ..sources import logs
-from ..sources.planted import SynthSpec, planted_log, planted_machine, planted_segments, segment_presence
+from ..sources.planted import SynthSpec, planted_log, planted_machine, planted_segments, planted_truth, segment_presence
 from ..streaming import ticks as streams
 from . import oracle, relational
 from .learn import PRESETS, LearnOptions, LearnResult, learn, merge_states, summarize
@@ -31,7 +31,8 @@ OPTIONS = LearnOptions(tol_bits=0.01)
 # -- sweeps over planted logs: every cell of the grid is one row, learned by one task
 
 GRID = "algorithm string, k int, k_ini int, m int, d int, n int, mean_length int, seed int"
-FOUND = GRID + ", ticks long, total_bits double, ratio double, states int, merged_states int, rounds int, seconds_per_round double, ari double"
+FOUND = GRID + ", ticks long, total_bits double, ratio double, states int, merged_states int, rounds int, converged boolean, start_seconds double, seconds_per_round double, ari double"
+SEEDS = (0, 1, 2)
 
 
 def planted_matrix(spec: SynthSpec) -> tuple[np.ndarray, np.ndarray]:
@@ -47,20 +48,23 @@ def run_cell(cell: dict, merge: bool = False) -> dict:
     present, truth = planted_matrix(spec)
     log = LocalLog(present, [f"e{j}" for j in range(spec.m)])
     began = time.perf_counter()
-    out = dict(cell, ticks=len(present), merged_states=None, ari=None)
-    if cell["algorithm"] == "piecewise":
+    out = dict(cell, ticks=len(present), merged_states=None, ari=None, start_seconds=0.0)
+    if cell["algorithm"] == "piecewise":  # no start and one round: cuts and groups in a single pass of merges
         found = baselines.piecewise_summary(log)
-        total, states, rounds = found.total, found.n_segments, 1
-    else:
-        family, start = PRESETS[cell["algorithm"]]
-        result = summarize(log, cell["k_ini"], family, start, cell["seed"] + 100, OPTIONS)
-        total, states, rounds = result.ledger()["total"], result.n_states, max(1, result.rounds)
-        path = _local_path(log, result.machine)
-        out["ari"] = metrics.agreement(np.histogram2d(truth, path, [np.arange(spec.k + 1), np.arange(result.n_states + 1)])[0])["ari"]
-    out["seconds_per_round"] = (time.perf_counter() - began) / rounds
-    if merge and cell["algorithm"] != "piecewise":
+        return out | _measured(found.total, log, found.n_segments, 1, True, time.perf_counter() - began)
+    family, start = PRESETS[cell["algorithm"]]
+    result = summarize(log, cell["k_ini"], family, start, cell["seed"] + 100, OPTIONS)
+    out["start_seconds"] = time.perf_counter() - began - sum(result.seconds)
+    path = _local_path(log, result.machine)
+    out["ari"] = metrics.agreement(np.histogram2d(truth, path, [np.arange(spec.k + 1), np.arange(result.n_states + 1)])[0])["ari"]
+    if merge:
         out["merged_states"] = merge_states(result, log, OPTIONS).n_states
-    return out | {"total_bits": total, "ratio": costs.compression_ratio(total, len(present), spec.m), "states": states, "rounds": rounds}
+    return out | _measured(result.ledger()["total"], log, result.n_states, result.rounds, result.converged, float(np.mean(result.seconds)))
+
+
+def _measured(total: float, log: LocalLog, states: int, rounds: int, converged: bool, seconds: float) -> dict:
+    ratio = costs.compression_ratio(total, len(log.present), log.m)
+    return {"total_bits": total, "ratio": ratio, "states": states, "rounds": rounds, "converged": converged, "seconds_per_round": seconds}
 
 
 def _local_path(log: LocalLog, machine: StateMachine) -> np.ndarray:
@@ -93,27 +97,72 @@ def grid(vary: str, values, algorithms=("piecewise", *PRESETS), seeds=(0,), **fi
 
 
 def cr_by_alphabet(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("m", (10, 20, 30, 40), d=lambda c: c["m"] // 2, mean_length=100))
+    return sweep(spark, grid("m", (10, 20, 30, 40, 50), d=lambda c: c["m"] // 2, mean_length=100, seeds=SEEDS))
 
 
 def cr_by_dependence(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("d", (0, 10, 20, 29), m=30, mean_length=100))
+    return sweep(spark, grid("d", (0, 3, 6, 9, 12, 15, 29), m=30, mean_length=100, seeds=SEEDS))
 
 
 def states_by_planted_k(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("k", (5, 10, 15), tuple(PRESETS), k_ini=lambda c: c["k"] + 10), merge=True)
+    return sweep(spark, grid("k", (5, 10, 15, 20, 25), tuple(PRESETS), k_ini=lambda c: c["k"] + 10, seeds=SEEDS), merge=True)
 
 
 def states_by_initial_k(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("k_ini", (4, 7, 10, 15, 20)))
+    return sweep(spark, grid("k_ini", (4, 7, 10, 15, 20, 25, 30), seeds=SEEDS))
 
 
 def runtime_by_alphabet(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("m", (10, 20, 40), d=lambda c: c["m"] // 2)).select("algorithm", "m", "rounds", "seconds_per_round")
+    rows = sweep(spark, grid("m", (10, 20, 30, 40, 50), d=lambda c: c["m"] // 2))
+    return rows.select("algorithm", "m", "rounds", "start_seconds", "seconds_per_round")
 
 
 def runtime_by_states(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return sweep(spark, grid("k", (5, 10, 20), k_ini=lambda c: c["k"])).select("algorithm", "k", "rounds", "seconds_per_round")
+    rows = sweep(spark, grid("k", (5, 10, 15, 20, 25), k_ini=lambda c: c["k"]))
+    return rows.select("algorithm", "k", "rounds", "start_seconds", "seconds_per_round")
+
+
+def cr_by_carrier(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The five algorithms on logs of the given tables with 3 to 25 event types, a tick per day."""
+    logs_by_name = {
+        "order_status": logs.order_log(spark, sf_dir, "status"), "order_priority": logs.order_log(spark, sf_dir, "priority"), "part_type": logs.shipment_log(spark, sf_dir, "p_type"),
+        "order_pair": logs.order_log(spark, sf_dir, "pair"), "part_brand": logs.shipment_log(spark, sf_dir),
+    }
+    out = None
+    for name, log in logs_by_name.items():
+        line = build_timeline(log, TimelineSpec(width=oracle.DAY))
+        rows = compare_algorithms(spark, line).select(F.lit(name).alias("carrier"), F.lit(line.m).alias("m"), "*")
+        out = rows if out is None else out.unionByName(rows)
+    return out
+
+
+def recovery(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A planted log through the data source, and how well each algorithm finds its states, boundaries and rates again."""
+    spec = SynthSpec(k=4, m=10, n=60, d=4, mean_length=60, seed=7)
+    line = build_timeline(planted_log(spark, spec).select("seq_id", "ts", "event"), TimelineSpec(width=1), [f"e{j:04d}" for j in range(spec.m)]).persist()
+    first = line.ticks.agg(F.min("bin")).first()[0]
+    planted = planted_truth(spark, spec).withColumn("start_t", F.col("start_t") - F.lit(first) + 1)
+    truth = planted.select("seq_id", F.explode(F.sequence("start_t", F.col("start_t") + F.col("len") - 1)).alias("t"), "truth")
+    rows = []
+    for name, (family, start) in PRESETS.items():
+        found = summarize(line, spec.k, family, start, 1, OPTIONS)
+        path = decode(line, found.machine)
+        scores = metrics.agreement(metrics.matrix_of(metrics.contingency(path, truth)))
+        scores["boundary_f1"] = metrics.boundary_f1(path_to_segments(path), planted, 2)
+        scores["machine_error"] = metrics.machine_error(found.machine, planted_machine(spec))
+        rows += [(name, measure, float(x)) for measure, x in scores.items()]
+    return spark.createDataFrame(rows, "algorithm string, measure string, value double")
+
+
+def replay_states(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """States learned from the planted replay of the events table, from ten states more than planted."""
+    line, truth = relational.replay(spark, sf_dir)
+    rows = []
+    for name, (family, start) in PRESETS.items():
+        found = summarize(line, 13, family, start, 1, OPTIONS)
+        scores = metrics.agreement(metrics.matrix_of(metrics.contingency(decode(line, found.machine), truth)))
+        rows.append((name, found.n_states, found.rounds, found.converged, merge_states(found, line, OPTIONS).n_states, scores["ari"]))
+    return spark.createDataFrame(rows, "algorithm string, states int, rounds int, converged boolean, merged_states int, ari double")
 
 
 # -- the event log on four timelines
@@ -233,32 +282,24 @@ def embedding_states(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Signs of embeddings as 64 event types; the label is the truth that the states are held against."""
     line = build_timeline(logs.embedding_log(spark, sf_dir), TimelineSpec("compact", 1)).persist()
     found = learn(line, random_machine(4, line.m, seed=2), OPTIONS)
-    truth = logs.table(spark, sf_dir, "embeddings").select(F.lit(0).cast("long").alias("seq_id"), (F.col("vec_id") + 1).alias("t"), F.col("label").alias("truth"))
+    labels = logs.table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("bin"), F.col("label").alias("truth"))
+    truth = line.ticks.select("seq_id", "t", "bin").join(labels, "bin")  # a vector without a positive value has no tick
     table = metrics.contingency(decode(line, found.machine), truth)
     return table.select("truth", "state", "n")
 
 
 def tree_update(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Weights of a chain, of its greedy update and of the best tree, over the hourly log as one state."""
-    line = relational.hourly(spark, sf_dir).persist()
-    stats = path_stats(line, random_machine(1, line.m, "tree"), True)
-    root, edge = tree_weights(int(stats.n[0]), stats.ones[0], stats.both[0])
-    chain = np.arange(line.m) - 1
+    root, edge = tree_weights(*relational.whole_counts(spark, sf_dir))
+    chain = np.arange(len(root)) - 1
     trees = {"chain": chain, "greedy": update_tree_greedy(chain, root, edge), "exact": update_tree_exact(root, edge)}
     rows = [(name, round(tree_weight(p, root, edge), 6), ",".join(map(str, p.tolist()))) for name, p in trees.items()]
     return spark.createDataFrame(rows, "tree string, log2_weight double, parents string")
 
 
-def _daily(spark: SparkSession, sf_dir: str) -> LocalLog:
-    """Days of the event log as ticks: which types came more often than on the middle day. At most one row per day."""
-    rows = relational.day_models(spark, sf_dir).orderBy("day").collect()
-    ones = np.array([r["ones"] for r in rows])
-    return LocalLog((ones > np.median(ones, axis=0)).astype(np.uint8), [f"e{j}" for j in range(ones.shape[1])])
-
-
 def piecewise_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The baseline on daily ticks: greedy and exact cuts, greedy and exact groups."""
-    log, rows = _daily(spark, sf_dir), []
+    log, rows = relational.daily_log(spark, sf_dir), []
     for segmentation in ("greedy", "dp"):
         for grouping in ("greedy", "dp"):
             found = baselines.piecewise_summary(log, segmentation, grouping)
@@ -267,12 +308,11 @@ def piecewise_cost(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def piecewise_clustered(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Groups of the baseline's local models, found afterwards."""
-    line = build_timeline(logs.event_log(spark, sf_dir), TimelineSpec(width=10 * MINUTE)).persist()
-    cuts = bottom_up_segments(line, 40)
-    result = baselines.PiecewiseResult(cuts, [], 0.0)
-    group = baselines.piecewise_then_cluster(result, 3)
-    return spark.createDataFrame([(int(a), int(n), int(g)) for a, n, g in zip(cuts.start, cuts.size, group)], "start_t long, len long, cluster int")
+    """The baseline's own segments of the text timeline, and groups of their local models found afterwards."""
+    line = text_line(spark, sf_dir).persist()
+    found = baselines.piecewise_summary(line)
+    group = baselines.piecewise_then_cluster(found, 4)
+    return spark.createDataFrame([(int(a), int(n), int(g)) for a, n, g in zip(found.segments.start, found.segments.size, group)], "start_t long, len long, cluster int")
 
 
 def bottom_up(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -288,29 +328,6 @@ def machine_from_clusters(spark: SparkSession, sf_dir: str) -> DataFrame:
     return spark.createDataFrame([(s, j, float(machine.if_absent[s, j])) for s in range(machine.k) for j in range(machine.m)], "state int, event_idx int, p double")
 
 
-def interval_ledger(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Model and data bits per interval of the hourly log under three coders: local, shared, shared with dependence."""
-    line = relational.hourly(spark, sf_dir).persist()
-    cuts = bottom_up_segments(line, 6)
-    price = baselines.PiecewiseCost(int(cuts.size.sum()), line.m)
-    rows = []
-    for i, (n, x) in enumerate(zip(cuts.size, cuts.ones)):
-        bits, groups = baselines.group_greedy(int(n), x, price.group_bits)
-        rows.append((i, "local", price.fixed_bits + price.group_bits * len(groups), bits - price.group_bits * len(groups)))
-    group = cluster_models(cuts.ones / cuts.size[:, None], cuts.size.astype(float), 2)
-    per = segment_stats(line, cuts, np.arange(len(cuts)), len(cuts), True)
-    for family in ("independent", "tree"):
-        machine = clustered_machine(line, 2, 6, family)
-        pooled = segment_stats(line, cuts, group, int(group.max()) + 1, True)
-        shared = fit_independent(pooled) if family == "independent" else machine
-        for i in range(len(cuts)):
-            s = min(int(group[i]), shared.k - 1)
-            own = replace(per, n=per.n[[i]], ones=per.ones[[i]], both=per.both[[i]], moves=per.moves[:1, :1], starts=per.starts[[i]])
-            model = costs.model_bits(1, line.m, family) if i == int(np.flatnonzero(group == group[i])[0]) else 1.0
-            rows.append((i, f"shared_{family}", model, min(own.event_bits(shared.keep_states(np.arange(shared.k) == x)) for x in ([s] if family == "independent" else range(shared.k)))))
-    return spark.createDataFrame([(i, c, float(m), float(d)) for i, c, m, d in rows], "interval int, coder string, model_bits double, data_bits double")
-
-
 def state_merging(spark: SparkSession, sf_dir: str) -> DataFrame:
     line = build_timeline(logs.event_log(spark, sf_dir), TimelineSpec(width=10 * MINUTE)).persist()
     found = learn(line, random_machine(5, line.m, seed=4), OPTIONS)
@@ -376,7 +393,10 @@ def queries() -> dict:
         "piecewise_clustered": piecewise_clustered,
         "bottom_up_strategies": bottom_up,
         "machine_from_clusters": machine_from_clusters,
-        "interval_ledger": interval_ledger,
+        "cr_by_carrier": cr_by_carrier,
+        "recovery": recovery,
+        "replay_states": replay_states,
+        "table3_wide_hour": table3(oracle.HOUR, wide=True),
         "state_merging": state_merging,
         "prediction": prediction,
         "planted_source": planted_source,
