@@ -1,17 +1,26 @@
-"""Clustering start: segments, K groups of their models, and a machine from the groups."""
+"""Clustering start: segments, K groups of their models, and a machine from the groups.
+
+A log in the program is cut and grouped as a whole. A timeline is cut block by block, each block down to its
+share of the segments; their models stay where they are, K-means ships centres to them and gets sums back, and
+the machine is counted in one more pass, which cuts each block again and looks its segments' groups up. The
+driver holds centres, counts of K states and one row per partition, whatever the length of the log.
+"""
 
 from __future__ import annotations
 
 from collections.abc import Iterable, Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+from pyspark.sql import DataFrame, Window
+from pyspark.sql import functions as F
 
 from ..functions.costs import DIVERGENCES
 from ..plans.machine import StateMachine
 from .decode import Stats, _rows, blocks_of, count_path
 from .fit import _ratio, fit_independent, fit_tree, tree_weights, update_tree_exact
-from .segment import Segments, bottom_up_segments, default_segments
+from .segment import Segments, bottom_up_segments, default_segments, heap_merge, run_segments
 from .timeline import LocalLog, Timeline, count_ticks
 
 
@@ -159,10 +168,9 @@ def edge_counts(timeline: Timeline, segments: Segments, parent: np.ndarray) -> n
     return out
 
 
-def conditional_models(timeline: Timeline, segments: Segments, parent: np.ndarray) -> np.ndarray:
+def conditional_rows(size: np.ndarray, ones: np.ndarray, both: np.ndarray, parent: np.ndarray) -> np.ndarray:
     """Per segment: the root's probability and both conditionals of every edge of the shared tree, in a row."""
-    size, ones, child = segments.size[:, None], segments.ones, np.flatnonzero(parent >= 0)
-    both = edge_counts(timeline, segments, parent)
+    size, child = size[:, None], np.flatnonzero(parent >= 0)
     up = np.where(parent < 0, 0, ones[:, np.maximum(parent, 0)])
     marginal = _ratio(ones, size, 0)
     if_absent = _ratio(ones - both, size - up, marginal)
@@ -170,6 +178,176 @@ def conditional_models(timeline: Timeline, segments: Segments, parent: np.ndarra
     return np.hstack([if_absent, if_present])
 
 
+def conditional_models(timeline: Timeline, segments: Segments, parent: np.ndarray) -> np.ndarray:
+    return conditional_rows(segments.size, segments.ones, edge_counts(timeline, segments, parent), parent)
+
+
+@dataclass(frozen=True)
+class BlockCut:
+    """How a block is cut: down to its share of the segments, each with a model, of occurrences or along a tree."""
+
+    m: int
+    ticks: int
+    n_segments: int
+    parent: np.ndarray | None
+
+    def __call__(self, seq: int, t: np.ndarray, present: np.ndarray) -> tuple[Segments, np.ndarray]:
+        quota = max(1, round(self.n_segments * len(t) / max(1, self.ticks)))
+        found = heap_merge(run_segments(seq, t, present), quota)
+        if self.parent is None:
+            return found, found.ones / found.size[:, None]
+        up = np.maximum(self.parent, 0)
+        joint = np.add.reduceat((present > 0) & (present[:, up] > 0) & (self.parent >= 0), found.start - t[0], axis=0, dtype=np.int64)
+        return found, conditional_rows(found.size, found.ones, joint, self.parent)
+
+
+def segment_models(timeline: Timeline, cut: BlockCut) -> DataFrame:
+    """(seq, start, size, model) of all segments of all blocks; models as packed doubles."""
+    m = timeline.m
+
+    def models(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for seq, _, t, present in blocks_of(batches, m):
+            found, p = cut(seq, t, present)
+            yield pa.RecordBatch.from_arrays([pa.array(found.seq), pa.array(found.start), pa.array(found.size), pa.array([x.tobytes() for x in p.astype("<f8")], pa.binary())], names=["seq", "start", "size", "model"])
+
+    return _rows(timeline.ticks).mapInArrow(models, "seq long, start long, size long, model binary")
+
+
+def _models_of(batch: pa.RecordBatch) -> np.ndarray:
+    return np.frombuffer(b"".join(batch.column(3).to_pylist()), "<f8").reshape(batch.num_rows, -1)
+
+
+def _draw(seed: int, round_: int, seq: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """A number in (0, 1) per segment, the same for every partitioning."""
+    x = seq.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + start.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F) + np.uint64((seed * 1000 + round_ + 1) & 0xFFFFFFFF) * np.uint64(0xD6E8FEB86659FD93)
+    for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
+        x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
+    return ((x >> np.uint64(11)).astype(float) + 0.5) / 2**53
+
+
+def seed_centres(models: DataFrame, k: int, divergence: str, seed: int) -> np.ndarray:
+    """Seeds one after the other, each drawn in proportion to ticks times divergence from the seeds before.
+
+    Every segment draws an exponential waiting time at that rate and the least one is taken: one row per partition.
+    """
+    centres = np.empty((0, 0))
+    for round_ in range(k):
+
+        def race(batches: Iterable[pa.RecordBatch], known=centres, round_=round_) -> Iterator[pa.RecordBatch]:
+            best = None
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                seq, start, size = (batch.column(c).to_numpy() for c in range(3))
+                p = _models_of(batch)
+                rate = size * (nearest(p, known, divergence)[1] if len(known) else 1.0)
+                with np.errstate(divide="ignore"):
+                    wait = np.where(rate > 0, -np.log(_draw(seed, round_, seq, start)) / rate, np.inf)
+                i = int(np.lexsort((start, seq, wait))[0])
+                mine = (float(wait[i]), int(seq[i]), int(start[i]), p[i].tobytes())
+                best = min(best, mine) if best else mine
+            if best:
+                yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(best, (pa.float64(), pa.int64(), pa.int64(), pa.binary()))], names=["wait", "seq", "start", "model"])
+
+        found = models.mapInArrow(race, "wait double, seq long, start long, model binary").orderBy("wait", "seq", "start").first()
+        if found is None or (len(centres) and not np.isfinite(found["wait"])):  # no segment, or all equal to some seed
+            break
+        row = np.frombuffer(found["model"], "<f8")[None, :]
+        centres = np.vstack([centres, row]) if len(centres) else row
+    return centres
+
+
+def distributed_centres(models: DataFrame, k: int, divergence: str = "event_kl", seed: int = 0, rounds: int = 50) -> np.ndarray:
+    """Centres of K groups of (seq, start, size, model): every round ships the centres and adds up one row per partition.
+
+    A group that runs empty starts again at the model farthest from its centre. Rounds end when no model changes its group.
+    """
+    centres, mark = seed_centres(models, k, divergence, seed), None
+    for _ in range(rounds if len(centres) else 0):
+
+        def assign(batches: Iterable[pa.RecordBatch], known=centres) -> Iterator[pa.RecordBatch]:
+            weight, total, seen, far = np.zeros(len(known)), np.zeros(known.shape), 0, (-1.0, 0, 0, b"")
+            for batch in batches:
+                if not batch.num_rows:
+                    continue
+                seq, start, size = (batch.column(c).to_numpy() for c in range(3))
+                p = _models_of(batch)
+                group, away = nearest(p, known, divergence)
+                np.add.at(weight, group, size)
+                np.add.at(total, group, p * size[:, None])
+                word = (seq.astype(np.uint64) * np.uint64(31) + start.astype(np.uint64) + np.uint64(1)) * (group.astype(np.uint64) + np.uint64(7)) * np.uint64(0x9E3779B97F4A7C15)
+                seen = (seen + int((word ^ (word >> np.uint64(29))).sum(dtype=np.uint64))) & (2**63 - 1)
+                i = int(np.lexsort((start, seq, -away))[0])
+                far = max(far, (float(away[i]), -int(seq[i]), -int(start[i]), p[i].tobytes()))
+            yield pa.RecordBatch.from_arrays(
+                [pa.array([weight.tobytes()], pa.binary()), pa.array([total.tobytes()], pa.binary()), pa.array([seen], pa.int64()), pa.array([far[0]]), pa.array([far[1]], pa.int64()), pa.array([far[2]], pa.int64()), pa.array([far[3]], pa.binary())],
+                names=["weight", "total", "mark", "away", "seq", "start", "model"],
+            )
+
+        weight, total, now, farthest = np.zeros(len(centres)), np.zeros(centres.shape), 0, []
+        for r in models.mapInArrow(assign, "weight binary, total binary, mark long, away double, seq long, start long, model binary").toLocalIterator():
+            weight += np.frombuffer(r["weight"])
+            total += np.frombuffer(r["total"]).reshape(total.shape)
+            now = (now + r["mark"]) & (2**63 - 1)
+            farthest.append((r["away"], r["seq"], r["start"], r["model"]))
+        farthest = sorted((f for f in farthest if f[0] > 0), reverse=True)
+        empty = np.flatnonzero(weight == 0)
+        if now == mark and not (len(empty) and farthest):
+            break
+        mark = now
+        centres = np.where(weight[:, None] > 0, _ratio(total, weight[:, None], 0), centres)
+        for g, f in zip(empty, farthest):
+            centres[g] = np.frombuffer(f[3], "<f8")
+    return centres
+
+
+def grouped_stats(timeline: Timeline, cut: BlockCut, centres: np.ndarray, divergence: str, pairs: bool) -> Stats:
+    """Counts along the path that gives each segment the state of its nearest centre; blocks are cut as for the models."""
+    m, k = timeline.m, len(centres)
+    empty = StateMachine.independent(np.zeros(k), np.zeros((k, k)), np.zeros((k, m)))
+
+    def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total, ends = Stats.zero(k, m, pairs), []
+        for seq, block, t, present in blocks_of(batches, m):
+            found, p = cut(seq, t, present)
+            states = np.repeat(nearest(p, centres, divergence)[0], found.size)
+            total.add(count_path(present, t, seq, states, None, empty, pairs))
+            ends.append((seq, block, int(states[0]), int(states[-1])))
+        yield pa.RecordBatch.from_arrays([pa.array([total.pack()], pa.binary()), *(pa.nulls(1, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32()))], names=names)
+        if ends:
+            yield pa.RecordBatch.from_arrays([pa.nulls(len(ends), pa.binary()), *(pa.array(c, t) for c, t in zip(zip(*ends), (pa.int64(), pa.int64(), pa.int32(), pa.int32())))], names=names)
+
+    names = ["stats", "seq", "block", "first", "last"]
+    rows = _rows(timeline.ticks).mapInArrow(count, "stats binary, seq long, block long, first int, last int").persist()
+    out = Stats.zero(k, m, pairs)
+    for r in rows.filter("stats is not null").select("stats").toLocalIterator():
+        out.add(Stats.unpack(r["stats"], k, m, pairs))
+    # blocks were counted as if each began a sequence: all but the first of a sequence are entered from the block before
+    along = Window.partitionBy("seq").orderBy("block")
+    entered = rows.filter("stats is null").select(F.lag("last").over(along).alias("before"), "first").filter("before is not null")
+    for r in entered.groupBy("before", "first").agg(F.count("*").alias("n")).collect():
+        out.starts[r["first"]] -= r["n"]
+        out.moves[r["before"], r["first"]] += r["n"]
+    rows.unpersist()
+    return out
+
+
+def _clustered_blocks(timeline: Timeline, k: int, n_segments: int, family: str, seed: int, divergence: str, tree: str) -> StateMachine:
+    parent = None
+    if family != "independent":
+        one = BlockCut(timeline.m, 1, 0, None)  # the whole log as one state
+        parent = shared_tree(grouped_stats(timeline, one, np.zeros((1, timeline.m)), "event_kl", True), tree)
+    cut = BlockCut(timeline.m, count_ticks(timeline), n_segments, parent)
+    models = segment_models(timeline, cut).persist()
+    centres = distributed_centres(models, k, divergence, seed)
+    models.unpersist()
+    if not len(centres):
+        return StateMachine.independent(np.ones(1), np.ones((1, 1)), np.zeros((1, timeline.m)))
+    stats = grouped_stats(timeline, cut, centres, divergence, parent is not None)
+    stats = stats.only(stats.n > 0)
+    return fit_independent(stats) if parent is None else fit_tree(stats, np.tile(parent, (len(stats.n), 1)))
+
+
 def clustered_machine(
     timeline: Timeline, k: int, n_segments: int | None = None, family: str = "independent", seed: int = 0, strategy: str = "blocked", divergence: str | None = None, tree: str = "global_exact",
     transitions: str = "per_tick",
@@ -177,14 +355,17 @@ def clustered_machine(
     """Bottom-up segments, groups of their models, pooled probabilities; dynamics from the segments' ticks, or ``per_segment``."""
     if transitions not in ("per_tick", "per_segment"):
         raise ValueError(transitions)
-    machine, segments, group = _clustered(timeline, k, n_segments, family, seed, strategy, divergence or ("event_kl" if family == "independent" else "tree_kl"), tree)
+    n_segments = n_segments or default_segments(k, count_ticks(timeline))
+    divergence = divergence or ("event_kl" if family == "independent" else "tree_kl")
+    if strategy == "blocked" and transitions == "per_tick" and not isinstance(timeline, LocalLog):
+        return _clustered_blocks(timeline, k, n_segments, family, seed, divergence, tree)
+    machine, segments, group = _clustered(timeline, k, n_segments, family, seed, strategy, divergence, tree)
     if transitions == "per_segment":
         machine.init, machine.trans = segment_dynamics(segments, group, machine.k)
     return machine
 
 
-def _clustered(timeline: Timeline, k: int, n_segments: int | None, family: str, seed: int, strategy: str, divergence: str, tree: str) -> tuple[StateMachine, Segments, np.ndarray]:
-    n_segments = n_segments or default_segments(k, count_ticks(timeline))
+def _clustered(timeline: Timeline, k: int, n_segments: int, family: str, seed: int, strategy: str, divergence: str, tree: str) -> tuple[StateMachine, Segments, np.ndarray]:
     segments = bottom_up_segments(timeline, n_segments, strategy)
     p = segments.ones / segments.size[:, None]
     if family == "independent":

@@ -65,6 +65,17 @@ class LocalLog:
         return self.present.shape[1]
 
 
+def to_local(timeline: Timeline, most_ticks: int = 200_000) -> LocalLog:
+    """A short timeline of one sequence as a matrix, for tasks that learn from it as a whole; longer ones are refused."""
+    rows = timeline.ticks.select("t", "present").limit(most_ticks + 1).collect()
+    if len(rows) > most_ticks:
+        raise ValueError("too many ticks for one task")
+    present = np.zeros((len(rows), timeline.m), np.uint8)
+    for k, r in enumerate(sorted(rows)):
+        present[k, r["present"]] = 1
+    return LocalLog(present, timeline.alphabet)
+
+
 def count_ticks(timeline: Timeline | LocalLog) -> int:
     return len(timeline.present) if isinstance(timeline, LocalLog) else timeline.ticks.count()
 

@@ -17,7 +17,7 @@ from ..operators.cluster import clustered_machine
 from ..operators.decode import Decoder, decode, path_to_segments
 from ..operators.fit import tree_weight, tree_weights, update_tree_exact, update_tree_greedy
 from ..operators.segment import bottom_up_segments
-from ..operators.timeline import LocalLog, Timeline, TimelineSpec, alphabet_frame, bin_of, build_timeline
+from ..operators.timeline import LocalLog, Timeline, TimelineSpec, alphabet_frame, bin_of, build_timeline, to_local
 from ..sources import logs
 from ..sources.planted import SynthSpec, planted_log, planted_machine, planted_segments, planted_truth, segment_presence
 from ..streaming import ticks as streams
@@ -30,7 +30,7 @@ OPTIONS = LearnOptions(tol_bits=0.01)
 
 # -- sweeps over planted logs: every cell of the grid is one row, learned by one task
 
-GRID = "algorithm string, k int, k_ini int, m int, d int, n int, mean_length int, seed int"
+GRID = "algorithm string, k int, k_ini int, m int, d int, n int, mean_length int, seed int, jitter string"
 FOUND = GRID + ", ticks long, total_bits double, ratio double, states int, merged_states int, rounds int, converged boolean, start_seconds double, seconds_per_round double, ari double"
 SEEDS = (0, 1, 2)
 
@@ -44,7 +44,7 @@ def planted_matrix(spec: SynthSpec) -> tuple[np.ndarray, np.ndarray]:
 
 def run_cell(cell: dict, merge: bool = False) -> dict:
     """Learn from one planted log with one algorithm and measure the outcome."""
-    spec = SynthSpec(cell["k"], cell["m"], cell["n"], cell["d"], cell["mean_length"], cell["seed"])
+    spec = SynthSpec(cell["k"], cell["m"], cell["n"], cell["d"], cell["mean_length"], cell["seed"], jitter=cell["jitter"])
     present, truth = planted_matrix(spec)
     log = LocalLog(present, [f"e{j}" for j in range(spec.m)])
     began = time.perf_counter()
@@ -86,7 +86,7 @@ def sweep(spark: SparkSession, cells: list[dict], merge: bool = False) -> DataFr
 
 
 def grid(vary: str, values, algorithms=("piecewise", *PRESETS), seeds=(0,), **fixed) -> list[dict]:
-    base = {"k": 10, "k_ini": 10, "m": 20, "d": 10, "n": 100, "mean_length": 20} | fixed
+    base = {"k": 10, "k_ini": 10, "m": 20, "d": 10, "n": 100, "mean_length": 20, "jitter": "tick"} | fixed
     out = []
     for value in values:
         for algorithm in algorithms:
@@ -122,18 +122,28 @@ def runtime_by_states(spark: SparkSession, sf_dir: str) -> DataFrame:
     return rows.select("algorithm", "k", "rounds", "start_seconds", "seconds_per_round")
 
 
+def cr_by_jitter(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The two readings of the noise of planted rates: drawn anew for each tick, or once for each segment."""
+    return sweep(spark, grid("jitter", ("tick", "segment"), mean_length=100, seeds=SEEDS))
+
+
 def cr_by_carrier(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The five algorithms on logs of the given tables with 3 to 25 event types, a tick per day."""
     logs_by_name = {
         "order_status": logs.order_log(spark, sf_dir, "status"), "order_priority": logs.order_log(spark, sf_dir, "priority"), "part_type": logs.shipment_log(spark, sf_dir, "p_type"),
         "order_pair": logs.order_log(spark, sf_dir, "pair"), "part_brand": logs.shipment_log(spark, sf_dir),
     }
-    out = None
-    for name, log in logs_by_name.items():
-        line = build_timeline(log, TimelineSpec(width=oracle.DAY))
-        rows = compare_algorithms(spark, line).select(F.lit(name).alias("carrier"), F.lit(line.m).alias("m"), "*")
-        out = rows if out is None else out.unionByName(rows)
-    return out
+    local = {name: to_local(build_timeline(log, TimelineSpec(width=oracle.DAY))) for name, log in logs_by_name.items()}
+    schema = "carrier string, m int, ticks long, algorithm string, total_bits double, relative double, states int, segments int, rounds int, converged boolean"
+
+    def run(frames: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in frames:
+            for name in frame["carrier"]:
+                rows = [(name, local[name].m, len(local[name].present), *row) for row in compared(local[name])]
+                yield pd.DataFrame(rows, columns=[x.split()[0] for x in schema.split(", ")])
+
+    names = spark.createDataFrame([(name,) for name in local], "carrier string")
+    return names.repartition(len(local), "carrier").mapInPandas(run, schema)
 
 
 def recovery(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -168,16 +178,22 @@ def replay_states(spark: SparkSession, sf_dir: str) -> DataFrame:
 # -- the event log on four timelines
 
 
+def compared(line: Timeline | LocalLog, k: int = 4, seed: int = 1, options: LearnOptions = OPTIONS) -> list[tuple]:
+    """Algorithm, total bits, these relative to the piecewise baseline, states, segments, rounds, and whether the stop test was met."""
+    base = baselines.piecewise_summary(line)
+    rows = [("piecewise", base.total, 1.0, base.n_segments, base.n_segments, 1, True)]
+    for name, (family, start) in PRESETS.items():
+        found = summarize(line, k, family, start, seed, options)
+        total = found.ledger()["total"]
+        rows.append((name, total, total / base.total if base.total else None, found.n_states, found.stats.n_segments(), found.rounds, found.converged))
+    return rows
+
+
 def compare_algorithms(spark: SparkSession, line: Timeline, k: int = 4, seed: int = 1, options: LearnOptions = OPTIONS) -> DataFrame:
-    """Total bits of the five algorithms on one timeline, relative to the piecewise baseline."""
+    """The five algorithms on one timeline."""
     line.persist()
     try:
-        base = baselines.piecewise_summary(line)
-        rows = [("piecewise", base.total, 1.0, base.n_segments, base.n_segments, 1, True)]
-        for name, (family, start) in PRESETS.items():
-            found = summarize(line, k, family, start, seed, options)
-            total = found.ledger()["total"]
-            rows.append((name, total, total / base.total if base.total else None, found.n_states, found.stats.n_segments(), found.rounds, found.converged))
+        rows = compared(line, k, seed, options)
     finally:
         line.unpersist()
     return spark.createDataFrame(rows, "algorithm string, total_bits double, relative double, states int, segments int, rounds int, converged boolean")
@@ -394,6 +410,7 @@ def queries() -> dict:
         "bottom_up_strategies": bottom_up,
         "machine_from_clusters": machine_from_clusters,
         "cr_by_carrier": cr_by_carrier,
+        "cr_by_jitter": cr_by_jitter,
         "recovery": recovery,
         "replay_states": replay_states,
         "table3_wide_hour": table3(oracle.HOUR, wide=True),

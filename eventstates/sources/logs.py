@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import DataFrame, Observation, SparkSession, Window
 from pyspark.sql import functions as F
 
 #: Stop words of four languages, the event types of the text timeline.
@@ -113,3 +113,22 @@ def write_path(path: DataFrame, folder: str, buckets: int = 16) -> None:
     """State paths as Parquet, partitioned by a bucket of the sequence."""
     bucket = F.pmod(F.xxhash64("seq_id"), F.lit(buckets))
     path.withColumn("seq_bucket", bucket).repartition("seq_bucket").sortWithinPartitions("seq_id", "t").write.mode("overwrite").partitionBy("seq_bucket").parquet(folder)
+
+
+def write_segments(segments: DataFrame, table: str, buckets: int = 16) -> None:
+    """Segments as a table bucketed and sorted by sequence, so that joins of such tables on the sequence need no shuffle."""
+    segments.write.mode("overwrite").bucketBy(buckets, "seq_id").sortBy("seq_id", "start_t").saveAsTable(table)
+
+
+def observed(events: DataFrame, known: list[str], name: str = "events") -> tuple[DataFrame, Observation]:
+    """The same events, and what is counted while they pass: rows, rows without a time, and rows of unknown types."""
+    seen = Observation(name)
+    strange = F.col("event").isNull() | ~F.col("event").isin(known)
+    counts = [F.count(F.lit(1)).alias("rows"), F.count_if(F.col("ts").isNull()).alias("without_time"), F.count_if(strange).alias("unknown")]
+    return events.observe(seen, *counts), seen
+
+
+def kafka_events(spark: SparkSession, servers: str, topic: str, schema: str = "seq_id long, ts timestamp, event string", **options) -> DataFrame:
+    """A stream of JSON events from a Kafka topic; needs Spark's Kafka connector on the class path."""
+    raw = spark.readStream.format("kafka").option("kafka.bootstrap.servers", servers).option("subscribe", topic).options(**options).load()
+    return raw.select(F.from_json(F.col("value").cast("string"), schema).alias("e")).select("e.*")

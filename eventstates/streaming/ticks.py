@@ -2,16 +2,18 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.query import StreamingQuery
 from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..operators.decode import Decoder
-from ..operators.timeline import alphabet_frame
+from ..operators.timeline import TimelineSpec, alphabet_frame, build_timeline
+from ..plans.learn import LearnOptions, LearnResult, learn
 from ..plans.machine import StateMachine
 
 
@@ -90,3 +92,38 @@ def decode_stream(events: DataFrame, machine: StateMachine, lag: int = 64, hold:
         yield pd.DataFrame({"seq_id": [key[0]] * len(out), "t": [t for t, _ in out], "state": [s for _, s in out]})
 
     return events.groupBy("seq_id").applyInPandasWithState(step, "seq_id long, t long, state int", STATE, "append", GroupStateTimeout.NoTimeout)
+
+
+def without_repeats(events: DataFrame, keys: list[str], delay: str = "1 hour") -> DataFrame:
+    """Events that a source delivers more than once, once; a repeat is known as one for ``delay`` of event time."""
+    at = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
+    return at.dropDuplicatesWithinWatermark(keys)
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Rows that came after the watermark and were dropped by the stateful operators of a query, so far."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
+def relearn(spark: SparkSession, folder: str, machine: StateMachine, alphabet: list[str], spec: TimelineSpec, options: LearnOptions | None = None, publish: Callable[[LearnResult, int], None] | None = None):
+    """A ``foreachBatch`` function: each batch of events (seq_id, ts, event) is added to ``folder``, and the machine learns on from the last one.
+
+    A batch that is delivered again replaces itself. ``publish`` gets each new result and its batch, to store or to ship.
+    """
+    state = {"machine": machine}
+
+    def step(batch: DataFrame, number: int) -> None:
+        batch.select("seq_id", "ts", "event").write.mode("overwrite").parquet(f"{folder}/batch={number}")
+        seen = spark.read.parquet(folder).select("seq_id", "ts", "event")
+        line = build_timeline(seen, spec, alphabet).persist()
+        try:
+            if line.ticks.isEmpty():
+                return
+            found = learn(line, state["machine"], options)
+        finally:
+            line.unpersist()
+        state["machine"] = found.machine
+        if publish:
+            publish(found, number)
+
+    return step

@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 
 from eventstates.functions import costs
-from eventstates.operators import baselines, metrics
+from eventstates.operators import baselines, cluster, metrics
 from eventstates.operators.cluster import cluster_models, clustered_machine, conditional_models, segment_stats
 from eventstates.operators.fit import fit_tree, post_order, tree_weight, tree_weights, update_tree_exact, update_tree_greedy
 from eventstates.operators.segment import Segments, batch_merge, bottom_up_segments, heap_merge, run_segments
@@ -14,7 +14,7 @@ from eventstates.operators.timeline import LocalLog, TimelineSpec, build_timelin
 from eventstates.plans import workloads
 from eventstates.plans.learn import LearnOptions, learn, merge_states, summarize
 from eventstates.plans.machine import StateMachine, random_machine, random_tree
-from eventstates.sources.planted import SynthSpec, planted_machine
+from eventstates.sources.planted import SynthSpec, planted_machine, segment_presence
 
 
 def is_tree(parent):
@@ -186,3 +186,65 @@ def test_piecewise_keeps_more_segments_than_any_quota():
     cost = baselines.PiecewiseCost(len(present), 1, boundary=False, ordering=False, per_group=0.0)
     found = baselines.piecewise_summary(LocalLog(present, ["a"]), cost=cost)
     assert found.n_segments == 8200 and found.total == 0
+
+
+def test_blocks_are_clustered_where_they_lie(spark):
+    from tests.test_decode import timeline
+
+    rng = np.random.default_rng(13)
+    rates = np.array([[0.9, 0.1, 0.1, 0.5], [0.1, 0.9, 0.5, 0.1], [0.5, 0.5, 0.9, 0.9]])
+    present = (rng.random((1800, 4)) < np.repeat(rates[rng.integers(0, 3, 30)], 60, axis=0)).astype(np.uint8)
+    machines = []
+    for parts, block in ((1, 400), (5, 400), (3, 1800)):
+        line = timeline(spark, present, block, [0] * 1200 + [1] * 600)
+        line.ticks = line.ticks.repartition(parts, "seq_id", "block").sortWithinPartitions("seq_id", "block", "t")
+        cut = cluster.BlockCut(4, 1800, 60, None)
+        models = cluster.segment_models(line, cut)
+        centres = cluster.distributed_centres(models, 3, seed=1)
+        stats = cluster.grouped_stats(line, cut, centres, "event_kl", True)
+        assert stats.n.sum() == 1800 and stats.starts.sum() == 2 and stats.moves.sum() == 1798 and (stats.ones.sum(axis=0) == present.sum(axis=0)).all()
+        assert (np.diagonal(stats.both, axis1=1, axis2=2) == stats.ones).all()
+        machines.append(clustered_machine(line, 3, 60, seed=1))
+        tree = clustered_machine(line, 3, 60, "tree", seed=1)
+        assert tree.k == 3 and (tree.parent == tree.parent[0]).all()
+    assert machines[0].same(machines[1])  # whatever the partitions
+    for machine in machines:
+        order = [np.abs(machine.if_absent - r).max(axis=1).min() for r in rates]
+        assert max(order) < 0.1
+    same = timeline(spark, np.ones((50, 2), np.uint8), 20)
+    assert clustered_machine(same, 3, 10).k == 1
+
+
+def test_a_long_log_starts_from_clusters_in_blocks(spark):
+    from eventstates.operators.timeline import Timeline
+
+    ticks = spark.range(1_000_000).selectExpr("0L AS seq_id", "id div 50000 AS block", "id + 1 AS t", "CASE WHEN (id div 700) % 2 = 0 THEN array(0) ELSE array(1) END AS present")
+    line = Timeline(ticks, ["a", "b"], TimelineSpec(block_ticks=50_000)).persist()
+    machine = clustered_machine(line, 2)  # 20,000 segments by default, none of which comes to the driver
+    assert machine.k == 2 and sorted(machine.if_absent.ravel().tolist()) == [0, 0, 1, 1]
+    line.unpersist()
+
+
+def test_matching_and_recovery_measures(spark):
+    rng = np.random.default_rng(14)
+    for _ in range(50):
+        value = rng.integers(0, 9, rng.integers(1, 5, 2)).astype(float)
+        n, m = value.shape
+        wide = value if n <= m else value.T
+        best = max(sum(wide[i, j] for i, j in enumerate(p)) for p in itertools.permutations(range(wide.shape[1]), wide.shape[0]))
+        pairs = metrics.best_matching(value)
+        assert sum(value[i, j] for i, j in pairs) == best and len({i for i, _ in pairs}) == len({j for _, j in pairs}) == min(n, m)
+    truth = spark.createDataFrame([(0, 1), (0, 10), (0, 20), (0, 30)], "seq_id long, start_t long")
+    found = spark.createDataFrame([(0, 1), (0, 11), (0, 25), (0, 30)], "seq_id long, start_t long")
+    assert metrics.boundary_f1(found, truth, 1) == pytest.approx(2 / 3) and metrics.boundary_f1(found, truth, 0) == pytest.approx(1 / 3)
+    machine = random_machine(3, 4, "tree", 2)
+    order = np.array([2, 0, 1])
+    turned = StateMachine(machine.init[order], machine.trans[np.ix_(order, order)], machine.parent[order], machine.if_present[order], machine.if_absent[order], "tree")
+    assert metrics.machine_error(turned, machine) == 0 and costs.naive_map_bits(7, 4) == 14
+
+
+def test_planted_rates_have_the_published_variance():
+    spec = SynthSpec(k=1, m=1, n=1, d=0, mean_length=1, seed=1)
+    machine = StateMachine.independent([1.0], [[1.0]], [[0.5]])
+    means = [segment_presence(spec, machine, k, 0, 4000).mean() for k in range(600)]
+    assert np.var(means) == pytest.approx(0.1 * 0.5, rel=0.2)

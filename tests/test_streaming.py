@@ -4,7 +4,8 @@ import numpy as np
 
 from eventstates.operators.decode import decode
 from eventstates.plans.machine import random_machine
-from eventstates.streaming.ticks import decode_stream, session_bursts, stream_ticks
+from eventstates.operators.timeline import TimelineSpec
+from eventstates.streaming.ticks import decode_stream, late_rows, relearn, session_bursts, stream_ticks, without_repeats
 from tests.test_decode import timeline
 
 
@@ -46,3 +47,28 @@ def test_windows_and_sessions(spark, tmp_path):
         query.awaitTermination()
     assert sorted(list(r["present"]) for r in spark.table("ticks").collect()) == [[0], [0, 1]]  # the last window is still open
     assert sorted(r["n_events"] for r in spark.table("bursts").collect()) == [1, 3]
+
+
+def test_repeats_are_dropped_and_late_rows_counted(spark, tmp_path):
+    batches = [[(0, "2024-01-01 00:10:00", "a", 1), (0, "2024-01-01 00:10:00", "a", 1), (0, "2024-01-01 03:00:00", "b", 2)], [(0, "2024-01-01 03:00:00", "b", 2), (0, "2024-01-01 00:20:00", "a", 3), (0, "2024-01-01 05:00:00", "a", 4)]]
+    for k, rows in enumerate(batches):
+        spark.createDataFrame(rows, "seq_id long, ts string, event string, id long").coalesce(1).write.parquet(f"{tmp_path}/in/{k}")
+    events = spark.readStream.schema("seq_id long, ts string, event string, id long").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+    query = without_repeats(events, ["id"], "10 minutes").writeStream.format("memory").queryName("once").outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    ids = sorted(r["id"] for r in spark.table("once").collect())
+    assert ids in ([1, 2, 4], [1, 2, 3, 4]) and late_rows(query) == (0 if 3 in ids else 1)
+
+
+def test_a_machine_learns_on_from_batches(spark, tmp_path):
+    rng = np.random.default_rng(3)
+    present = (rng.random((400, 2)) < np.repeat([[0.95, 0.05], [0.05, 0.95]] * 4, 50, axis=0)).astype(int)
+    rows = [(0, t, "ab"[j]) for t, j in zip(*map(lambda x: x.tolist(), np.nonzero(present)))]
+    for k in range(2):
+        spark.createDataFrame(rows[k * len(rows) // 2 : (k + 1) * len(rows) // 2], "seq_id long, ts long, event string").coalesce(1).write.parquet(f"{tmp_path}/in/{k}")
+    events = spark.readStream.schema("seq_id long, ts long, event string").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(f"{tmp_path}/in")
+    seen = []
+    step = relearn(spark, f"{tmp_path}/kept", random_machine(2, 2, seed=1, sticky=4.0), ["a", "b"], TimelineSpec(width=1), publish=lambda found, n: seen.append((n, found.stats.ticks, found.machine)))
+    events.writeStream.foreachBatch(step).option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start().awaitTermination()
+    assert [n for n, _, _ in seen] == [0, 1] and seen[1][1] > 1.8 * seen[0][1]
+    assert np.sort(seen[1][2].if_absent, axis=0)[-1].min() > 0.9

@@ -66,3 +66,29 @@ def test_contract(spark, tables):
     assert __spark_entry__.entry(spark).columns == ["seq_id", "seg_no", "start_t", "end_t", "len", "state"]
     assert relational.alphabet(spark, tables).count() == 5
     assert workloads.tree_update(spark, tables).count() == 3
+
+
+def test_reading_and_writing_logs(spark, tables, tmp_path):
+    rows = logs.read_events(spark, f"{tables}/events.parquet", start="2024-01-01 00:00:00", end="2100-01-01 00:00:00")
+    plan = rows._jdf.queryExecution().toString()
+    assert "PushedFilters" in plan and "props" not in plan.split("ReadSchema")[-1] and rows.columns == ["seq_id", "ts", "event"]
+    spark.createDataFrame([("2024-01-01 00:00:01", "a", 3)], "ts string, event_type string, user long").write.json(f"{tmp_path}/log")
+    assert logs.read_events(spark, f"{tmp_path}/log", "json", seq="user").first()["seq_id"] == 3
+    path = spark.createDataFrame([(s, t // 5, t, t % 2) for s in range(3) for t in range(10)], "seq_id long, block long, t long, state int")
+    logs.write_path(path, f"{tmp_path}/path", 4)
+    back = spark.read.parquet(f"{tmp_path}/path")
+    assert "seq_bucket" in back.columns and back.select("seq_id", "block", "t", "state").exceptAll(path).count() == 0 == path.count() - back.count()
+    from eventstates.operators.decode import path_to_segments
+
+    segments = path_to_segments(path)
+    logs.write_segments(segments, "segments_by_sequence", 4)
+    table = spark.table("segments_by_sequence")
+    plan = table.hint("merge").join(table.select("seq_id", "start_t"), "seq_id")._jdf.queryExecution().executedPlan().toString()
+    assert table.count() == segments.count() and "Exchange" not in plan
+    spark.sql("DROP TABLE segments_by_sequence")
+
+
+def test_events_are_counted_while_they_pass(spark):
+    events = spark.createDataFrame([(0, 1, "a"), (0, None, "b"), (0, 3, "zzz"), (0, 4, None)], "seq_id long, ts long, event string")
+    passed, seen = logs.observed(events, ["a", "b"])
+    assert passed.count() == 4 and seen.get == {"rows": 4, "without_time": 1, "unknown": 2}
