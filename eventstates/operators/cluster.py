@@ -3,12 +3,13 @@
 A log in the program is cut and grouped as a whole. A timeline is cut block by block, each block down to its
 share of the segments; their models stay where they are, K-means ships centres to them and gets sums back, and
 the machine is counted in one more pass, which cuts each block again and looks its segments' groups up. The
-driver holds centres, counts of K states and one row per partition, whatever the length of the log.
+driver holds centres, counts of K states and one row per partition, whatever the length of the log. Up to
+MOST_LOCAL models are fetched once and go through the same rounds in the program, which saves a job each.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
@@ -213,19 +214,41 @@ def segment_models(timeline: Timeline, cut: BlockCut) -> DataFrame:
     return _rows(timeline.ticks).mapInArrow(models, "seq long, start long, size long, model binary")
 
 
+#: Most segments whose models are fetched; more stay where they are.
+MOST_LOCAL = 50_000
+
+
+class Models:
+    """Models of segments, (seq, start, size, model): kernels run over them where they lie, or here if they are few."""
+
+    def __init__(self, rows: DataFrame, most_local: int = MOST_LOCAL):
+        self.rows = rows.persist()
+        self.batches = self.rows.toArrow().to_batches() if self.rows.count() <= most_local else None
+
+    def through(self, kernel: Callable[[Iterable[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> Iterator[dict]:
+        """Rows that the kernel gives for all partitions."""
+        if self.batches is not None:
+            for batch in kernel(iter(self.batches)):
+                yield from batch.to_pylist()
+            return
+        for r in self.rows.mapInArrow(kernel, schema).toLocalIterator():
+            yield r.asDict()
+
+
 def _models_of(batch: pa.RecordBatch) -> np.ndarray:
     return np.frombuffer(b"".join(batch.column(3).to_pylist()), "<f8").reshape(batch.num_rows, -1)
 
 
 def _draw(seed: int, round_: int, seq: np.ndarray, start: np.ndarray) -> np.ndarray:
     """A number in (0, 1) per segment, the same for every partitioning."""
-    x = seq.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + start.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F) + np.uint64((seed * 1000 + round_ + 1) & 0xFFFFFFFF) * np.uint64(0xD6E8FEB86659FD93)
+    own = np.array([((seed * 1000 + round_ + 1) * 0xD6E8FEB86659FD93) & (2**64 - 1)], np.uint64)
+    x = seq.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + start.astype(np.uint64) * np.uint64(0xC2B2AE3D27D4EB4F) + own
     for shift, factor in ((30, 0xBF58476D1CE4E5B9), (27, 0x94D049BB133111EB)):
         x = (x ^ (x >> np.uint64(shift))) * np.uint64(factor)
     return ((x >> np.uint64(11)).astype(float) + 0.5) / 2**53
 
 
-def seed_centres(models: DataFrame, k: int, divergence: str, seed: int) -> np.ndarray:
+def seed_centres(models: Models, k: int, divergence: str, seed: int) -> np.ndarray:
     """Seeds one after the other, each drawn in proportion to ticks times divergence from the seeds before.
 
     Every segment draws an exponential waiting time at that rate and the least one is taken: one row per partition.
@@ -249,7 +272,8 @@ def seed_centres(models: DataFrame, k: int, divergence: str, seed: int) -> np.nd
             if best:
                 yield pa.RecordBatch.from_arrays([pa.array([x], t) for x, t in zip(best, (pa.float64(), pa.int64(), pa.int64(), pa.binary()))], names=["wait", "seq", "start", "model"])
 
-        found = models.mapInArrow(race, "wait double, seq long, start long, model binary").orderBy("wait", "seq", "start").first()
+        raced = models.through(race, "wait double, seq long, start long, model binary")
+        found = min(raced, key=lambda r: (r["wait"], r["seq"], r["start"]), default=None)
         if found is None or (len(centres) and not np.isfinite(found["wait"])):  # no segment, or all equal to some seed
             break
         row = np.frombuffer(found["model"], "<f8")[None, :]
@@ -257,7 +281,7 @@ def seed_centres(models: DataFrame, k: int, divergence: str, seed: int) -> np.nd
     return centres
 
 
-def distributed_centres(models: DataFrame, k: int, divergence: str = "event_kl", seed: int = 0, rounds: int = 50) -> np.ndarray:
+def distributed_centres(models: Models, k: int, divergence: str = "event_kl", seed: int = 0, rounds: int = 50) -> np.ndarray:
     """Centres of K groups of (seq, start, size, model): every round ships the centres and adds up one row per partition.
 
     A group that runs empty starts again at the model farthest from its centre. Rounds end when no model changes its group.
@@ -285,7 +309,7 @@ def distributed_centres(models: DataFrame, k: int, divergence: str = "event_kl",
             )
 
         weight, total, now, farthest = np.zeros(len(centres)), np.zeros(centres.shape), 0, []
-        for r in models.mapInArrow(assign, "weight binary, total binary, mark long, away double, seq long, start long, model binary").toLocalIterator():
+        for r in models.through(assign, "weight binary, total binary, mark long, away double, seq long, start long, model binary"):
             weight += np.frombuffer(r["weight"])
             total += np.frombuffer(r["total"]).reshape(total.shape)
             now = (now + r["mark"]) & (2**63 - 1)
@@ -338,9 +362,9 @@ def _clustered_blocks(timeline: Timeline, k: int, n_segments: int, family: str,
         one = BlockCut(timeline.m, 1, 0, None)  # the whole log as one state
         parent = shared_tree(grouped_stats(timeline, one, np.zeros((1, timeline.m)), "event_kl", True), tree)
     cut = BlockCut(timeline.m, count_ticks(timeline), n_segments, parent)
-    models = segment_models(timeline, cut).persist()
+    models = Models(segment_models(timeline, cut))
     centres = distributed_centres(models, k, divergence, seed)
-    models.unpersist()
+    models.rows.unpersist()
     if not len(centres):
         return StateMachine.independent(np.ones(1), np.ones((1, 1)), np.zeros((1, timeline.m)))
     stats = grouped_stats(timeline, cut, centres, divergence, parent is not None)

@@ -199,8 +199,10 @@ def test_blocks_are_clustered_where_they_lie(spark):
         line = timeline(spark, present, block, [0] * 1200 + [1] * 600)
         line.ticks = line.ticks.repartition(parts, "seq_id", "block").sortWithinPartitions("seq_id", "block", "t")
         cut = cluster.BlockCut(4, 1800, 60, None)
-        models = cluster.segment_models(line, cut)
-        centres = cluster.distributed_centres(models, 3, seed=1)
+        kept, fetched = (cluster.Models(cluster.segment_models(line, cut), most) for most in (0, 1000))
+        centres = cluster.distributed_centres(kept, 3, seed=1)
+        assert kept.batches is None and fetched.batches is not None
+        assert np.allclose(centres, cluster.distributed_centres(fetched, 3, seed=1))  # the same wherever the rounds run
         stats = cluster.grouped_stats(line, cut, centres, "event_kl", True)
         assert stats.n.sum() == 1800 and stats.starts.sum() == 2 and stats.moves.sum() == 1798 and (stats.ones.sum(axis=0) == present.sum(axis=0)).all()
         assert (np.diagonal(stats.both, axis1=1, axis2=2) == stats.ones).all()
