@@ -46,6 +46,8 @@ NEAR = 0.6
 PIECE, LEADER, FAR = 512, 0.7, 0.4
 #: Texts of a chunk, most texts and most bytes of text of a chunk in very large clusters, and owners of a rare shingle.
 CHUNK, MOST_CHUNK, CHUNK_BYTES, RARE = 1024, 8192, 32 << 20, 16
+#: Texts of a side that are compared at once, and rows of dense matrices that are worked on at once.
+TILE, ROWS = 512, 128
 #: Most large nodes that are broadcast.
 MOST_BROADCAST = 200_000
 _FACTORS = np.random.Generator(np.random.Philox(77)).integers(0, 2**63, TREES * DEPTH * 4, np.uint64) * np.uint64(2) + np.uint64(1)
@@ -182,7 +184,7 @@ def roots_of(n: int, a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return root
 
 
-def pairs_within(sizes: np.ndarray, most: int = 100_000) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+def pairs_within(sizes: np.ndarray, most: int = 20_000) -> Iterator[tuple[np.ndarray, np.ndarray]]:
     """Index pairs (i < j) inside neighbouring groups of the given sizes, some ``most`` at a time."""
     start = np.repeat(np.cumsum(np.r_[0, sizes[:-1]]), sizes)
     before = np.arange(len(start)) - start  # members ahead in the same group: each is the partner of one pair
@@ -225,7 +227,7 @@ def node_links(members: DataFrame, texts: DataFrame, level: int, trees: int, dep
                 continue
             held.append(group)
             load += len(group[1]) ** 2
-            if load > 400_000:
+            if load > 200_000:
                 yield from compared(held, seen)
                 held, load = [], 0
         if held:
@@ -350,7 +352,7 @@ def climb_forest(texts: DataFrame, threshold: float, trees: int, depth: int, tar
 
 def chunks_of(n: Column, size: Column) -> Column:
     """Chunks of a cluster of n texts and ``size`` bytes: of CHUNK texts each; in very large clusters chunks grow with the root
-    of n, which moves fewer rows, up to MOST_CHUNK texts. Blocks are compared in tiles of CHUNK texts in any case.
+    of n, which moves fewer rows, up to MOST_CHUNK texts. Blocks are compared in tiles of TILE texts in any case.
     """
     few = F.greatest(F.lit(16), F.ceil(F.sqrt(n / 64)), F.ceil(n / MOST_CHUNK))
     return F.greatest(F.lit(1), F.least(F.ceil(n / CHUNK), few), F.ceil(size / CHUNK_BYTES)).cast("int")
@@ -360,9 +362,9 @@ def compare_chunks(sets: list[np.ndarray], copies: np.ndarray, side: np.ndarray,
     """Links inside one block: (linked documents, linked texts, index of the first text of its component) per text.
 
     ``side`` is 0 for all where a chunk meets itself; else only texts of different sides are compared. At most ``tile``
-    (CHUNK) texts of a side are compared at once, so that dense matrices have a bounded size whatever the block.
+    (TILE) texts of a side are compared at once, so that dense matrices have a bounded size whatever the block.
     """
-    n, tile = len(sets), tile or CHUNK
+    n, tile = len(sets), tile or TILE
     if n <= 2 * tile:
         return _compare_tile(sets, copies, side, threshold)
     halves = [[part[k : k + tile] for k in range(0, len(part), tile)] for part in (np.flatnonzero(side == 0), np.flatnonzero(side))]
@@ -412,24 +414,29 @@ def _compare_tile(sets: list[np.ndarray], copies: np.ndarray, side: np.ndarray,
     owner, column = owner[~rare], column[~rare]
     column = np.unique(column, return_inverse=True)[1] if len(column) else column
     columns = int(column[-1]) + 1 if len(column) else 0
-    width = min(columns, max(256, (1 << 23) // max(1, n)))
+    width = min(columns, max(256, (1 << 21) // max(1, n)))
     for low in range(0, columns, max(1, width)):
         a, b = np.searchsorted(column, [low, low + width])
         cells = np.zeros((n, width), np.float32)
         cells[owner[a:b], column[a:b] - low] = 1
         common += cells @ cells.T
-    joint = sizes[:, None] + sizes[None, :] - common
-    linked = common >= threshold * joint - 1e-6
-    linked &= (joint > 0) & ((side[:, None] != side[None, :]) | ~side.any())
+    linked = np.empty((n, n), bool)
+    slices = [slice(k, min(n, k + ROWS)) for k in range(0, n, ROWS)]
+    for part in slices:
+        joint = sizes[part, None] + sizes[None, :] - common[part]
+        linked[part] = (common[part] >= threshold * joint - 1e-6) & (joint > 0)
+        if side.any():
+            linked[part] &= side[part, None] != side[None, :]
     np.fill_diagonal(linked, False)
     root = np.arange(n)
-    while True:
-        least = np.minimum(root, np.where(linked, root[None, :], n).min(axis=1)) if n else root
+    while n:
+        least = np.concatenate([np.minimum(root[part], np.where(linked[part], root[None, :], n).min(axis=1)) for part in slices])
         least = least[least]
         if np.array_equal(least, root):
             break
         root = least
-    return linked @ copies, linked.sum(axis=1), root
+    documents = np.concatenate([linked[part] @ copies for part in slices]) if n else np.zeros(0, np.int64)
+    return documents, linked.sum(axis=1), root
 
 
 def _rare_pairs(owner: np.ndarray, column: np.ndarray, n: int) -> np.ndarray:
