@@ -10,6 +10,10 @@ Second pass: windows whose cells all count two or more are grouped exactly, by 1
 comes back to the documents are the few of them that occur once after all; everything else that the
 sketch marked is repeated. The last pass removes the words under repeated windows.
 
+A sketch of up to 2^MOST_BITS cells a row is broadcast as bits. A larger one, which no machine should hold, is a table
+of the cells that occur: they are counted by a shuffle, and each text gets those of its own cells that count
+two or more, by joins. Both mark every repeated window, so results are the same.
+
 Edge cases: null and empty texts and texts shorter than a window keep all words; very long texts are judged
 whole, in slices that hold one of them at a time; repeated rows remove each other's windows, and no copy is
 preferred, so there are no ties; an empty table gives no rows; other columns pass through, except that one
@@ -32,8 +36,11 @@ from .common import free_name, keep, read, whole_text
 from .text_hash import hash_words, long_windows, windows
 
 WINDOW, ANCHOR = 35, 8
-#: Cells per row of the sketch: a power of two near a fifth of the text bytes, inside these bounds (2 x 64 MB of bits at most).
-LEAST_BITS, MOST_BITS = 16, 29
+#: Cells per row of the sketch: a power of two near a fifth of the text bytes, LEAST_BITS at least. Up to MOST_BITS (2 x 64 MB
+#: of bits) it is broadcast; beyond, it is a table of one row, whose cells are finer by SPARE_BITS since only used ones take room.
+LEAST_BITS, MOST_BITS, SPARE_BITS, TABLE_BITS = 16, 29, 8, 62
+#: A cell with more than this part of all places is hot: there are fewer than HOT_CELLS of them, and they are broadcast.
+HOT_CELLS = 10_000
 ROWS, SHARDS = 2, 64
 _SPREAD = [np.uint64(0xD6E8FEB86659FD93), np.uint64(0xA0761D6478BD642F)]
 PART_VALUES = 2_000_000
@@ -90,7 +97,7 @@ class Sketch:
         size = self.marks.shape[1] // SHARDS
         self.marks[row, shard * size : (shard + 1) * size] = np.frombuffer(marks, np.uint8)
 
-    def repeated(self, values: np.ndarray) -> np.ndarray:
+    def repeated(self, values: np.ndarray, starts: np.ndarray, offsets: np.ndarray, own: list[list[int] | None]) -> np.ndarray:
         out = np.ones(len(values), bool)
         for row in range(ROWS):
             cell = cells(values[out], row, self.bits)
@@ -98,6 +105,60 @@ class Sketch:
         return out
 
 
+class CellTable:
+    """A sketch that stays a table: ``own`` holds, for each text, those of its cells that count twice or more."""
+
+    def __init__(self, bits: int):
+        self.bits = bits
+
+    def repeated(self, values: np.ndarray, starts: np.ndarray, offsets: np.ndarray, own: list[list[int] | None]) -> np.ndarray:
+        out = np.zeros(len(values), bool)
+        bounds = np.searchsorted(starts, offsets)
+        for k, known in enumerate(own):
+            if known:
+                a, b = bounds[k : k + 2]
+                out[a:b] = np.isin(cells(values[a:b], 0, self.bits), np.array(known, np.int64))
+        return out
+
+
+def text_cells(docs: DataFrame, bits: int, window: int, anchor: int) -> DataFrame:
+    """(k, check, cell, n): the cells of each text of ``docs`` (text, k, check), with its minimizer places there, two at most."""
+
+    def run(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at, end in text_slices(batch.column(0)):
+                part = batch.slice(at, end - at)
+                (words,), offsets = hash_words(part.column(0).to_pylist())
+                starts, value, new = minimizers(words, offsets, window, anchor)
+                if not len(starts):
+                    continue
+                cell, text = cells(value[new], 0, bits), np.searchsorted(offsets, starts[new], side="right") - 1
+                order = np.lexsort((cell, text))
+                cell, text = cell[order], text[order]
+                first = np.flatnonzero(np.r_[True, (cell[1:] != cell[:-1]) | (text[1:] != text[:-1])])
+                n = np.minimum(np.diff(np.r_[first, len(cell)]), 2)
+                columns = [part.column(1).to_numpy()[text[first]], part.column(2).to_numpy()[text[first]], cell[first], n]
+                for a in range(0, len(first), 200_000):
+                    yield pa.RecordBatch.from_arrays([pa.array(c[a : a + 200_000]) for c in columns], names=["k", "check", "cell", "n"])
+
+    return docs.select("text", "k", "check").mapInArrow(run, "k long, check int, cell long, n long")
+
+
+def repeated_cells(docs: DataFrame, bits: int, window: int = WINDOW, anchor: int = ANCHOR, hot_cells: int = HOT_CELLS) -> DataFrame:
+    """(k, check, cells): the cells of each text that count twice or more over all rows, for a sketch too large to broadcast.
+
+    Counts are combined before their shuffle. Hot cells, fewer than ``hot_cells`` by the size of their share, are broadcast,
+    so no key of the join that follows holds more than that share of the places. Copies have one row.
+    """
+    places = keep(text_cells(docs, bits, window, anchor), "text_cells")
+    counted = keep(places.groupBy("cell").agg(F.sum("n").alias("n")).filter("n > 1"), "repeated_cells")
+    bound = (places.agg(F.sum("n")).first()[0] or 0) / hot_cells
+    hot = F.broadcast(counted.filter(F.col("n") > bound).select("cell"))
+    rare = counted.filter(F.col("n") <= bound).select("cell")
+    found = places.join(hot, "cell", "left_semi").union(places.join(hot, "cell", "left_anti").join(rare, "cell", "left_semi"))
+    return found.groupBy("k", "check").agg(F.collect_set("cell").alias("cells"))
+
+
 def build_sketch(texts: DataFrame, bits: int, window: int = WINDOW, anchor: int = ANCHOR) -> Sketch:
     """Sketches of the partitions, merged shard by shard; only the final bits come to the driver."""
 
@@ -145,11 +206,11 @@ def build_sketch(texts: DataFrame, bits: int, window: int = WINDOW, anchor: int
     return made
 
 
-def marked_windows(texts: list[str], sketch: Sketch, window: int, anchor: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
+def marked_windows(texts: list[str], own: list[list[int] | None], sketch: Sketch | CellTable, window: int, anchor: int) -> tuple[list[np.ndarray], np.ndarray, np.ndarray]:
     """Word hashes of both lanes, word offsets, and the starts of the windows that the sketch marks."""
     lanes, offsets = hash_words(texts, 2)
     starts, value, _ = minimizers(lanes[0], offsets, window, anchor)
-    return lanes, offsets, starts[sketch.repeated(value)]
+    return lanes, offsets, starts[sketch.repeated(value, starts, offsets, own)]
 
 
 def single_windows(docs: DataFrame, sketch, window: int = WINDOW, anchor: int = ANCHOR) -> DataFrame:
@@ -159,7 +220,7 @@ def single_windows(docs: DataFrame, sketch, window: int = WINDOW, anchor: int =
         for batch in batches:
             for at, end in text_slices(batch.column(0)):
                 part = batch.slice(at, end - at)
-                lanes, offsets, starts = marked_windows(part.column(0).to_pylist(), sketch.value, window, anchor)
+                lanes, offsets, starts = marked_windows(part.column(0).to_pylist(), part.column(3).to_pylist(), sketch.value, window, anchor)
                 if not len(starts):
                     continue
                 text = np.searchsorted(offsets, starts, side="right") - 1
@@ -170,7 +231,7 @@ def single_windows(docs: DataFrame, sketch, window: int = WINDOW, anchor: int =
                 for a in range(0, len(starts), 200_000):
                     yield pa.RecordBatch.from_arrays([pa.array(c[a : a + 200_000]) for c in (*columns, k, place)], names=["h1", "h2", "k", "place"])
 
-    marked = docs.select("text", "k", "check").mapInArrow(mark, "h1 long, h2 long, k long, place long")
+    marked = docs.select("text", "k", "check", "cells").mapInArrow(mark, "h1 long, h2 long, k long, place long")
     counted = marked.groupBy("h1", "h2").agg(F.count("*").alias("n"), F.min("k").alias("k"), F.min("place").alias("place")).filter("n = 1")
     singles = counted.select("k", F.shiftright("place", 32).cast("int").alias("check"), F.expr("place & 4294967295").cast("int").alias("start"))
     return singles.groupBy("k", "check").agg(F.collect_list("start").alias("singles"))
@@ -180,26 +241,38 @@ KEPT = T.StructType([T.StructField("n_words", T.LongType()), T.StructField("n_re
 
 
 def sketch_bits(text_bytes: int) -> int:
-    return min(MOST_BITS, max(LEAST_BITS, (max(1, text_bytes) // 5).bit_length()))
+    return max(LEAST_BITS, (max(1, text_bytes) // 5).bit_length())
+
 
+def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anchor: int = ANCHOR, bits: int | None = None, most_bits: int = MOST_BITS) -> DataFrame:
+    """``df`` without its text, with ``n_words``, ``n_removed`` and ``kept``, the words left, joined by single spaces.
 
-def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anchor: int = ANCHOR, bits: int | None = None) -> DataFrame:
-    """``df`` without its text, with ``n_words``, ``n_removed`` and ``kept``, the words left, joined by single spaces."""
+    A sketch of more than ``most_bits`` bits is not broadcast but joined; the rows are the same.
+    """
     spark = df.sparkSession
     docs = df.withColumn(text, whole_text(text))
     if bits is None:
         bits = sketch_bits(docs.agg(F.sum(F.octet_length(text))).first()[0] or 0)
-    sketch = spark.sparkContext.broadcast(build_sketch(docs.select(F.col(text).alias("text")), bits, window, anchor))
-    k, check, once = (free_name(docs, n) for n in ("k", "check", "singles"))
+    k, check, once, cell = (free_name(docs, n) for n in ("k", "check", "singles", "cells"))
     keyed = docs.withColumns({k: F.xxhash64(text), check: F.hash(text)})
-    singles = keep(single_windows(keyed.select(F.col(text).alias("text"), F.col(k).alias("k"), F.col(check).alias("check")), sketch, window, anchor), "singles")
+    plain = [F.col(text).alias("text"), F.col(k).alias("k"), F.col(check).alias("check")]
+    if bits <= most_bits:
+        made = build_sketch(docs.select(F.col(text).alias("text")), bits, window, anchor)
+        keyed = keyed.withColumn(cell, F.lit(None).cast("array<bigint>"))
+    else:
+        made = CellTable(min(TABLE_BITS, bits + SPARE_BITS))
+        known = keep(repeated_cells(keyed.select(plain), made.bits, window, anchor), "cells_of_texts")
+        known = known.select(F.col("k").alias(k), F.col("check").alias(check), F.col("cells").alias(cell))
+        keyed = keep(keyed.join(known, [k, check], "left"), "texts_with_cells")
+    sketch = spark.sparkContext.broadcast(made)
+    singles = keep(single_windows(keyed.select(*plain, F.col(cell).alias("cells")), sketch, window, anchor), "singles")
     singles = singles.select(F.col("k").alias(k), F.col("check").alias(check), F.col("singles").alias(once))
-    joined = keyed.join(singles, [k, check], "left").drop(k, check)
+    joined = keyed.join(singles, [k, check], "left").withColumn(once, F.struct(F.col(once).alias("singles"), F.col(cell).alias("cells"))).drop(k, check, cell)
 
     def start() -> Callable[..., Iterable[tuple[tuple, int]]]:
-        def kernel(texts: list[str], singles: list[list[int] | None]) -> Iterator[tuple[tuple, int]]:
-            _, offsets, starts = marked_windows(texts, sketch.value, window, anchor)
-            for k, (x, single) in enumerate(zip(texts, singles, strict=True)):
+        def kernel(texts: list[str], beside: list[dict]) -> Iterator[tuple[tuple, int]]:
+            _, offsets, starts = marked_windows(texts, [b["cells"] for b in beside], sketch.value, window, anchor)
+            for k, (x, single) in enumerate(zip(texts, (b["singles"] for b in beside), strict=True)):
                 words = x.encode("utf-8", "surrogatepass").split()
                 a, b = np.searchsorted(starts, offsets[k : k + 2])
                 own = starts[a:b] - offsets[k]

@@ -7,6 +7,7 @@ from collections import Counter
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from eventstates.llm import bpe, licenses, media_audio, mixing, ngram_join, pii, quality_rules, quality_trees, revisits, substring_dedup
 from eventstates.llm.common import whole_text
@@ -193,8 +194,8 @@ def test_pairs_within_groups():
     assert sorted(got) == sorted((i, j) for a, b in zip(starts, starts[1:]) for i in range(a, b) for j in range(i + 1, b))
 
 
-@pytest.mark.parametrize("bits", [16, 6 + 3])
-def test_repeats_equal_brute_force_for_any_sketch(spark, bits):
+@pytest.mark.parametrize(("bits", "most_bits"), [(16, 29), (6 + 3, 29), (20, 19), (62, 29)])
+def test_repeats_equal_brute_force_for_any_sketch(spark, bits, most_bits):
     rng = np.random.default_rng(4)
     shared = [f"s{k}" for k in range(50)]
     docs = []
@@ -211,12 +212,34 @@ def test_repeats_equal_brute_force_for_any_sketch(spark, bits):
             places.setdefault(tuple(w[k : k + 35]), []).append((i, k))
     gone = {(i, k + j) for at in places.values() if len(at) > 1 for i, k in at for j in range(35)}
     df = spark.createDataFrame(list(enumerate(docs)), "doc_id long, text string").repartition(3)
-    for r in substring_dedup.remove_repeats(df, bits=bits).collect():
+    for r in substring_dedup.remove_repeats(df, bits=bits, most_bits=most_bits).collect():
         w = docs[r["doc_id"]].split()
         kept = [x for k, x in enumerate(w) if (r["doc_id"], k) not in gone]
         assert (r["n_words"], r["n_removed"], r["kept"]) == (len(w), len(w) - len(kept), " ".join(kept))
 
 
+def test_cells_of_texts_are_the_same_with_hot_and_rare_ones(spark):
+    rng = np.random.default_rng(6)
+    shared = " ".join(f"s{k}" for k in range(60))
+    texts = [" ".join(f"v{x}" for x in rng.integers(0, 5000, 80)) for _ in range(30)]
+    texts = [f"{t} {shared}" if i % 3 == 0 else t for i, t in enumerate(texts)] + texts[1:3] + ["", "a " * 200, "short text"]
+    df = spark.createDataFrame([(t, i, 0) for i, t in enumerate(texts)], "text string, k long, check int").repartition(4)
+    df = df.withColumn("check", F.hash("text"))
+    got = [{(r["k"], c) for r in substring_dedup.repeated_cells(df, 40, hot_cells=n).collect() for c in r["cells"]} for n in (1, 60, 10_000)]
+    places = Counter()
+    for r in substring_dedup.text_cells(df, 40, 35, 8).collect():
+        places[r["cell"]] += r["n"]
+    want = {(r["k"], r["cell"]) for r in substring_dedup.text_cells(df, 40, 35, 8).collect() if places[r["cell"]] > 1}
+    assert got == [want] * 3 and len(want) > 30
+
+
+@pytest.mark.parametrize("rows", [[], [(1, None, "x"), (1, "", None), (None, "w " * 90, "y"), (None, "w " * 90, "y")]])
+def test_joined_sketch_on_odd_rows(spark, rows):
+    df = spark.createDataFrame(rows, "doc_id long, text string, _cells string")
+    few, many = (substring_dedup.remove_repeats(df, bits=20, most_bits=m) for m in (29, 9))
+    assert few.columns == many.columns and sorted(map(str, few.collect())) == sorted(map(str, many.collect()))
+
+
 def test_mix_is_whole_and_repeatable(odd, spark, tables):
     docs = spark.read.parquet(f"{tables}/documents.parquet")
     a, b = (sorted(map(tuple, mixing.op7_source_mix(spark, tables).collect()), key=str) for _ in range(2))
