@@ -10,8 +10,8 @@ Second pass: windows whose cells all count two or more are grouped exactly, by 1
 comes back to the documents are the few of them that occur once after all; everything else that the
 sketch marked is repeated. The last pass removes the words under repeated windows.
 
-A sketch of up to 2^MOST_BITS cells a row is broadcast as bits. A larger one, which no machine should hold, is a table
-of the cells that occur: they are counted by a shuffle, and each text gets those of its own cells that count
+A sketch of up to 2^MOST_BITS cells a row is broadcast as bits. Where so many cells would be crowded, the sketch is a table of
+the cells that occur: they are counted by a shuffle, and each text gets those of its own cells that count
 two or more, by joins. Both mark every repeated window, so results are the same.
 
 Edge cases: null and empty texts and texts shorter than a window keep all words; very long texts are judged
@@ -36,9 +36,10 @@ from .common import free_name, keep, read, whole_text
 from .text_hash import hash_words, long_windows, windows
 
 WINDOW, ANCHOR = 35, 8
-#: Cells per row of the sketch: a power of two near a fifth of the text bytes, LEAST_BITS at least. Up to MOST_BITS (2 x 64 MB
-#: of bits) it is broadcast; beyond, it is a table of one row, whose cells are finer by SPARE_BITS since only used ones take room.
-LEAST_BITS, MOST_BITS, SPARE_BITS, TABLE_BITS = 16, 29, 8, 62
+#: Cells per row of the sketch: a power of two near a fifth of the text bytes, LEAST_BITS at least and MOST_BITS at most (2 x 64 MB
+#: of bits are broadcast). Where that power is higher by more than CROWD_BITS (43 GB of text), about every cell has a minimizer and
+#: the second pass would carry most windows: the sketch is a table of one row, finer by SPARE_BITS since only used cells take room.
+LEAST_BITS, MOST_BITS, CROWD_BITS, SPARE_BITS, TABLE_BITS = 16, 29, 4, 8, 62
 #: A cell with more than this part of all places is hot: there are fewer than HOT_CELLS of them, and they are broadcast.
 HOT_CELLS = 10_000
 ROWS, SHARDS = 2, 64
@@ -247,7 +248,7 @@ def sketch_bits(text_bytes: int) -> int:
 def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anchor: int = ANCHOR, bits: int | None = None, most_bits: int = MOST_BITS) -> DataFrame:
     """``df`` without its text, with ``n_words``, ``n_removed`` and ``kept``, the words left, joined by single spaces.
 
-    A sketch of more than ``most_bits`` bits is not broadcast but joined; the rows are the same.
+    A sketch of over 2^``most_bits`` cells a row is not broadcast: it is made smaller by up to CROWD_BITS, or else joined. The rows are the same.
     """
     spark = df.sparkSession
     docs = df.withColumn(text, whole_text(text))
@@ -256,8 +257,8 @@ def remove_repeats(df: DataFrame, text: str = "text", window: int = WINDOW, anch
     k, check, once, cell = (free_name(docs, n) for n in ("k", "check", "singles", "cells"))
     keyed = docs.withColumns({k: F.xxhash64(text), check: F.hash(text)})
     plain = [F.col(text).alias("text"), F.col(k).alias("k"), F.col(check).alias("check")]
-    if bits <= most_bits:
-        made = build_sketch(docs.select(F.col(text).alias("text")), bits, window, anchor)
+    if bits <= most_bits + CROWD_BITS:
+        made = build_sketch(docs.select(F.col(text).alias("text")), min(bits, most_bits), window, anchor)
         keyed = keyed.withColumn(cell, F.lit(None).cast("array<bigint>"))
     else:
         made = CellTable(min(TABLE_BITS, bits + SPARE_BITS))

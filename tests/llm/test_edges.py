@@ -194,7 +194,7 @@ def test_pairs_within_groups():
     assert sorted(got) == sorted((i, j) for a, b in zip(starts, starts[1:]) for i in range(a, b) for j in range(i + 1, b))
 
 
-@pytest.mark.parametrize(("bits", "most_bits"), [(16, 29), (6 + 3, 29), (20, 19), (62, 29)])
+@pytest.mark.parametrize(("bits", "most_bits"), [(16, 29), (6 + 3, 29), (20, 17), (24, 19), (62, 29)])
 def test_repeats_equal_brute_force_for_any_sketch(spark, bits, most_bits):
     rng = np.random.default_rng(4)
     shared = [f"s{k}" for k in range(50)]
