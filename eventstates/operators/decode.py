@@ -6,12 +6,15 @@ the score vectors through these matrices; blocks then redo their pass from their
 that ties fall as in a single sequential pass, and report for each exit state the state they were entered
 from. Exits are settled from right to left, and a last pass counts along the path or writes it out.
 Sequences of one block take that last pass only. Ticks never move: every pass is a map over partitions.
+Inside a block many strips of ticks advance at once in numpy, so that the interpreter steps once for each tick
+of a strip, not of the block.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
+from math import ceil, sqrt
 
 import numpy as np
 import pyarrow as pa
@@ -22,6 +25,9 @@ from ..functions.costs import count_bits
 from ..plans.machine import NEVER, StateMachine
 from .timeline import LocalLog, Timeline, merge_pieces
 
+#: Rounds in which all strips whose entry scores changed run again together; after them one strip at a time does.
+MOST_ROUNDS = 8
+
 
 @dataclass
 class Stats:
@@ -118,42 +124,117 @@ class Decoder:
     def observed(self, present: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Emission costs of the distinct observations of the block, and which one each tick shows."""
         packed = np.packbits(present, axis=1)
-        _, first, which = np.unique(packed.view(np.dtype((np.void, packed.shape[1]))).ravel(), return_index=True, return_inverse=True)
+        if packed.shape[1] <= 8:  # whole numbers sort much faster than strings of bytes
+            wide = np.zeros((len(packed), 8), np.uint8)
+            wide[:, : packed.shape[1]] = packed
+            seen = wide.view(np.uint64).ravel()
+        else:
+            seen = packed.view(np.dtype((np.void, packed.shape[1]))).ravel()
+        _, first, which = np.unique(seen, return_index=True, return_inverse=True)
         return self.machine.emissions(present[first]), which
 
     def _settle(self, score: np.ndarray) -> np.ndarray:
-        least = score.min()
-        if least >= NEVER:
+        """Scores relative to the best one; a column per strip where there are several."""
+        least = score.min(axis=0)
+        if (least >= NEVER).any():
             raise ValueError("no state path is possible under this machine")
         return np.where(score >= NEVER, NEVER, score - least)
 
+    def _march(self, score: np.ndarray, cost: np.ndarray, which: np.ndarray, kept: np.ndarray, at: np.ndarray, known: bool) -> None:
+        """Advance the strips ``at`` tick by tick, all at once, and keep their scores; stop where they meet those kept before."""
+        step = self.step[:, :, None]
+        for t, seen in enumerate(which):
+            score = self._settle((score[:, None, :] + step).min(axis=0) + cost[:, seen])
+            if known and t % 16 == 15 and np.array_equal(kept[t][:, at], score):
+                return
+            kept[t][:, at] = score
+
+    def _scores(self, cost: np.ndarray, which: np.ndarray, entry: np.ndarray) -> np.ndarray:
+        """Relative scores after every tick, the same as tick by tick.
+
+        Strips of the block advance together from guessed entries. A strip runs again while the scores at the end of
+        the one before it differ from those it began with, so when none differ all are exact. Scores soon forget where
+        they began; where they don't, strips are settled one by one from the left.
+        """
+        n, k = len(which), self.machine.k
+        length = max(32, ceil(2 * sqrt(n)))
+        strips = n // length
+        cost = np.ascontiguousarray(cost.T)
+        out = np.empty((n, k), np.int64)
+        if strips:
+            seen = np.ascontiguousarray(which[: strips * length].reshape(strips, length).T)
+            kept = np.empty((length, k, strips), np.int64)
+            begun = np.zeros((k, strips), np.int64)
+            begun[:, 0] = entry
+            at, rounds = np.arange(strips), 0
+            while len(at):
+                self._march(begun[:, at], cost, seen[:, at], kept, at, rounds > 0)
+                rounds += 1
+                due = np.c_[entry, kept[-1][:, :-1]]
+                at = np.flatnonzero((due != begun).any(axis=0))
+                at = at if rounds < MOST_ROUNDS else at[:1]
+                begun[:, at] = due[:, at]
+            out[: strips * length] = kept.transpose(2, 0, 1).reshape(-1, k)
+            entry = out[strips * length - 1]
+        rest = which[strips * length :]
+        if len(rest):
+            kept = np.empty((len(rest), k, 1), np.int64)
+            self._march(entry[:, None], cost, rest[:, None], kept, np.zeros(1, np.int64), False)
+            out[strips * length :] = kept[:, :, 0]
+        return out
+
     def forward(self, present: np.ndarray, entry: np.ndarray | None, pointers: bool = True) -> tuple[np.ndarray, np.ndarray | None]:
         """Relative scores after the block, and for each tick and state the state before it."""
         cost, which = self.observed(present)
-        k, step, columns = self.machine.k, self.step, np.arange(self.machine.k)
-        back = np.zeros((len(which), k), np.uint8 if k <= 256 else np.uint16) if pointers else None
-        score = entry
-        for t, o in enumerate(which.tolist()):
-            if score is None:
-                best = self.start
-            else:
-                reach = score[:, None] + step
-                before = reach.argmin(axis=0)
-                best = reach[before, columns]
-                if pointers:
-                    back[t] = before
-            score = self._settle(best + cost[o])
-        return score, back
+        k, opened = self.machine.k, entry is None
+        if opened:
+            entry = self._settle(self.start + cost[which[0]])
+        scores = self._scores(cost, which[int(opened) :], entry)
+        if not pointers:
+            return scores[-1] if len(scores) else entry, None
+        back = np.zeros((len(which), k), np.uint8 if k <= 256 else np.uint16)
+        before, step = np.concatenate([entry[None], scores]), self.step.T[None]
+        some = max(1, 1_000_000 // k**2)
+        for a in range(0, len(scores), some):
+            part = before[a : min(a + some, len(scores))]
+            back[int(opened) + a : int(opened) + a + len(part)] = (part[:, None, :] + step).argmin(axis=2)
+        return before[-1], back
 
     def transfer(self, present: np.ndarray) -> np.ndarray:
-        """Least relative cost from each state before the block to each state at its end."""
+        """Least relative cost from each state before the block to each state at its end: strips together, then their product."""
         cost, which = self.observed(present)
-        out = np.where(np.eye(self.machine.k, dtype=bool), 0, NEVER)
-        for o in which.tolist():
-            out = (out[:, :, None] + self.step[None, :, :]).min(axis=1) + cost[o][None, :]
-            least = out.min()
-            out = np.where(out >= NEVER, NEVER, out - (least if least < NEVER else 0))
-        return out
+        k = self.machine.k
+        cost = np.ascontiguousarray(cost.T)
+
+        def relative(matrix: np.ndarray) -> np.ndarray:
+            least = matrix.min(axis=(0, 1))
+            return np.where(matrix >= NEVER, NEVER, matrix - np.where(least < NEVER, least, 0))
+
+        def product(matrices: np.ndarray, more: Callable[[int], np.ndarray]) -> np.ndarray:
+            """Paths on through each middle state in turn, so that no array of k^3 entries a strip is made."""
+            best = matrices[:, 0, None] + more(0)
+            for middle in range(1, k):
+                np.minimum(best, matrices[:, middle, None] + more(middle), out=best)
+            return best
+
+        def strip_matrices(seen: np.ndarray) -> np.ndarray:
+            out = np.repeat(np.where(np.eye(k, dtype=bool), 0, NEVER)[:, :, None], seen.shape[1], axis=2)
+            for now in seen:
+                out = relative(product(out, lambda i: self.step[i][None, :, None]) + cost[:, now][None])
+            return out
+
+        length = max(32, ceil(sqrt(len(which))))
+        strips = len(which) // length
+        parts = []
+        if strips:
+            found = strip_matrices(which[: strips * length].reshape(strips, length).T)
+            parts += [found[:, :, s] for s in range(strips)]
+        if len(which) > strips * length:
+            parts.append(strip_matrices(which[strips * length :, None])[:, :, 0])
+        out = parts[0][:, :, None]
+        for part in parts[1:]:
+            out = relative(product(out, lambda i, part=part: part[i][None, :, None]))
+        return out[:, :, 0]
 
     def path(self, back: np.ndarray, exit_state: int) -> tuple[np.ndarray, int]:
         """States of the block that end in ``exit_state``, and the state before the block."""

@@ -52,15 +52,24 @@ class StateMachine:
 
     def emissions(self, present: np.ndarray) -> np.ndarray:
         """Micro-bits of each observation (rows of a 0/1 matrix) under each state, as rows x K."""
-        present = np.asarray(present, bool)
-        out = np.zeros((len(present), self.k), np.int64)
-        for s in range(self.k):
-            costs = [[micro_bits(q) for q in (1 - self.if_absent[s], 1 - self.if_present[s])], [micro_bits(q) for q in (self.if_absent[s], self.if_present[s])]]
-            for j in range(self.m):
-                up = present[:, self.parent[s, j]] if self.parent[s, j] >= 0 else np.zeros(len(present), bool)
-                on = present[:, j]
-                table = np.array([[costs[a][b][j] for b in (0, 1)] for a in (0, 1)])
-                out[:, s] = np.minimum(out[:, s] + table[on.astype(int), up.astype(int)], NEVER)
+        # cost of type j by its own presence and its parent's; impossible ones are counted apart, so that all sums stay exact in doubles
+        price = np.array([[micro_bits(q) for q in (1 - self.if_absent, 1 - self.if_present)], [micro_bits(q) for q in (self.if_absent, self.if_present)]])
+        tables = np.stack([np.where(price < NEVER, price, 0), price >= NEVER]).astype(np.float64)
+        alone, own, above = tables[:, 0, 0], tables[:, 1, 0] - tables[:, 0, 0], tables[:, 0, 1] - tables[:, 0, 0]
+        both = tables[:, 1, 1] - tables[:, 1, 0] - above
+        present = np.asarray(present)
+        out = np.empty((len(present), self.k), np.int64)
+        some = max(1, 4_000_000 // max(1, self.m))
+        for first in range(0, len(present), some):
+            x = present[first : first + some].astype(np.float64)
+            for s in range(self.k):
+                bits, impossible = alone[:, s].sum(axis=1)[:, None] + own[:, s] @ x.T
+                child = np.flatnonzero(self.parent[s] >= 0)
+                if len(child):
+                    up = x[:, self.parent[s, child]]
+                    more = above[:, s, child] @ up.T + both[:, s, child] @ (x[:, child] * up).T
+                    bits, impossible = bits + more[0], impossible + more[1]
+                out[first : first + some, s] = np.where(impossible > 0, NEVER, np.minimum(bits, NEVER))
         return out
 
     def bits(self, present: np.ndarray) -> np.ndarray:

@@ -10,7 +10,7 @@ from eventstates.operators.decode import Decoder, Stats, count_path, decode, pat
 from eventstates.operators.fit import fit_independent, fit_tree, update_machine
 from eventstates.operators.timeline import Timeline, TimelineSpec, build_timeline
 from eventstates.plans.learn import LearnOptions, learn, merge_states
-from eventstates.plans.machine import StateMachine, predict_next, random_machine
+from eventstates.plans.machine import NEVER, StateMachine, predict_next, random_machine
 
 
 def timeline(spark, present, block=100_000, seqs=None):
@@ -62,6 +62,52 @@ def test_decoding_equals_exhaustive_search():
         assert total(states) == min(total(p) for p in itertools.product(range(k), repeat=int(n)))
 
 
+def tick_by_tick(decoder, present, entry):
+    cost = decoder.machine.emissions(present)
+    score, back, fold = entry, np.zeros((len(present), decoder.machine.k), int), np.where(np.eye(decoder.machine.k, dtype=bool), 0, NEVER)
+    for t, now in enumerate(cost):
+        reach = None if score is None else score[:, None] + decoder.step
+        if reach is not None:
+            back[t] = reach.argmin(axis=0)
+        score = (decoder.start if reach is None else reach.min(axis=0)) + now
+        score = np.where(score >= NEVER, NEVER, score - score.min())
+        fold = (fold[:, :, None] + decoder.step[None]).min(axis=1) + now
+        fold = np.where(fold >= NEVER, NEVER, fold - (fold.min() if fold.min() < NEVER else 0))
+    return score, back, fold
+
+
+@pytest.mark.parametrize("kind", ["any", "sticky", "some moves only", "never moves"])
+def test_strips_give_the_sequential_scores(kind):
+    rng = np.random.default_rng(8)
+    for trial in range(12):
+        k, m, n = int(rng.integers(2, 7)), int(rng.integers(1, 70)), int(rng.integers(1, 2500))
+        machine = random_machine(k, m, ("independent", "tree")[trial % 2], trial)
+        if kind == "sticky":
+            machine.trans[:] = np.full((k, k), 1e-6 / k) + (1 - 1e-6) * np.eye(k)
+        elif kind == "some moves only":
+            machine.trans[rng.random((k, k)) < 0.4] = 0
+            machine.trans[np.arange(k), np.arange(k)] = 0.5
+            machine.init[:] = np.eye(k)[0]
+        elif kind == "never moves":
+            machine.trans[:] = np.eye(k)
+        present = (rng.random((n, m)) < np.repeat(rng.random((n // 50 + 1, m)), 50, axis=0)[:n]).astype(np.uint8)
+        entry = None if trial % 3 else np.where(np.arange(k) == trial % k, 0, np.where(rng.random(k) < 0.3, NEVER, rng.integers(0, 10**7, k)))
+        decoder = Decoder(machine)
+        score, back, fold = tick_by_tick(decoder, present, entry)
+        found = decoder.forward(present, entry)
+        assert np.array_equal(found[0], score) and np.array_equal(found[1], back)
+        assert np.array_equal(decoder.forward(present, entry, False)[0], score) and np.array_equal(decoder.transfer(present), fold)
+
+
+def test_impossible_paths_are_refused():
+    machine = StateMachine.independent([1, 0], np.eye(2), [[1.0], [0.5]])
+    present = np.ones((500, 1), np.uint8)
+    assert Decoder(machine).forward(present, None)[0].tolist() == [0, NEVER]
+    present[333] = 0
+    with pytest.raises(ValueError):
+        Decoder(machine).forward(present, None)
+
+
 def test_blocks_give_the_sequential_path(spark):
     rng = np.random.default_rng(6)
     present = (rng.random((60, 3)) < np.repeat(rng.random((6, 3)), 10, axis=0)).astype(np.uint8)
