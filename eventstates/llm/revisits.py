@@ -6,7 +6,7 @@ that a not-modified answer may replace are merged into those of the response.
 
 The as-of join never puts one address into one task: records of equal address and time are folded
 first, then running values are taken inside time slices of an address and carried over from slice to
-slice. Only the folded rows take part; bodies stay where they are and are named by record id.
+slice; the number of slices grows with the records. Only the folded rows take part; bodies stay where they are and are named by record id.
 
 Edge cases: records without address or time resolve to nothing; of several responses at the same time the
 one with the largest id counts, and only strictly earlier ones; missing headers are empty; repeated
@@ -15,6 +15,8 @@ revisits resolve alike; an empty table gives no rows; extra columns of the input
 
 from __future__ import annotations
 
+from math import ceil, sqrt
+
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -23,7 +25,9 @@ from .common import keep, read
 #: Headers that a not-modified answer must not replace.
 FIXED_HEADERS = ("content-encoding", "content-length", "content-range", "content-type", "connection", "keep-alive", "transfer-encoding", "trailer", "upgrade")
 PARTS = r"^\s*([A-Za-z][A-Za-z0-9+.-]*)://([^/?#\s]*)([^?#\s]*)(\?[^#\s]*)?"
+#: An address's records are cut by time into this many slices at least, and one more for every so many records.
 SLICES = 64
+SLICE_RECORDS = 1_000_000
 
 
 def canonical_url(url: Column) -> Column:
@@ -55,7 +59,25 @@ def merged_headers(revisit: Column, response: Column) -> Column:
     return F.map_concat(F.map_filter(response, lambda k, _: ~F.map_contains_key(fresh, k)), fresh)
 
 
-def resolve_revisits(records: DataFrame, slices: int = SLICES) -> DataFrame:
+def slice_of(time: Column, cuts: list[int]) -> Column:
+    """How many of the sorted cuts are not after ``time``: first the group of cuts, then the place inside that group."""
+    if not cuts:
+        return F.lit(0)
+    step = ceil(sqrt(len(cuts)))
+    groups = [cuts[k : k + step] for k in range(0, len(cuts), step)]
+
+    def longs(values: list[int]) -> Column:
+        return F.array(*[F.lit(int(v)).cast("long") for v in values])
+
+    def passed(values: Column) -> Column:
+        return F.size(F.filter(values, lambda c: c <= time))
+
+    group = passed(longs([g[0] for g in groups]))
+    inside = F.get(F.array(*[longs(g) for g in groups]), group - 1)
+    return F.when(group == 0, F.lit(0)).otherwise((group - 1) * step + passed(inside))
+
+
+def resolve_revisits(records: DataFrame, slices: int | None = None) -> DataFrame:
     """Records (record_id, kind, uri, time bigint, status, headers map with lower-case names) -> one row per revisit.
 
     Result: record_id, url, time, refers_to, refers_to_time, outcome (resolved, mismatch, assumed or no_earlier)
@@ -68,9 +90,9 @@ def resolve_revisits(records: DataFrame, slices: int = SLICES) -> DataFrame:
     light = keep(light.filter(full | revisit), "revisit-records")
     found = F.max(F.when(full, F.struct("record_id", "time", F.array_sort(F.map_entries("headers")).alias("headers"))))
     folded = light.filter(F.col("url").isNotNull() & F.col("time").isNotNull()).groupBy("url", "time").agg(found.alias("own"))
-    cuts = light.agg(F.percentile_approx("time", [k / slices for k in range(1, slices)], 10_000)).first()[0] or []
-    cut_array = F.array(*[F.lit(c).cast("long") for c in sorted(set(cuts))]) if cuts else F.array().cast("array<bigint>")
-    folded = folded.withColumn("slice", F.size(F.filter(cut_array, lambda c: c <= F.col("time"))))
+    slices = slices or max(SLICES, ceil(light.count() / SLICE_RECORDS))
+    cuts = light.agg(F.percentile_approx("time", [k / slices for k in range(1, slices)], max(10_000, 4 * slices))).first()[0] or []
+    folded = folded.withColumn("slice", slice_of(F.col("time"), sorted(set(cuts))))
 
     cell = Window.partitionBy("url", "slice").orderBy("time").rowsBetween(Window.unboundedPreceding, -1)
     inside = folded.withColumn("near", F.last("own", ignorenulls=True).over(cell))
@@ -94,32 +116,44 @@ def resolve_revisits(records: DataFrame, slices: int = SLICES) -> DataFrame:
 
 
 def capture_log(pages: DataFrame) -> DataFrame:
-    """A crawl's records from the page table: a full response per page, and a later visit that the server called unmodified.
+    """A crawl's records from the page table: two captures of each page, and a visit that the server called unmodified.
 
-    Later visits come under other spellings of the address; some carry a weak, a changed or no entity tag, some lie
-    before the response. Everything follows from ``page_id``, so that SQL can repeat it.
+    The second capture brings changed content for even pages, failed for some, and is as old as the first for others.
+    Visits come under other spellings of the address, before, between or after the captures; some carry a weak, a
+    changed or no entity tag. Everything follows from ``page_id``, so that SQL can repeat it.
     """
-    tag = F.concat(F.lit('"'), F.substring(F.md5(F.coalesce("html", F.lit("")).cast("binary")), 1, 16), F.lit('"'))
     n = F.col("page_id")
-    at = n * 1000
-    size = F.octet_length(F.coalesce("html", F.lit(""))).cast("string")
+    html = F.coalesce("html", F.lit(""))
+
+    def digest_tag(text: Column) -> Column:
+        return F.concat(F.lit('"'), F.substring(F.md5(text.cast("binary")), 1, 16), F.lit('"'))
 
     def headers(**fields: Column) -> Column:
         entries = [F.struct(F.lit(k.replace("_", "-")).alias("key"), v.cast("string").alias("value")) for k, v in fields.items()]
         return F.map_from_entries(F.filter(F.array(*entries), lambda e: e["value"].isNotNull()))
 
-    first = pages.select(
-        (n * 2).alias("record_id"), F.lit("response").alias("kind"), F.col("url").alias("uri"), at.alias("time"), F.when(n % 17 == 0, 404).otherwise(200).alias("status"),
-        headers(etag=F.when(n % 11 != 0, tag), last_modified=(at - 500).cast("string"), content_type=F.lit("text/html"), content_length=size, expires=at.cast("string")).alias("headers"),
-    )
+    def record(number: int, kind: str, uri: Column, time: Column, status: Column, fields: Column) -> DataFrame:
+        record_id = (n * 3 + number).alias("record_id")
+        return pages.select(record_id, F.lit(kind).alias("kind"), uri.alias("uri"), time.alias("time"), status.alias("status"), fields.alias("headers"))
+
+    def capture(number: int, time: Column, tag: Column, size: Column, failed: Column) -> DataFrame:
+        fields = headers(etag=tag, last_modified=time - 500, content_type=F.lit("text/html"), content_length=size, expires=time)
+        return record(number, "response", F.col("url"), time, failed, fields)
+
+    at = n * 1000
+    tag, size = digest_tag(html), F.octet_length(html)
+    changed = digest_tag(F.concat(html, F.lit("+")))
+    again = F.when(n % 31 == 0, at).otherwise(at + 9000 + (n % 5) * 1000)
+    first = capture(0, at, F.when(n % 11 != 0, tag), size, F.when(n % 17 == 0, 404).otherwise(200))
+    second = capture(1, again, F.when(n % 2 == 0, changed).otherwise(tag), F.when(n % 2 == 0, size + 1).otherwise(size), F.when(n % 23 == 0, 500).otherwise(200))
+
     later = F.when(n % 13 == 0, at - 7).otherwise(at + 500 + (n % 29) * 1000)
-    again = F.when(n % 7 == 0, F.lit('"changed"')).when(n % 5 == 0, F.concat(F.lit("W/"), tag)).otherwise(tag)
-    second = pages.select(
-        (n * 2 + 1).alias("record_id"), F.lit("revisit").alias("kind"), F.concat(F.regexp_replace("url", "^http", "HTTP"), F.when(n % 3 == 0, "#again").otherwise("")).alias("uri"),
-        later.alias("time"), F.lit(304).alias("status"),
-        headers(etag=again, last_modified=F.when(n % 19 != 0, at - 500), content_length=F.lit("0"), expires=(at + 90).cast("string"), date=later.cast("string")).alias("headers"),
-    )
-    return first.unionByName(second)
+    held = F.when(n % 4 == 0, changed).otherwise(tag)
+    sent = F.when(n % 7 == 0, F.lit('"changed"')).when(n % 5 == 0, F.concat(F.lit("W/"), held)).otherwise(held)
+    fields = headers(etag=sent, last_modified=F.when(n % 19 != 0, at - 500), content_length=F.lit("0"), expires=at + 90, date=later)
+    spelled = F.concat(F.regexp_replace("url", "^http", "HTTP"), F.when(n % 3 == 0, "#again").otherwise(""))
+    visit = record(2, "revisit", spelled, later, F.lit(304), fields)
+    return first.unionByName(second).unionByName(visit)
 
 
 def op3_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -136,14 +170,19 @@ _URL = r"""CASE WHEN regexp_extract(u, '{p}', 1) = '' THEN trim(regexp_replace(u
 
 OP3_SQL = rf"""
 WITH p AS (
-  SELECT page_id AS n, url AS u, coalesce(html, '') AS html, '"' || substr(md5(coalesce(html, '')), 1, 16) || '"' AS tag, page_id * 1000 AS at_ FROM pages
+  SELECT page_id AS n, url AS u, strlen(coalesce(html, '')) AS size, page_id * 1000 AS at_,
+         '"' || substr(md5(coalesce(html, '')), 1, 16) || '"' AS tag, '"' || substr(md5(coalesce(html, '') || '+'), 1, 16) || '"' AS changed FROM pages
+), p2 AS (
+  SELECT *, CASE WHEN n % 31 = 0 THEN at_ ELSE at_ + 9000 + (n % 5) * 1000 END AS again FROM p
 ), r AS (
-  SELECT n * 2 AS rid, {_URL} AS url, at_ AS t, CASE WHEN n % 11 <> 0 THEN tag END AS etag, at_ - 500 AS lm, strlen(html) AS size FROM p WHERE n % 17 <> 0
+  SELECT n * 3 AS rid, {_URL} AS url, at_ AS t, CASE WHEN n % 11 <> 0 THEN tag END AS etag, at_ - 500 AS lm, size FROM p2 WHERE n % 17 <> 0
+  UNION ALL
+  SELECT n * 3 + 1, {_URL}, again, CASE WHEN n % 2 = 0 THEN changed ELSE tag END, again - 500, CASE WHEN n % 2 = 0 THEN size + 1 ELSE size END FROM p2 WHERE n % 23 <> 0
 ), q AS (
-  SELECT n * 2 + 1 AS record_id, {_URL} AS url, CASE WHEN n % 13 = 0 THEN at_ - 7 ELSE at_ + 500 + (n % 29) * 1000 END AS t,
-         CASE WHEN n % 7 = 0 THEN '"changed"' ELSE tag END AS etag, CASE WHEN n % 7 <> 0 AND n % 5 = 0 THEN 'W/' ELSE '' END AS weak,
+  SELECT n * 3 + 2 AS record_id, {_URL} AS url, CASE WHEN n % 13 = 0 THEN at_ - 7 ELSE at_ + 500 + (n % 29) * 1000 END AS t,
+         CASE WHEN n % 7 = 0 THEN '"changed"' WHEN n % 4 = 0 THEN changed ELSE tag END AS etag, CASE WHEN n % 7 <> 0 AND n % 5 = 0 THEN 'W/' ELSE '' END AS weak,
          CASE WHEN n % 19 <> 0 THEN at_ - 500 END AS lm, at_ + 90 AS ex
-  FROM p
+  FROM p2
 ), j AS (
   SELECT q.*, r.rid, r.t AS rt, r.etag AS r_etag, r.lm AS r_lm, r.size,
          row_number() OVER (PARTITION BY q.record_id ORDER BY r.t DESC NULLS LAST, r.rid DESC) AS k
