@@ -149,7 +149,7 @@ class WordBpe:
         def encode(texts: list[str]) -> list[bytes]:
             cuts = []
             for text in texts:
-                parts = cut.split(text) if cut and "<|" in text else [text]
+                parts = cut.split(text) if any(s in text for s in special) else [text]
                 cuts.append([(part, None) if part in special else (None, pieces(part)) for part in parts if part])
             if len(known) > CACHE_WORDS:
                 known.clear()
