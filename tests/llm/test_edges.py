@@ -309,8 +309,16 @@ def test_revisits_without_address_or_time(spark):
 def test_one_address_with_most_records(spark):
     rows = [(k, "response" if k % 5 == 0 else "revisit", "http://hot.com/", k, 200 if k % 5 == 0 else 304, {}) for k in range(500)]
     df = spark.createDataFrame(rows, "record_id long, kind string, uri string, time long, status int, headers map<string,string>")
-    for r in revisits.resolve_revisits(df, slices=8).collect():
-        assert r["refers_to"] == r["record_id"] // 5 * 5
+    for slices in (8, 300):
+        found = revisits.resolve_revisits(df, slices=slices).collect()
+        assert len(found) == 400 and all(r["refers_to"] == r["record_id"] // 5 * 5 for r in found)
+
+
+@pytest.mark.parametrize("n", [0, 1, 2, 7, 64, 1000])
+def test_slices_of_times(spark, n):
+    cuts = [3 * k for k in range(n)]
+    found = spark.range(-3, 3 * n + 5).select("id", revisits.slice_of(F.col("id"), cuts).alias("slice")).collect()
+    assert all(r["slice"] == sum(c <= r["id"] for c in cuts) for r in found)
 
 
 def test_license_spellings(spark):
