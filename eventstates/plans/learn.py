@@ -33,6 +33,7 @@ class LearnResult:
     rounds: int = 0
     converged: bool = False  # the stop test was met, not the cap on rounds
     seconds: list[float] = field(default_factory=list)
+    numbers: np.ndarray | None = None  # of the states left, as the start numbered them
 
     @property
     def n_states(self) -> int:
@@ -60,7 +61,7 @@ def learn(timeline: Timeline, machine: StateMachine, options: LearnOptions | Non
     options = options or LearnOptions()
     pairs = machine.family != "independent"
     long = is_long(timeline)
-    result = LearnResult(machine, Stats.zero(machine.k, machine.m, pairs))
+    result = LearnResult(machine, Stats.zero(machine.k, machine.m, pairs), numbers=np.arange(machine.k))
     mark = None
     for _ in range(options.max_rounds):
         began = time.perf_counter()
@@ -78,7 +79,7 @@ def learn(timeline: Timeline, machine: StateMachine, options: LearnOptions | Non
         result.seconds.append(time.perf_counter() - began)
         settled = now == mark and used.all() or after.same(result.machine)
         gained = result.trace[-3] - result.trace[-1] if len(result.trace) > 2 else np.inf
-        result.machine, result.stats, mark = after, stats, now
+        result.machine, result.stats, mark, result.numbers = after, stats, now, result.numbers[used]
         if settled or 0 <= gained < options.tol_bits:
             result.converged = True
             break
