@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 from dataclasses import dataclass
+from functools import lru_cache
+from itertools import groupby
 from math import log2
 
 import numpy as np
@@ -12,7 +14,7 @@ from pyspark.sql import functions as F
 from ..functions.costs import count_bits
 from .cluster import cluster_models
 from .segment import Segments, collect_segments, heap_merge
-from .timeline import LocalLog, Timeline
+from .timeline import LocalLog, Timeline, count_ticks
 
 
 @dataclass(frozen=True)
@@ -38,24 +40,40 @@ class PiecewiseCost:
         return (log2(self.ticks) if self.boundary and self.ticks > 1 else 0.0) + (self.m * log2(self.m) if self.ordering and self.m > 1 else 0.0)
 
 
+def _own_bits(n1: int, n: int) -> float:
+    n0 = n - n1
+    return -n1 * log2(n1 / n) - n0 * log2(n0 / n) if n1 and n0 else 0.0
+
+
+@lru_cache(1 << 17)
+def _greedy_sizes(size: int, ones: tuple[int, ...], group_bits: float) -> tuple[float, tuple[int, ...]]:
+    """Price and sizes of the groups of types in order of frequency. Plain numbers: few types make arrays slow."""
+    n1, count = [], []
+    for one, types in groupby(ones):
+        count.append(len(list(types)))
+        n1.append(one * count[-1])
+    bits = [_own_bits(x, size * c) for x, c in zip(n1, count)]
+    union = [_own_bits(n1[k] + n1[k + 1], size * (count[k] + count[k + 1])) for k in range(len(n1) - 1)]
+    while union:
+        extra = [u - b - a for u, b, a in zip(union, bits[1:], bits)]
+        least = min(extra)
+        if least >= group_bits:
+            break
+        k = extra.index(least)
+        n1[k : k + 2], count[k : k + 2], bits[k : k + 2] = [n1[k] + n1[k + 1]], [count[k] + count[k + 1]], [union[k]]
+        del union[k]
+        for x in (k - 1, k):
+            if 0 <= x < len(union):
+                union[x] = _own_bits(n1[x] + n1[x + 1], size * (count[x] + count[x + 1]))
+    return sum(bits) + group_bits * len(bits), tuple(count)
+
+
 def group_greedy(size: int, ones: np.ndarray, group_bits: float) -> tuple[float, list[list[int]]]:
     """Types in order of frequency; neighbouring groups merge while the shared rate costs less than it saves."""
     order = np.argsort(ones, kind="stable")
-    cut = np.flatnonzero(np.r_[True, np.diff(ones[order]) > 0])
-    groups = [order[a:b].tolist() for a, b in zip(cut, np.r_[cut[1:], len(order)])]
-    n1 = np.array([ones[g].sum() for g in groups], float)
-    n = np.array([size * len(g) for g in groups], float)
-    bits = count_bits(n1, n - n1)
-    while len(groups) > 1:
-        joined = count_bits(n1[1:] + n1[:-1], (n - n1)[1:] + (n - n1)[:-1])
-        extra = joined - bits[1:] - bits[:-1]
-        k = int(extra.argmin())
-        if extra[k] >= group_bits:
-            break
-        groups[k : k + 2] = [groups[k] + groups[k + 1]]
-        n1, n = np.r_[n1[:k], n1[k] + n1[k + 1], n1[k + 2 :]], np.r_[n[:k], n[k] + n[k + 1], n[k + 2 :]]
-        bits = np.r_[bits[:k], joined[k], bits[k + 2 :]]
-    return float(bits.sum() + group_bits * len(groups)), groups
+    bits, count = _greedy_sizes(int(size), tuple(ones[order].tolist()), group_bits)
+    ends = np.cumsum(count).tolist()
+    return bits, [order[b - c : b].tolist() for b, c in zip(ends, count)]
 
 
 def group_dp(size: int, ones: np.ndarray, group_bits: float) -> tuple[float, list[list[int]]]:
@@ -91,6 +109,8 @@ class PiecewiseResult:
 
 def local_cost(cost: PiecewiseCost, grouping: str):
     def price(size: np.ndarray, ones: np.ndarray) -> np.ndarray:
+        if grouping == "greedy":  # depends on the counts in their order alone, and the same few come again and again
+            return np.array([cost.fixed_bits + _greedy_sizes(n, tuple(sorted(x)), cost.group_bits)[0] for n, x in zip(size.tolist(), ones.tolist())])
         return np.array([cost.fixed_bits + GROUPINGS[grouping](int(n), x, cost.group_bits)[0] for n, x in zip(size, ones)])
 
     return price
@@ -102,10 +122,7 @@ def piecewise_summary(timeline: Timeline, segmentation: str = "greedy", grouping
     Blocks of ticks first merge on their own at the same price, as long as a merge lowers the total; what is left, however
     much, is one heap. ``dp`` is for timelines of up to ``most_dp`` ticks.
     """
-    if isinstance(timeline, LocalLog):
-        ticks = len(timeline.present)
-    else:
-        ticks = timeline.ticks.count()
+    ticks = count_ticks(timeline)
     cost = cost or PiecewiseCost(ticks, timeline.m)
     price = local_cost(cost, grouping)
     if segmentation == "dp":

@@ -19,7 +19,7 @@ from pyspark.sql import functions as F
 
 from ..functions.costs import DIVERGENCES
 from ..plans.machine import StateMachine
-from .decode import Stats, _rows, blocks_of, count_path
+from .decode import Stats, _rows, blocks_of, count_path, gathered, shared
 from .fit import _ratio, fit_independent, fit_tree, tree_weights, update_tree_exact
 from .segment import Segments, bottom_up_segments, default_segments, heap_merge, run_segments
 from .timeline import LocalLog, Timeline, count_ticks
@@ -70,7 +70,7 @@ def segment_stats(timeline: Timeline, segments: Segments, group: np.ndarray, k:
         states = np.repeat(group, segments.size)
         empty = StateMachine.independent(np.zeros(k), np.zeros((k, k)), np.zeros((k, timeline.m)))
         return count_path(timeline.present, np.arange(1, len(states) + 1), 0, states, None, empty, pairs)
-    shipped = timeline.ticks.sparkSession.sparkContext.broadcast((segments.seq, segments.start, group))
+    shipped = shared(timeline, (segments.seq, segments.start, group))
     m = timeline.m
     empty = StateMachine.independent(np.zeros(k), np.zeros((k, k)), np.zeros((k, m)))
 
@@ -86,7 +86,7 @@ def segment_stats(timeline: Timeline, segments: Segments, group: np.ndarray, k:
         yield pa.RecordBatch.from_arrays([pa.array([total.pack()], pa.binary())], names=["stats"])
 
     out = Stats.zero(k, m, pairs)
-    for r in _rows(timeline.ticks).mapInArrow(count, "stats binary").toLocalIterator():
+    for r in gathered(timeline, count, "stats binary").to_pylist():
         out.add(Stats.unpack(r["stats"], k, m, pairs))
     return out
 
@@ -103,7 +103,7 @@ def segment_bits(timeline: Timeline, segments: Segments, group: np.ndarray, mach
         at = np.repeat(np.arange(len(segments)), segments.size)
         add(out, at, group[at], timeline.present)
         return out
-    shipped = timeline.ticks.sparkSession.sparkContext.broadcast((segments.seq, segments.start, group))
+    shipped = shared(timeline, (segments.seq, segments.start, group))
     m = timeline.m
 
     def price(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -115,7 +115,7 @@ def segment_bits(timeline: Timeline, segments: Segments, group: np.ndarray, mach
             add(found, at - at[0], groups[at], present)
             yield pa.RecordBatch.from_arrays([pa.array(np.arange(at[0], at[-1] + 1)), pa.array(found)], names=["segment", "bits"])
 
-    for r in _rows(timeline.ticks).mapInArrow(price, "segment long, bits double").toLocalIterator():
+    for r in gathered(timeline, price, "segment long, bits double").to_pylist():
         out[r["segment"]] += r["bits"]
     return out
 
@@ -151,7 +151,7 @@ def edge_counts(timeline: Timeline, segments: Segments, parent: np.ndarray) -> n
 
     if isinstance(timeline, LocalLog):
         return joint(timeline.present, np.r_[0, np.cumsum(segments.size)[:-1]]) if len(segments) else np.zeros(segments.ones.shape, np.int64)
-    shipped = timeline.ticks.sparkSession.sparkContext.broadcast((segments.seq, segments.start))
+    shipped = shared(timeline, (segments.seq, segments.start))
     m = timeline.m
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -164,7 +164,7 @@ def edge_counts(timeline: Timeline, segments: Segments, parent: np.ndarray) -> n
             yield pa.RecordBatch.from_arrays([pa.array(at[first], pa.int64()), pa.array([x.tobytes() for x in found], pa.binary())], names=["segment", "both"])
 
     out = np.zeros((len(segments), m), np.int64)
-    for r in _rows(timeline.ticks).mapInArrow(count, "segment long, both binary").toLocalIterator():
+    for r in gathered(timeline, count, "segment long, both binary").to_pylist():
         out[r["segment"]] += np.frombuffer(r["both"], "<i4")
     return out
 
@@ -202,7 +202,7 @@ class BlockCut:
         return found, conditional_rows(found.size, found.ones, joint, self.parent)
 
 
-def segment_models(timeline: Timeline, cut: BlockCut) -> DataFrame:
+def segment_models(timeline: Timeline, cut: BlockCut) -> DataFrame | pa.Table:
     """(seq, start, size, model) of all segments of all blocks; models as packed doubles."""
     m = timeline.m
 
@@ -211,7 +211,8 @@ def segment_models(timeline: Timeline, cut: BlockCut) -> DataFrame:
             found, p = cut(seq, t, present)
             yield pa.RecordBatch.from_arrays([pa.array(found.seq), pa.array(found.start), pa.array(found.size), pa.array([x.tobytes() for x in p.astype("<f8")], pa.binary())], names=["seq", "start", "size", "model"])
 
-    return _rows(timeline.ticks).mapInArrow(models, "seq long, start long, size long, model binary")
+    schema = "seq long, start long, size long, model binary"
+    return gathered(timeline, models, schema) if timeline.held() is not None else _rows(timeline.ticks).mapInArrow(models, schema)
 
 
 #: Most segments whose models are fetched; more stay where they are.
@@ -221,18 +222,25 @@ MOST_LOCAL = 50_000
 class Models:
     """Models of segments, (seq, start, size, model): kernels run over them where they lie, or here if they are few."""
 
-    def __init__(self, rows: DataFrame, most_local: int = MOST_LOCAL):
+    def __init__(self, rows: DataFrame | pa.Table, most_local: int = MOST_LOCAL):
+        self.rows, self.batches = None, None
+        if isinstance(rows, pa.Table):
+            self.batches = rows.to_batches()
+            return
         self.rows = rows.persist()
         self.batches = self.rows.toArrow().to_batches() if self.rows.count() <= most_local else None
 
+    def unpersist(self) -> None:
+        if self.rows is not None:
+            self.rows.unpersist()
+
     def through(self, kernel: Callable[[Iterable[pa.RecordBatch]], Iterator[pa.RecordBatch]], schema: str) -> Iterator[dict]:
         """Rows that the kernel gives for all partitions."""
         if self.batches is not None:
             for batch in kernel(iter(self.batches)):
                 yield from batch.to_pylist()
             return
-        for r in self.rows.mapInArrow(kernel, schema).toLocalIterator():
-            yield r.asDict()
+        yield from self.rows.mapInArrow(kernel, schema).toArrow().to_pylist()
 
 
 def _models_of(batch: pa.RecordBatch) -> np.ndarray:
@@ -342,10 +350,22 @@ def grouped_stats(timeline: Timeline, cut: BlockCut, centres: np.ndarray, diverg
             yield pa.RecordBatch.from_arrays([pa.nulls(len(ends), pa.binary()), *(pa.array(c, t) for c, t in zip(zip(*ends), (pa.int64(), pa.int64(), pa.int32(), pa.int32())))], names=names)
 
     names = ["stats", "seq", "block", "first", "last"]
-    rows = _rows(timeline.ticks).mapInArrow(count, "stats binary, seq long, block long, first int, last int").persist()
+    schema = "stats binary, seq long, block long, first int, last int"
     out = Stats.zero(k, m, pairs)
-    for r in rows.filter("stats is not null").select("stats").toLocalIterator():
-        out.add(Stats.unpack(r["stats"], k, m, pairs))
+    if timeline.held() is not None:
+        last = {}
+        for r in gathered(timeline, count, schema).to_pylist():  # blocks come in their order
+            if r["stats"] is not None:
+                out.add(Stats.unpack(r["stats"], k, m, pairs))
+                continue
+            if r["seq"] in last:
+                out.starts[r["first"]] -= 1
+                out.moves[last[r["seq"]], r["first"]] += 1
+            last[r["seq"]] = r["last"]
+        return out
+    rows = _rows(timeline.ticks).mapInArrow(count, schema).persist()
+    for r in rows.filter("stats is not null").select("stats").collect():
+        out.add(Stats.unpack(bytes(r["stats"]), k, m, pairs))
     # blocks were counted as if each began a sequence: all but the first of a sequence are entered from the block before
     along = Window.partitionBy("seq").orderBy("block")
     entered = rows.filter("stats is null").select(F.lag("last").over(along).alias("before"), "first").filter("before is not null")
@@ -364,7 +384,7 @@ def _clustered_blocks(timeline: Timeline, k: int, n_segments: int, family: str,
     cut = BlockCut(timeline.m, count_ticks(timeline), n_segments, parent)
     models = Models(segment_models(timeline, cut))
     centres = distributed_centres(models, k, divergence, seed)
-    models.rows.unpersist()
+    models.unpersist()
     if not len(centres):
         return StateMachine.independent(np.ones(1), np.ones((1, 1)), np.zeros((1, timeline.m)))
     stats = grouped_stats(timeline, cut, centres, divergence, parent is not None)

@@ -17,7 +17,7 @@ import numpy as np
 import pyarrow as pa
 
 from ..functions.costs import count_bits
-from .decode import _rows, blocks_of
+from .decode import blocks_of, gathered
 from .timeline import LocalLog, Timeline, count_ticks
 
 
@@ -131,9 +131,9 @@ def collect_segments(timeline: Timeline, reduce: Callable[[Segments], Segments]
                 [pa.array(s.seq), pa.array(s.start), pa.array(s.size), pa.array([x.tobytes() for x in s.ones.astype("<i8")], pa.binary())], names=["seq", "start", "size", "ones"]
             )
 
-    rows = _rows(timeline.ticks).mapInArrow(pieces, "seq long, start long, size long, ones binary").orderBy("seq", "start").collect()
-    ones = np.array([np.frombuffer(r["ones"], "<i8") for r in rows], np.int64).reshape(len(rows), m)
-    return Segments(*(np.array([r[c] for r in rows], np.int64) for c in ("seq", "start", "size")), ones)
+    rows = gathered(timeline, pieces, "seq long, start long, size long, ones binary").sort_by([("seq", "ascending"), ("start", "ascending")])
+    ones = np.frombuffer(b"".join(rows["ones"].to_pylist()), "<i8").astype(np.int64).reshape(len(rows), m)
+    return Segments(*(rows[c].to_numpy().copy() for c in ("seq", "start", "size")), ones)
 
 
 def bottom_up_segments(timeline: Timeline, n_segments: int, strategy: str = "blocked", most_exact: int = 200_000) -> Segments:

@@ -1,12 +1,21 @@
 """Queries on tables so full, or so long, that they once gave other rows or no end."""
 
 import datetime as dt
+import time
 
 import duckdb
 import numpy as np
 import pytest
 
 import __spark_entry__
+from eventstates.operators import baselines
+from eventstates.operators import timeline as timelines
+from eventstates.operators.decode import Decoder, Stats, _decoded, count_chunk, count_path, each_alone
+from eventstates.operators.timeline import Chunk
+from eventstates.plans.learn import PRESETS, summarize
+from eventstates.plans.machine import random_machine
+from eventstates.plans.workloads import OPTIONS
+from tests.test_decode import timeline
 
 
 @pytest.fixture(scope="module")
@@ -32,3 +41,47 @@ def test_states_and_clusters_that_run_empty_keep_the_numbers_of_the_others(spark
     columns, wanted = by_sql(full_hours, name)
     got = __spark_entry__.queries()[name](spark, full_hours)
     assert sorted(map(tuple, got.select(*columns).collect())) == wanted and len(wanted) == 5
+
+
+def test_short_timelines_learn_the_same_here_without_jobs_and_where_they_lie(spark, monkeypatch):
+    present = (np.random.default_rng(5).random((330, 5)) < np.r_[0.1, 0.9, 0.5, 0.3, 0.6]).astype(np.uint8)
+    found = {}
+    for most in (200_000, -1):
+        monkeypatch.setattr(timelines, "MOST_HELD", most)
+        line = timeline(spark, present, 100, [0] * 250 + [1] * 50 + [4] * 30)
+        assert (line.held() is None) == (most < 0)
+        spark.sparkContext.setJobGroup(f"learning{most}", "")
+        learned = [summarize(line, 3, *PRESETS[name], 1, OPTIONS) for name in PRESETS]
+        jobs = len(spark.sparkContext.statusTracker().getJobIdsForGroup(f"learning{most}"))
+        spark.sparkContext.setJobGroup("other", "")
+        assert (jobs == 0) == (most > 0)
+        alone = each_alone(line, [*PRESETS], lambda line, name: summarize(line, 3, *PRESETS[name], 1, OPTIONS))
+        base = baselines.piecewise_summary(line)
+        found[most] = [(x.trace, x.rounds, x.ledger(), x.machine.to_json()) for x in learned] + [(base.total, base.n_segments)]
+        assert [x.trace for x in alone] == [x.trace for x in learned]
+    assert found[200_000] == found[-1]
+
+
+@pytest.mark.parametrize("longest", [1, 40, 700])
+def test_short_sequences_side_by_side_are_decoded_as_one_by_one(longest):
+    rng = np.random.default_rng(longest)
+    size = rng.integers(1, longest + 1, 60)
+    n, first = int(size.sum()), np.cumsum(size) - size
+    seq, t = np.repeat(np.arange(60) * 3 - 7, size), np.arange(n) - np.repeat(first, size) + 1
+    present = (rng.random((n, 4)) < 0.5).astype(np.uint8)
+    chunk, machine = Chunk.of(seq, np.zeros(n, np.int64), t, present), random_machine(3, 4, "tree", longest)
+    decoder, total, wanted = Decoder(machine), Stats.zero(3, 4, True), []
+    for a, k in zip(first, size):
+        score, back = decoder.forward(present[a : a + k], None)
+        wanted.append(decoder.path(back, int(score.argmin()))[0])
+        total.add(count_path(present[a : a + k], t[a : a + k], int(seq[a]), wanted[-1], None, machine, True))
+    states, before = _decoded(decoder, None, chunk)
+    counted = count_chunk(chunk, states, before, machine, True)
+    assert np.array_equal(states, np.concatenate(wanted)) and counted.pack() == total.pack()
+
+
+def test_the_baseline_prices_long_logs_in_time():
+    present = (np.random.default_rng(1).random((20_000, 5)) < 0.37).astype(np.uint8)
+    began = time.process_time()
+    assert baselines.piecewise_summary(timelines.LocalLog(present, list("abcde"))).n_segments >= 1
+    assert time.process_time() - began < 12  # some 28 s before
