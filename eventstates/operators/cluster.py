@@ -202,8 +202,8 @@ class BlockCut:
         return found, conditional_rows(found.size, found.ones, joint, self.parent)
 
 
-def segment_models(timeline: Timeline, cut: BlockCut) -> DataFrame | pa.Table:
-    """(seq, start, size, model) of all segments of all blocks; models as packed doubles."""
+def segment_models(timeline: Timeline, cut: BlockCut, here: bool = False) -> DataFrame | pa.Table:
+    """(seq, start, size, model) of all segments of all blocks; models as packed doubles. ``here``: a table of a held timeline."""
     m = timeline.m
 
     def models(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -212,7 +212,7 @@ def segment_models(timeline: Timeline, cut: BlockCut) -> DataFrame | pa.Table:
             yield pa.RecordBatch.from_arrays([pa.array(found.seq), pa.array(found.start), pa.array(found.size), pa.array([x.tobytes() for x in p.astype("<f8")], pa.binary())], names=["seq", "start", "size", "model"])
 
     schema = "seq long, start long, size long, model binary"
-    return gathered(timeline, models, schema) if timeline.held() is not None else _rows(timeline.ticks).mapInArrow(models, schema)
+    return gathered(timeline, models, schema) if here else _rows(timeline.ticks).mapInArrow(models, schema)
 
 
 #: Most segments whose models are fetched; more stay where they are.
@@ -382,7 +382,7 @@ def _clustered_blocks(timeline: Timeline, k: int, n_segments: int, family: str,
         one = BlockCut(timeline.m, 1, 0, None)  # the whole log as one state
         parent = shared_tree(grouped_stats(timeline, one, np.zeros((1, timeline.m)), "event_kl", True), tree)
     cut = BlockCut(timeline.m, count_ticks(timeline), n_segments, parent)
-    models = Models(segment_models(timeline, cut))
+    models = Models(segment_models(timeline, cut, timeline.held() is not None))
     centres = distributed_centres(models, k, divergence, seed)
     models.unpersist()
     if not len(centres):
