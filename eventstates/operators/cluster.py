@@ -19,7 +19,8 @@ from pyspark.sql import functions as F
 
 from ..functions.costs import DIVERGENCES
 from ..plans.machine import StateMachine
-from .decode import Stats, _rows, blocks_of, count_path, gathered, shared
+from .blocks import blocks_of, tick_rows
+from .decode import Stats, count_path, gathered, shared
 from .fit import _ratio, fit_independent, fit_tree, tree_weights, update_tree_exact
 from .segment import Segments, bottom_up_segments, default_segments, heap_merge, run_segments
 from .timeline import LocalLog, Timeline, count_ticks
@@ -212,7 +213,7 @@ def segment_models(timeline: Timeline, cut: BlockCut, here: bool = False) -> Dat
             yield pa.RecordBatch.from_arrays([pa.array(found.seq), pa.array(found.start), pa.array(found.size), pa.array([x.tobytes() for x in p.astype("<f8")], pa.binary())], names=["seq", "start", "size", "model"])
 
     schema = "seq long, start long, size long, model binary"
-    return gathered(timeline, models, schema) if here else _rows(timeline.ticks).mapInArrow(models, schema)
+    return gathered(timeline, models, schema) if here else tick_rows(timeline.ticks).mapInArrow(models, schema)
 
 
 #: Most segments whose models are fetched; more stay where they are.
@@ -363,7 +364,7 @@ def grouped_stats(timeline: Timeline, cut: BlockCut, centres: np.ndarray, diverg
                 out.moves[last[r["seq"]], r["first"]] += 1
             last[r["seq"]] = r["last"]
         return out
-    rows = _rows(timeline.ticks).mapInArrow(count, schema).persist()
+    rows = tick_rows(timeline.ticks).mapInArrow(count, schema).persist()
     for r in rows.filter("stats is not null").select("stats").collect():
         out.add(Stats.unpack(bytes(r["stats"]), k, m, pairs))
     # blocks were counted as if each began a sequence: all but the first of a sequence are entered from the block before
