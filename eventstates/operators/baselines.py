@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
+from collections import Counter
 from dataclasses import dataclass
 from functools import lru_cache
-from itertools import groupby
 from math import log2
+from operator import add
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -13,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions.costs import count_bits
 from .cluster import cluster_models
-from .segment import Segments, collect_segments, heap_merge
+from .segment import Segments, collect_segments, heap_merge, merge_gains
 from .timeline import LocalLog, Timeline, count_ticks
 
 
@@ -46,32 +47,41 @@ def _own_bits(n1: int, n: int) -> float:
 
 
 @lru_cache(1 << 17)
-def _greedy_sizes(size: int, ones: tuple[int, ...], group_bits: float) -> tuple[float, tuple[int, ...]]:
-    """Price and sizes of the groups of types in order of frequency. Plain numbers: few types make arrays slow."""
-    n1, count = [], []
-    for one, types in groupby(ones):
-        count.append(len(list(types)))
-        n1.append(one * count[-1])
-    bits = [_own_bits(x, size * c) for x, c in zip(n1, count)]
-    union = [_own_bits(n1[k] + n1[k + 1], size * (count[k] + count[k + 1])) for k in range(len(n1) - 1)]
-    while union:
-        extra = [u - b - a for u, b, a in zip(union, bits[1:], bits)]
+def _greedy_sizes(size: int, ones: bytes, group_bits: float) -> tuple[float, tuple[int, ...]]:
+    """Price and sizes of the groups of types in order of frequency (packed). Plain numbers: few types make arrays slow."""
+    types = Counter(np.frombuffer(ones, np.int64).tolist())
+    count = [*types.values()]
+    n1, n = [one * c for one, c in types.items()], [size * c for c in count]
+    bits = [_own_bits(x, y) for x, y in zip(n1, n)]
+    union = [_own_bits(x, y) for x, y in zip(map(add, n1, n1[1:]), map(add, n, n[1:]))]
+    extra = [u - b - a for u, b, a in zip(union, bits[1:], bits)]
+    while extra:
         least = min(extra)
         if least >= group_bits:
             break
         k = extra.index(least)
-        n1[k : k + 2], count[k : k + 2], bits[k : k + 2] = [n1[k] + n1[k + 1]], [count[k] + count[k + 1]], [union[k]]
-        del union[k]
-        for x in (k - 1, k):
-            if 0 <= x < len(union):
-                union[x] = _own_bits(n1[x] + n1[x + 1], size * (count[x] + count[x + 1]))
+        n1[k] += n1.pop(k + 1)
+        n[k] += n.pop(k + 1)
+        count[k] += count.pop(k + 1)
+        bits[k] = union.pop(k)
+        del bits[k + 1], extra[k]
+        if k:
+            union[k - 1] = _own_bits(n1[k - 1] + n1[k], n[k - 1] + n[k])
+            extra[k - 1] = union[k - 1] - bits[k] - bits[k - 1]
+        if k < len(union):
+            union[k] = _own_bits(n1[k] + n1[k + 1], n[k] + n[k + 1])
+            extra[k] = union[k] - bits[k + 1] - bits[k]
     return sum(bits) + group_bits * len(bits), tuple(count)
 
 
+def _in_order(ones: np.ndarray) -> bytes:
+    return np.sort(ones).astype(np.int64, copy=False).tobytes()
+
+
 def group_greedy(size: int, ones: np.ndarray, group_bits: float) -> tuple[float, list[list[int]]]:
     """Types in order of frequency; neighbouring groups merge while the shared rate costs less than it saves."""
     order = np.argsort(ones, kind="stable")
-    bits, count = _greedy_sizes(int(size), tuple(ones[order].tolist()), group_bits)
+    bits, count = _greedy_sizes(int(size), _in_order(ones), group_bits)
     ends = np.cumsum(count).tolist()
     return bits, [order[b - c : b].tolist() for b, c in zip(ends, count)]
 
@@ -107,10 +117,17 @@ class PiecewiseResult:
         return len(self.segments)
 
 
+def one_cost(cost: PiecewiseCost):
+    """The greedy price of one segment."""
+    fixed, group_bits = cost.fixed_bits, cost.group_bits
+    return lambda size, ones: fixed + _greedy_sizes(size, _in_order(ones), group_bits)[0]
+
+
 def local_cost(cost: PiecewiseCost, grouping: str):
     def price(size: np.ndarray, ones: np.ndarray) -> np.ndarray:
         if grouping == "greedy":  # depends on the counts in their order alone, and the same few come again and again
-            return np.array([cost.fixed_bits + _greedy_sizes(n, tuple(sorted(x)), cost.group_bits)[0] for n, x in zip(size.tolist(), ones.tolist())])
+            one = one_cost(cost)
+            return np.array([one(n, x) for n, x in zip(size.tolist(), ones)])
         return np.array([cost.fixed_bits + GROUPINGS[grouping](int(n), x, cost.group_bits)[0] for n, x in zip(size, ones)])
 
     return price
@@ -131,9 +148,9 @@ def piecewise_summary(timeline: Timeline, segmentation: str = "greedy", grouping
         return _dp(collect_segments(timeline), price, grouping, cost)
 
     def down(s: Segments) -> Segments:
-        return heap_merge(s, 1, price, stop_at_gain=True)
+        return merge_gains(s, one_cost(cost)) if grouping == "greedy" else heap_merge(s, 1, price, stop_at_gain=True)
 
-    found = heap_merge(collect_segments(timeline, down), 1, price, stop_at_gain=True)
+    found = down(collect_segments(timeline, down))
     return _result(found, price, grouping, cost)
 
 

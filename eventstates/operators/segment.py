@@ -17,7 +17,8 @@ import numpy as np
 import pyarrow as pa
 
 from ..functions.costs import count_bits
-from .decode import blocks_of, gathered
+from .blocks import blocks_of
+from .decode import gathered
 from .timeline import LocalLog, Timeline, count_ticks
 
 
@@ -97,6 +98,45 @@ def heap_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.n
     return Segments(seq[alive], start[alive], size[alive], ones[alive])
 
 
+def merge_gains(segments: Segments, cost: Callable[[int, np.ndarray], float]) -> Segments:
+    """The merges of :func:`heap_merge` with ``stop_at_gain``, at a cost of one segment: no arrays of a price or two, and none is priced twice."""
+    n = len(segments)
+    size, ones, seq, start = segments.size.tolist(), [*segments.ones], segments.seq.tolist(), segments.start.tolist()
+    bits = [cost(k, x) for k, x in zip(size, ones)]
+    right, left, alive, version = [*range(1, n + 1)], [*range(-1, n - 1)], np.ones(n, bool), [0] * n
+    union: list[tuple[float, np.ndarray] | None] = [None] * n
+
+    def united(a: int, b: int) -> float:
+        both = ones[a] + ones[b]
+        union[a] = found = (cost(size[a] + size[b], both), both)
+        return found[0]
+
+    heap = [(round(united(a, a + 1) - bits[a + 1] - bits[a], 6), start[a], a, 0) for a in range(n - 1) if seq[a] == seq[a + 1]]
+    heapq.heapify(heap)
+    while heap:
+        penalty, _, a, seen = heapq.heappop(heap)
+        if version[a] != seen or not alive[a]:
+            continue
+        if penalty >= 0:
+            break
+        b = right[a]
+        size[a] += size[b]
+        bits[a], ones[a] = union[a]
+        alive[b], union[a], union[b] = False, None, None
+        right[a] = right[b]
+        if right[b] < n:
+            left[right[b]] = a
+        for x in (left[a], a):
+            if x >= 0:
+                version[x] += 1
+                y = right[x]
+                if y < n and seq[x] == seq[y]:
+                    heapq.heappush(heap, (round(united(x, y) - bits[x] - bits[y], 6), start[x], x, version[x]))
+    kept = np.flatnonzero(alive)
+    counts = np.array([ones[a] for a in kept.tolist()], np.int64).reshape(len(kept), segments.ones.shape[1])
+    return Segments(segments.seq[kept], segments.start[kept], np.array([size[a] for a in kept.tolist()], np.int64), counts)
+
+
 def batch_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.ndarray], np.ndarray] = plain_bits) -> Segments:
     """Rounds that merge every pair cheaper than both pairs beside it, the cheapest first as the target comes near."""
     while len(segments) > target:

@@ -4,10 +4,12 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from eventstates.operators import baselines
 from eventstates.operators import decode as decoding
 from eventstates.operators import timeline as timelines
 from eventstates.operators.blocks import Packed, pack, packed_of, unpack
 from eventstates.operators.decode import block_exits, edge_exits, path_stats
+from eventstates.operators.segment import Segments, heap_merge, merge_gains, run_segments
 from eventstates.operators.timeline import Chunk, LocalLog, TimelineSpec, build_timeline
 from eventstates.plans import workloads
 from eventstates.plans.machine import random_machine
@@ -93,3 +95,23 @@ def test_lines_of_texts_make_the_timeline_of_the_text_log(spark, tables, tmp_pat
     found.unpersist()
     dealt = [x for x in logs.text_bins(spark, tables).filter(F.size("present") > 0)._jdf.queryExecution().executedPlan().toString().split("\n") if "Exchange" in x]
     assert dealt and not any("text#" in x or "lines#" in x for x in dealt)
+
+
+def test_merges_of_the_baseline_are_those_of_the_general_heap():
+    present = changing(1200, 9)
+    runs = run_segments(0, np.arange(1, 1201), present)
+    parts = Segments(np.arange(len(runs)) // 100, runs.start, runs.size, runs.ones)  # sequences are never joined
+    cost, priced = baselines.PiecewiseCost(1200, 9), []
+    one = baselines.one_cost(cost)
+
+    def counted(size, ones):
+        priced.append(size)
+        return one(size, ones)
+
+    for segments in (runs, parts, Segments(*(x[:1] for x in (runs.seq, runs.start, runs.size, runs.ones))), Segments(*(x[:0] for x in (runs.seq, runs.start, runs.size, runs.ones)))):
+        priced.clear()
+        found, wanted = merge_gains(segments, counted), heap_merge(segments, 1, baselines.local_cost(cost, "greedy"), stop_at_gain=True)
+        for name in ("seq", "start", "size", "ones"):
+            assert np.array_equal(getattr(found, name), getattr(wanted, name)) and getattr(found, name).dtype == getattr(wanted, name).dtype
+        merges = len(segments) - len(found)
+        assert len(priced) <= 2 * len(segments) + 2 * merges  # no union is priced again when it comes about
