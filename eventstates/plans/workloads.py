@@ -307,7 +307,7 @@ def text_state_agreement(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Learned states of text lines against the language of their documents."""
     line, found = _text(spark, sf_dir)
     first = line.ticks.agg(F.min("bin")).first()[0]
-    truth = logs.text_lines(spark, sf_dir).select(F.lit(0).cast("long").alias("seq_id"), (F.col("t") - F.lit(first) + 1).alias("t"), F.col("lang").alias("truth"))
+    truth = logs.text_langs(spark, sf_dir).select(F.lit(0).cast("long").alias("seq_id"), (F.col("t") - F.lit(first) + 1).alias("t"), F.col("lang").alias("truth"))
     scores = metrics.agreement(metrics.matrix_of(metrics.contingency(decode(line, found.machine), truth)))
     return spark.createDataFrame([(k, float(v)) for k, v in scores.items()] + [("states", float(found.n_states))], "measure string, value double")
 

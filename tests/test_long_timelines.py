@@ -92,6 +92,8 @@ def test_lines_of_texts_make_the_timeline_of_the_text_log(spark, tables, tmp_pat
     found = workloads.text_line(spark, tables)
     assert found.ticks.dtypes == wanted.ticks.dtypes and found.alphabet == wanted.alphabet and found.spec == wanted.spec
     assert found.ticks.orderBy("t").collect() == wanted.ticks.orderBy("t").collect()
+    lines = logs.text_lines(spark, tables).select("t", "lang").orderBy("t")
+    assert logs.text_langs(spark, tables).orderBy("t").collect() == lines.collect()
     found.unpersist()
     dealt = [x for x in logs.text_bins(spark, tables).filter(F.size("present") > 0)._jdf.queryExecution().executedPlan().toString().split("\n") if "Exchange" in x]
     assert dealt and not any("text#" in x or "lines#" in x for x in dealt)
