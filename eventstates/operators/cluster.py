@@ -10,16 +10,17 @@ MOST_LOCAL models are fetched once and go through the same rounds in the program
 from __future__ import annotations
 
 from collections.abc import Callable, Iterable, Iterator
-from dataclasses import dataclass
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pyarrow as pa
+from pyspark import RDD, StorageLevel
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.costs import DIVERGENCES
+from ..functions.costs import CLAMP, DIVERGENCES, event_kl, tree_kl
 from ..plans.machine import StateMachine
-from .blocks import blocks_of, tick_rows
+from .blocks import Marked, Packed, blocks_of, packed_of, tick_rows
 from .decode import Stats, count_path, gathered, shared
 from .fit import _ratio, fit_independent, fit_tree, tree_weights, update_tree_exact
 from .segment import Segments, bottom_up_segments, default_segments, heap_merge, run_segments
@@ -28,7 +29,13 @@ from .timeline import LocalLog, Timeline, count_ticks
 
 def nearest(p: np.ndarray, centres: np.ndarray, divergence: str = "event_kl") -> tuple[np.ndarray, np.ndarray]:
     """Centre of least divergence of each model, ties to the first, and that divergence."""
-    away = np.stack([DIVERGENCES[divergence](p, c) for c in centres], axis=1)
+    measure = DIVERGENCES[divergence]
+    if measure in (event_kl, tree_kl):  # the same numbers, with the logarithms of the models taken once
+        p = np.clip(p, CLAMP, 1 - CLAMP)
+        bits, known = np.log2(p), np.clip(centres, CLAMP, 1 - CLAMP)
+        away = np.stack([((p - c) * (bits - b)).sum(axis=-1) for c, b in zip(known, np.log2(known))], axis=1)
+    else:
+        away = np.stack([measure(p, c) for c in centres], axis=1)
     group = away.argmin(axis=1)
     return group, np.take_along_axis(away, group[:, None], 1)[:, 0]
 
@@ -193,27 +200,63 @@ class BlockCut:
     n_segments: int
     parent: np.ndarray | None
 
-    def __call__(self, seq: int, t: np.ndarray, present: np.ndarray) -> tuple[Segments, np.ndarray]:
+    def segments(self, seq: int, t: np.ndarray, present: np.ndarray) -> Segments:
         quota = max(1, round(self.n_segments * len(t) / max(1, self.ticks)))
-        found = heap_merge(run_segments(seq, t, present), quota)
+        return self.of(seq, t, present, np.array([len(t)])) if quota == 1 else heap_merge(run_segments(seq, t, present), quota)
+
+    def of(self, seq: int, t: np.ndarray, present: np.ndarray, size: np.ndarray) -> Segments:
+        """The segments of a block by their lengths."""
+        first = np.cumsum(size) - size
+        return Segments(np.full(len(size), seq), t[first], size, np.add.reduceat(present, first, axis=0, dtype=np.int64))
+
+    def models(self, found: Segments, t: np.ndarray, present: np.ndarray) -> np.ndarray:
         if self.parent is None:
-            return found, found.ones / found.size[:, None]
+            return found.ones / found.size[:, None]
         up = np.maximum(self.parent, 0)
         joint = np.add.reduceat((present > 0) & (present[:, up] > 0) & (self.parent >= 0), found.start - t[0], axis=0, dtype=np.int64)
-        return found, conditional_rows(found.size, found.ones, joint, self.parent)
-
+        return conditional_rows(found.size, found.ones, joint, self.parent)
 
-def segment_models(timeline: Timeline, cut: BlockCut, here: bool = False) -> DataFrame | pa.Table:
+    def __call__(self, seq: int, t: np.ndarray, present: np.ndarray) -> tuple[Segments, np.ndarray]:
+        found = self.segments(seq, t, present)
+        return found, self.models(found, t, present)
+
+
+def cut_blocks(batches: Iterable[pa.RecordBatch], m: int, cut: BlockCut) -> Iterator[tuple]:
+    """(seq_id, block, t, observations, segments, models) of whole blocks; those that come marked are not cut again."""
+    if isinstance(batches, Marked):
+        for seq, block, t, present, size in batches.cut():
+            found = cut.of(seq, t, present, size)
+            yield seq, block, t, present, found, cut.models(found, t, present)
+        return
+    for seq, block, t, present in blocks_of(batches, m):
+        yield seq, block, t, present, *cut(seq, t, present)
+
+
+def over_cuts(timeline: Timeline, cut: BlockCut, kernel: Callable[[Iterable[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> RDD | None:
+    """What the kernel gives for the packed chunks of a longer kept timeline. All passes that cut alike share the cuts."""
+    packed = packed_of(timeline)
+    if packed is None:
+        return None
+    m, alike = timeline.m, replace(cut, parent=None)
+    if not cut.n_segments:
+        return packed.rdd.mapPartitions(lambda chunks: kernel(Packed(chunks, m)))
+    marked = packed.marks((cut.ticks, cut.n_segments), lambda seq, t, present: alike.segments(seq, t, present).size)
+    return marked.mapPartitions(lambda chunks: kernel(Marked(chunks, m)))
+
+
+def segment_models(timeline: Timeline, cut: BlockCut, here: bool = False) -> DataFrame | RDD | pa.Table:
     """(seq, start, size, model) of all segments of all blocks; models as packed doubles. ``here``: a table of a held timeline."""
     m = timeline.m
 
     def models(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for seq, _, t, present in blocks_of(batches, m):
-            found, p = cut(seq, t, present)
+        for _, _, _, _, found, p in cut_blocks(batches, m, cut):
             yield pa.RecordBatch.from_arrays([pa.array(found.seq), pa.array(found.start), pa.array(found.size), pa.array([x.tobytes() for x in p.astype("<f8")], pa.binary())], names=["seq", "start", "size", "model"])
 
     schema = "seq long, start long, size long, model binary"
-    return gathered(timeline, models, schema) if here else tick_rows(timeline.ticks).mapInArrow(models, schema)
+    if here:
+        return gathered(timeline, models, schema)
+    rows = over_cuts(timeline, cut, models)
+    return tick_rows(timeline.ticks).mapInArrow(models, schema) if rows is None else rows
 
 
 #: Most segments whose models are fetched; more stay where they are.
@@ -223,11 +266,15 @@ MOST_LOCAL = 50_000
 class Models:
     """Models of segments, (seq, start, size, model): kernels run over them where they lie, or here if they are few."""
 
-    def __init__(self, rows: DataFrame | pa.Table, most_local: int = MOST_LOCAL):
+    def __init__(self, rows: DataFrame | RDD | pa.Table, most_local: int = MOST_LOCAL):
         self.rows, self.batches = None, None
         if isinstance(rows, pa.Table):
             self.batches = rows.to_batches()
             return
+        if isinstance(rows, RDD):
+            self.rows = rows.persist(StorageLevel.MEMORY_AND_DISK)
+            self.batches = rows.collect() if rows.map(lambda batch: batch.num_rows).sum() <= most_local else None
+            return
         self.rows = rows.persist()
         self.batches = self.rows.toArrow().to_batches() if self.rows.count() <= most_local else None
 
@@ -241,6 +288,10 @@ class Models:
             for batch in kernel(iter(self.batches)):
                 yield from batch.to_pylist()
             return
+        if isinstance(self.rows, RDD):
+            for batch in self.rows.mapPartitions(kernel).collect():
+                yield from batch.to_pylist()
+            return
         yield from self.rows.mapInArrow(kernel, schema).toArrow().to_pylist()
 
 
@@ -341,21 +392,24 @@ def grouped_stats(timeline: Timeline, cut: BlockCut, centres: np.ndarray, diverg
 
     def count(batches: Iterable[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total, ends = Stats.zero(k, m, pairs), []
-        for seq, block, t, present in blocks_of(batches, m):
-            found, p = cut(seq, t, present)
+        for seq, block, t, present, found, p in cut_blocks(batches, m, cut):
             states = np.repeat(nearest(p, centres, divergence)[0], found.size)
             total.add(count_path(present, t, seq, states, None, empty, pairs))
-            ends.append((seq, block, int(states[0]), int(states[-1])))
+            if block or len(t) >= full:  # others are all of their sequence
+                ends.append((seq, block, int(states[0]), int(states[-1])))
         yield pa.RecordBatch.from_arrays([pa.array([total.pack()], pa.binary()), *(pa.nulls(1, t) for t in (pa.int64(), pa.int64(), pa.int32(), pa.int32()))], names=names)
         if ends:
             yield pa.RecordBatch.from_arrays([pa.nulls(len(ends), pa.binary()), *(pa.array(c, t) for c, t in zip(zip(*ends), (pa.int64(), pa.int64(), pa.int32(), pa.int32())))], names=names)
 
-    names = ["stats", "seq", "block", "first", "last"]
+    names, full = ["stats", "seq", "block", "first", "last"], timeline.spec.block_ticks
     schema = "stats binary, seq long, block long, first int, last int"
     out = Stats.zero(k, m, pairs)
-    if timeline.held() is not None:
+    held = timeline.held() is not None
+    packed = None if held else over_cuts(timeline, cut, count)
+    if held or packed is not None:
+        rows = gathered(timeline, count, schema).to_pylist() if held else [r for batch in packed.collect() for r in batch.to_pylist()]
         last = {}
-        for r in gathered(timeline, count, schema).to_pylist():  # blocks come in their order
+        for r in sorted(rows, key=lambda r: (r["stats"] is None, r["seq"] or 0, r["block"] or 0)):
             if r["stats"] is not None:
                 out.add(Stats.unpack(r["stats"], k, m, pairs))
                 continue

@@ -11,12 +11,15 @@ from __future__ import annotations
 import heapq
 from collections.abc import Callable, Iterable, Iterator
 from dataclasses import dataclass
+from functools import reduce
 from math import ceil
+from operator import add
 
 import numpy as np
 import pyarrow as pa
 
 from ..functions.costs import count_bits
+from ..plans.machine import MICRO
 from .blocks import blocks_of
 from .decode import gathered
 from .timeline import LocalLog, Timeline, count_ticks
@@ -60,6 +63,8 @@ def heap_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.n
 
     ``cost`` prices many segments at once. Ties fall to the leftmost pair; sequences are never joined.
     """
+    if cost is plain_bits and not stop_at_gain:
+        return merge_down(segments, target)
     n = len(segments)
     size, ones, seq, start = segments.size.copy(), segments.ones.copy(), segments.seq, segments.start
     bits = cost(size, ones) if n else np.empty(0)
@@ -98,6 +103,87 @@ def heap_merge(segments: Segments, target: int, cost: Callable[[np.ndarray, np.n
     return Segments(seq[alive], start[alive], size[alive], ones[alive])
 
 
+#: Longest segment whose bits are looked up.
+MOST_LISTED = 2_048
+
+
+def added(x: list[float]) -> float:
+    """The sum of a row as numpy rounds it: eight sums side by side, then the rest."""
+    n = len(x)
+    if n < 8 or n > 128:
+        return float(np.add.reduce(x)) if n > 128 else reduce(add, x, 0.0)
+    if n == 8:
+        return ((x[0] + x[1]) + (x[2] + x[3])) + ((x[4] + x[5]) + (x[6] + x[7]))
+    r, whole = x[:8], n - n % 8
+    for i in range(8, whole, 8):
+        r = list(map(add, r, x[i : i + 8]))
+    return reduce(add, x[whole:], ((r[0] + r[1]) + (r[2] + r[3])) + ((r[4] + r[5]) + (r[6] + r[7])))
+
+
+class ListedBits:
+    """The price of :func:`plain_bits` for one segment, to the last digit: bits by length and count are listed once."""
+
+    def __init__(self):
+        self.rows: dict[int, list[float]] = {}
+
+    def __call__(self, size: int, ones: list[int]) -> float:
+        row = self.rows.get(size)
+        if row is None:
+            if size > MOST_LISTED:
+                return float(plain_bits(np.array([size]), np.array([ones]))[0])
+            count = np.arange(size + 1)
+            row = self.rows[size] = count_bits(count, size - count).tolist()
+        return added([row[x] for x in ones])
+
+
+def merge_down(segments: Segments, target: int) -> Segments:
+    """The merges of :func:`heap_merge` down to ``target`` at the plain price: no arrays of a price or two, and no segment is priced twice."""
+    n = len(segments)
+    cost = ListedBits()
+    bits = plain_bits(segments.size, segments.ones).tolist() if n else []
+    size, ones, seq = (x.tolist() for x in (segments.size, segments.ones, segments.seq))
+    right, left, alive = [*range(1, n + 1)], [*range(-1, n - 1)], [True] * n
+    union: list[tuple[float, list[int]] | None] = [None] * n
+    place = np.empty(n, np.int64)  # in order of first ticks, to which ties fall
+    place[np.lexsort((np.arange(n), segments.start))] = np.arange(n)
+    at, place = np.argsort(place).tolist(), place.tolist()
+    # whole micro-bits and the place in one number, which compares faster than a tuple; none where there is no pair
+    key = [None if seq[a] != seq[a + 1] else round(round(p, 6) * MICRO) * n + place[a] for a, p in enumerate(merge_prices(segments.size, segments.ones).tolist())] if n > 1 else []
+    key.append(None)
+    heap = [x for a, x in enumerate(key[:-1]) if seq[a] == seq[a + 1]]
+    heapq.heapify(heap)
+    left_over = n
+    while heap and left_over > target:
+        least = heapq.heappop(heap)
+        a = at[least % n]
+        if key[a] != least:
+            continue
+        b = right[a]
+        size[a] += size[b]
+        if union[a] is None:
+            both = list(map(add, ones[a], ones[b]))
+            union[a] = (cost(size[a], both), both)
+        bits[a], ones[a] = union[a]
+        alive[b] = False
+        union[a] = union[b] = key[a] = key[b] = None
+        right[a] = right[b]
+        if right[b] < n:
+            left[right[b]] = a
+        left_over -= 1
+        for x in (left[a], a):
+            if x >= 0:
+                y = right[x]
+                if y < n and seq[x] == seq[y]:
+                    both = list(map(add, ones[x], ones[y]))
+                    price = cost(size[x] + size[y], both)
+                    union[x] = (price, both)
+                    key[x] = now = round(round(price - bits[x] - bits[y], 6) * MICRO) * n + place[x]
+                    heapq.heappush(heap, now)
+    kept = np.flatnonzero(alive)
+    counts = np.array([ones[a] for a in kept.tolist()], np.int64).reshape(len(kept), segments.ones.shape[1])
+    return Segments(segments.seq[kept], segments.start[kept], np.array([size[a] for a in kept.tolist()], np.int64), counts)
+
+
 def merge_gains(segments: Segments, cost: Callable[[int, np.ndarray], float]) -> Segments:
     """The merges of :func:`heap_merge` with ``stop_at_gain``, at a cost of one segment: no arrays of a price or two, and none is priced twice."""
     n = len(segments)

@@ -1,18 +1,20 @@
 """Timelines that the program does not hold: packed chunks, edges of blocks, the timeline of texts."""
 
+from threading import Barrier
+
 import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from eventstates.operators import baselines
+from eventstates.operators import baselines, cluster
 from eventstates.operators import decode as decoding
 from eventstates.operators import timeline as timelines
 from eventstates.operators.blocks import Packed, pack, packed_of, unpack
-from eventstates.operators.decode import block_exits, edge_exits, path_stats
-from eventstates.operators.segment import Segments, heap_merge, merge_gains, run_segments
+from eventstates.operators.decode import Decoder, block_exits, each_alone, edge_exits, path_stats
+from eventstates.operators.segment import Segments, heap_merge, merge_gains, plain_bits, run_segments
 from eventstates.operators.timeline import Chunk, LocalLog, TimelineSpec, build_timeline
 from eventstates.plans import workloads
-from eventstates.plans.machine import random_machine
+from eventstates.plans.machine import NEVER, random_machine
 from eventstates.sources import logs
 
 from tests.test_decode import timeline
@@ -117,3 +119,65 @@ def test_merges_of_the_baseline_are_those_of_the_general_heap():
             assert np.array_equal(getattr(found, name), getattr(wanted, name)) and getattr(found, name).dtype == getattr(wanted, name).dtype
         merges = len(segments) - len(found)
         assert len(priced) <= 2 * len(segments) + 2 * merges  # no union is priced again when it comes about
+
+
+@pytest.mark.parametrize("m", [1, 5, 8, 9, 20])
+def test_merges_down_to_a_number_are_those_of_the_general_heap(m):
+    present = changing(900, m)
+    runs = run_segments(0, np.arange(1, 901), present)
+    parts = Segments(np.arange(len(runs)) // 100, runs.start, runs.size, runs.ones)  # sequences are never joined
+    general = lambda size, ones: plain_bits(size, ones)
+    for segments, target in ((runs, 20), (runs, 1), (parts, 3), (Segments(*(x[:0] for x in (runs.seq, runs.start, runs.size, runs.ones))), 1)):
+        found, wanted = heap_merge(segments, target), heap_merge(segments, target, general)
+        for name in ("seq", "start", "size", "ones"):
+            assert np.array_equal(getattr(found, name), getattr(wanted, name)) and getattr(found, name).dtype == getattr(wanted, name).dtype
+
+
+@pytest.mark.parametrize("kind", ["any", "sticky", "some moves only", "never moves", "out of range"])
+@pytest.mark.parametrize("n", [1, 2, 33, 2000])
+def test_paths_are_traced_without_a_table_of_all_states(n, kind):
+    present, machine = changing(n + 40, 4)[:n], random_machine(5, 4, "tree", 3, 9.0 if kind == "sticky" else 0.0)
+    if kind in ("some moves only", "never moves"):
+        machine.trans = np.where(np.eye(5, dtype=bool) | (np.arange(5)[:, None] + 1 == np.arange(5)) & (kind[0] == "s"), machine.trans, 0)
+    if kind == "out of range":  # more than scores of 32 bits hold
+        machine.trans = np.where(np.eye(5, dtype=bool), machine.trans, 1e-300)
+    decoder = Decoder(machine)
+    seen = decoder.observed(present)
+    for entry in (None, np.array([0, 5_000_000, NEVER, 7, 90_000_000])):
+        score, back = decoder.forward(present, entry)
+        for exit_state in (None, *np.flatnonzero(score < NEVER).tolist()):
+            states, before = decoder.path(back, int(score.argmin()) if exit_state is None else exit_state)
+            found, ahead = decoder.best_path(entry, exit_state, seen)
+            assert np.array_equal(found, states) and (entry is None or ahead == before)
+
+
+def test_blocks_of_a_long_timeline_are_cut_once_for_both_families(spark, unheld, monkeypatch):
+    present = changing(900, 5)
+    line = timeline(spark, present, 300)
+    machines = [cluster.clustered_machine(line, 3, 40, family, seed=1) for family in ("independent", "tree")]
+    assert line.held() is None and len(line.packed._marks) == 1
+    monkeypatch.setattr(timelines, "MOST_HELD", 200_000)
+    short = timeline(spark, present, 300)
+    for family, machine in zip(("independent", "tree"), machines):
+        wanted = cluster.clustered_machine(short, 3, 40, family, seed=1)
+        assert machine.family == wanted.family and all(np.allclose(a, b) for a, b in zip(machine.arrays(), wanted.arrays()))
+
+
+def test_jobs_over_a_long_timeline_run_side_by_side(spark, unheld):
+    line, both = timeline(spark, changing(300, 3), 100), Barrier(2)
+
+    def work(line, name):
+        both.wait(30)
+        return path_stats(line, random_machine(2, 3, seed=name)).ticks
+
+    assert each_alone(line, [1, 2], work, lambda name, found: (name, found)) == [(1, 300), (2, 300)]
+
+
+@pytest.mark.parametrize("m", [1, 5, 63, 64, 70])
+def test_types_of_a_bin_are_the_same_as_bits_and_as_a_set(spark, m):
+    names = [f"e{j:02d}" for j in range(m)]
+    rows = [(0, t, e) for t in (1, 2, 5) for j, e in enumerate([*names, "unknown", None]) if (j * 7 + t) % 3 or j == m - 1] * 2
+    line = build_timeline(spark.createDataFrame(rows, "seq_id long, ts long, event string"), TimelineSpec(width=1), names, once=True)
+    wanted = {t: sorted({names.index(e) for _, x, e in rows if x == t and e in names}) for t in range(1, 6)}
+    assert line.kept and {r["t"]: r["present"] for r in line.ticks.collect()} == wanted
+    line.unpersist()
